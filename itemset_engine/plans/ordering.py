@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-MAX_BUCKETS = 8192
+MAX_BUCKETS = 100_000
 
 
 def quantile_splits(df: DataFrame, col: str, rows_per_bucket: int, most: int = MAX_BUCKETS) -> list:
