@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from itemset_engine.llm import bpe, common, mixing, order_minhash, quality, sharding, simhash
+from itemset_engine.llm import bpe, classifier, common, mixing, order_minhash, quality, sharding, simhash
 
 
 def op1_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -34,5 +35,11 @@ def op9_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_documents(common.documents(spark, sf_dir))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op1_bpe": op1_bpe, "op2_simhash": op2_simhash, "op4_quality": op4_quality, "op6_order_minhash": op6_order_minhash, "op8_mix": op8_mix, "op9_shards": op9_shards}
+def op10_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    found = classifier.classify(common.documents(spark, sf_dir), labels, [F.col("doc_id")], F.col("source"), F.col("lang"))
+    return found.select("doc_id", "host", "path", "evidence", "host_posterior", "path_posterior", "final", "kept")
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op1_bpe": op1_bpe, "op2_simhash": op2_simhash, "op4_quality": op4_quality, "op6_order_minhash": op6_order_minhash, "op8_mix": op8_mix, "op9_shards": op9_shards, "op10_classifier": op10_classifier}
 ORACLES: dict[str, str] = {}
