@@ -42,9 +42,12 @@ _UPPER = re.compile(r"[A-ZÀ-ÖØ-Þ]")
 
 
 def features(text: str) -> set[str]:
-    """The different words of a text, and marks (with a blank in them) of its shape."""
+    """The different words of a text, how many share their first six letters, and marks (with a blank in them) of its shape."""
     found = _LETTERS.findall(text.lower())
     words = set(found)
+    kinds = len(words)
+    heads = Counter([w[:6] for w in words if len(w) > 6])
+    words.update([f"{h} {min(c, 3)}" for h, c in heads.items()])
     n, chars = len(found), max(1, len(text))
     step = lambda x, *cuts: sum(x >= c for c in cuts)
     size = step(n, 20, 50, 100, 200, 400, 800, 1600, 3200, 6400)
@@ -54,7 +57,7 @@ def features(text: str) -> set[str]:
     words.add(f"shouts {step(text.count('!') / chars, 0.005, 0.02)}")
     stutter = sum(map(operator.eq, found, found[1:]))
     words.add(f"stutter {step(stutter / max(1, n), 0.05, 0.2, 0.5)}")
-    words.add(f"variety {size} {step(len(words) / max(1, n), 0.02, 0.05, 0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8)}")
+    words.add(f"variety {size} {step(kinds / max(1, n), 0.02, 0.05, 0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8)}")
     return words
 
 
@@ -145,8 +148,12 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
 
     both = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("i")).select("i", "quality", "toxic", "text")
     got = both.mapInArrow(run, "i long, quality int, toxic int, words array<string>").toArrow()
-    rows = sorted(zip(*(got.column(c).to_pylist() for c in ("i", "quality", "toxic", "words"))), key=lambda r: r[0])
-    return fit_rows([(set(w), int(q > 0), int(t > 0)) for _, q, t, w in rows])
+    pool: dict[str, str] = {}
+    rows = []
+    for at in range(0, got.num_rows, 256):  # each string once in the driver's memory
+        part = zip(*(c.to_pylist() for c in got.slice(at, 256).columns))
+        rows += [(i, {pool.setdefault(w, w) for w in words}, int(q > 0), int(t > 0)) for i, q, t, words in part]
+    return fit_rows([r[1:] for r in sorted(rows, key=lambda r: (r[0], len(r[1]), r[2:]))])
 
 
 def score(docs: DataFrame, model: Model, keep: list[Column]) -> DataFrame:
