@@ -7,7 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemset_engine.llm import bpe, classifier, common, mixing, order_minhash, quality, sharding, simhash
+from itemset_engine.llm import bpe, classifier, common, line_dedup, mixing, order_minhash, quality, repair, sharding, simhash, substring_dedup
+from itemset_engine.plans import storage
 
 
 def op1_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -19,14 +20,29 @@ def op2_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", simhash.fingerprint_text("fp").alias("fingerprint"), "component_id")
 
 
+def op3_repair(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = storage.new_path(spark, "repair-shards")
+    repair.write_shards(common.documents(spark, sf_dir), bpe.word_bpe_path(), path)
+    return repair.read_documents(spark, path)
+
+
 def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(common.documents(spark, sf_dir))
 
 
+def op5_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.line_report(common.documents(spark, sf_dir))
+
+
 def op6_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return order_minhash.edited_fingerprints(common.documents(spark, sf_dir))
 
 
+def op7_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = substring_dedup.repeated_runs(common.documents(spark, sf_dir))
+    return found.select("doc_id", "n_runs", "repeated_bytes", "removed_bytes", "first_doc_ids")
+
+
 def op8_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(common.documents(spark, sf_dir)).select("doc_id", "size", "source_size", "target", "taken", "source", "copies")
 
@@ -41,5 +57,8 @@ def op10_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "host", "path", "evidence", "host_posterior", "path_posterior", "final", "kept")
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op1_bpe": op1_bpe, "op2_simhash": op2_simhash, "op4_quality": op4_quality, "op6_order_minhash": op6_order_minhash, "op8_mix": op8_mix, "op9_shards": op9_shards, "op10_classifier": op10_classifier}
-ORACLES: dict[str, str] = {}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    f.__name__: f
+    for f in (op1_bpe, op2_simhash, op3_repair, op4_quality, op5_lines, op6_order_minhash, op7_substrings, op8_mix, op9_shards, op10_classifier)
+}
+ORACLES: dict[str, str] = {"op5_lines": line_dedup.ORACLE_SQL}
