@@ -15,10 +15,12 @@ from __future__ import annotations
 import hashlib
 import heapq
 import json
+import re
 import unicodedata
 from array import array
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
@@ -27,7 +29,9 @@ from itemset_engine.llm import common
 from itemset_engine.plans import storage
 
 #: Words kept in each of the cache's two generations.
-CACHE_WORDS = 200_000
+CACHE_WORDS = 300_000
+#: Characters whose words are looked up together.
+SLICE_CHARS = 2_000_000
 #: Longer words are not kept.
 CACHE_WORD_CHARS = 64
 
@@ -51,6 +55,26 @@ def read_regex(pattern: str) -> regex.Pattern:
     return regex.compile(pattern.replace(r"\s", r"\p{White_Space}"))
 
 
+# Lower-case Latin text, most of all text, has few enough code points to name them one by one.
+_LATIN = "a-zªµºß-öø-ɏ"
+#: The one split pattern that has a faster form for such text, and that form.
+KNOWN_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+_PLAIN_FIND = re.compile(rf"[{_LATIN}]+|[0-9²³¹¼½¾]|'(?:s|t|re|ve|m|ll|d)|[^\x09-\x0D\x20\x85\xA0{_LATIN}0-9²³¹¼½¾]+").findall
+_NOT_PLAIN = re.compile("[^\x00-\u024f\u2010-\u2027\u2030-\u205e]|[À-ÖØ-Þ]").search
+
+
+class _Cache(dict):
+    """Words to ids; a word it lacks is noted and comes back itself."""
+
+    def __init__(self):
+        super().__init__()
+        self.missing: set[str] = set()
+
+    def __missing__(self, word: str) -> str:
+        self.missing.add(word)
+        return word
+
+
 class BpeCodec:
     def __init__(self, path: str):
         spec = json.load(open(path, encoding="utf-8"))
@@ -67,10 +91,11 @@ class BpeCodec:
         self.merges: dict[tuple[int, int], tuple[int, int]] = {}
         for rank, (a, b) in enumerate(model["merges"]):
             self.merges.setdefault((self.vocab[a], self.vocab[b]), (rank, self.vocab[a + b]))
-        self.find = read_regex(splits[0]["pattern"]["Regex"]).findall
+        pattern = splits[0]["pattern"]["Regex"]
+        self.find_any, self.known = read_regex(pattern).findall, pattern == KNOWN_SPLIT
         self.find_added = regex.compile("(" + "|".join(map(regex.escape, sorted(self.added, key=len, reverse=True))) + ")")
         self.bytes = byte_symbols()
-        self.young: dict[str, bytes] = {}
+        self.young = _Cache()
         self.old: dict[str, bytes] = {}
 
     def merge(self, word: str) -> list[int]:
@@ -97,18 +122,25 @@ class BpeCodec:
                 heapq.heappush(queue, (m[0], h, (ids[h], new), m[1]))
         return [x for x in ids if x >= 0]
 
-    def word(self, word: str) -> bytes:
-        """Ids of one pre-token as native unsigned 32-bit integers, by way of the cache."""
-        found = self.young.get(word)
-        if found is None:
-            found = self.old.get(word)
-            if found is None:
-                found = array("I", self.merge(word)).tobytes()
-            if len(word) <= CACHE_WORD_CHARS:
-                if len(self.young) >= CACHE_WORDS:
-                    self.old, self.young = self.young, {}
-                self.young[word] = found
-        return found
+    def find(self, text: str) -> list[str]:
+        """The pre-tokens of a normalized text."""
+        plain = self.known and (text.isascii() or not _NOT_PLAIN(text))
+        return _PLAIN_FIND(text) if plain else self.find_any(text)
+
+    def merged(self, words: list[str]) -> list[bytes]:
+        """Ids of pre-tokens as native unsigned 32-bit integers."""
+        return [array("I", self.merge(w)).tobytes() for w in words]
+
+    def learn(self, words: set[str]) -> None:
+        """Put words into the young generation of the cache, from the old one where it has them."""
+        old, young = self.old, self.young
+        new = []
+        for w in words:
+            if (found := old.get(w)) is None:  # get() notes nothing
+                new.append(w)
+            else:
+                young[w] = found
+        young.update(zip(new, self.merged(new)))
 
     def normalize(self, text: str) -> str:
         if not text.isascii():
@@ -116,34 +148,66 @@ class BpeCodec:
             text = text.replace("Σ", "σ")  # lower-cased one by one, with no rule for the end of a word
         return text.lower()  # white space is dropped later, so replacing it first changes nothing
 
+    def encode_many(self, texts: list[str]) -> list[bytes]:
+        """Little-endian unsigned 32-bit ids of whole texts."""
+        plans: list[list] = []
+        cache = self.young
+        for text in texts:
+            plan: list = []
+            for piece in self.find_added.split(text) if any(a in text for a in self.added) else (text,):
+                if piece in self.added:
+                    plan.append([array("I", [self.added[piece]]).tobytes()])
+                elif piece:
+                    plan.append(list(map(cache.__getitem__, self.find(self.normalize(piece)))))
+            plans.append(plan)
+        missing, cache.missing = cache.missing, set()  # words that the cache lacks stand for themselves until now
+        self.learn(missing)
+        filled = lambda x: b"".join([y if y.__class__ is bytes else cache[y] for y in x])
+        out = []
+        for plan in plans:
+            try:
+                out.append(b"".join(map(b"".join, plan)))
+            except TypeError:
+                out.append(b"".join(map(filled, plan)))
+        for w in missing:
+            if len(w) > CACHE_WORD_CHARS:
+                del cache[w]
+        if len(cache) > CACHE_WORDS:
+            self.old, self.young = cache, _Cache()
+        return out
+
     def encode(self, text: str) -> bytes:
-        """Little-endian unsigned 32-bit ids of the whole text."""
-        if not text:
-            return b""
-        out: list[bytes] = []
-        for piece in self.find_added.split(text) if any(a in text for a in self.added) else (text,):
-            if piece in self.added:
-                out.append(array("I", [self.added[piece]]).tobytes())
-            elif piece:
-                words = self.find(self.normalize(piece))
-                got = list(map(self.young.get, words))
-                if None in got:
-                    word = self.word
-                    got = [word(w) if g is None else g for w, g in zip(words, got)]
-                out += got
-        return b"".join(out)
+        return self.encode_many([text])[0]
 
     def decode(self, ids: bytes) -> str:
         return " ".join(map(self.strings.__getitem__, memoryview(ids).cast("I")))
 
 
-_CODECS: dict[str, BpeCodec] = {}
+class LibraryCodec(BpeCodec):
+    """The same with the ``tokenizers`` library's own model as the encoder of words that the cache lacks."""
+
+    def __init__(self, path: str):
+        from tokenizers import Tokenizer
+
+        super().__init__(path)
+        self.model = Tokenizer.from_file(path).model
+
+    def merged(self, words: list[str]) -> list[bytes]:
+        symbols, tokenize = self.bytes.__getitem__, self.model.tokenize
+        out = []
+        for w in words:
+            name = w if w.isascii() and w.isprintable() else "".join(map(symbols, w.encode("utf-8", "surrogatepass")))
+            out.append(array("I", [t.id for t in tokenize(name)]).tobytes())
+        return out
+
+
+_CODECS: dict[tuple, BpeCodec] = {}
 
 
-def codec(path: str) -> BpeCodec:
-    if path not in _CODECS:
-        _CODECS[path] = BpeCodec(path)
-    return _CODECS[path]
+def codec(path: str, kind: type[BpeCodec] = BpeCodec) -> BpeCodec:
+    if (path, kind) not in _CODECS:
+        _CODECS[path, kind] = kind(path)
+    return _CODECS[path, kind]
 
 
 def word_bpe_path() -> str:
@@ -163,10 +227,9 @@ def encode_documents(docs: DataFrame, path: str, outputs: tuple[str, ...] = ("n_
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = codec(path)
-        for batch, texts in common.slices(batches, text_col):
+        for batch, texts in common.slices(batches, text_col, SLICE_CHARS):
             got: dict[str, list] = {o: [] for o in want}
-            for text in texts:
-                ids = bpe.encode(text or "")
+            for ids in bpe.encode_many([t or "" for t in texts]):
                 decoded = bpe.decode(ids) if "decoded" in got or "decoded_sha256" in got else ""
                 for o in want:
                     if o == "n_tokens":

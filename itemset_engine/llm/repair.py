@@ -32,9 +32,11 @@ MAGIC = b"IEG1"
 HEADER = struct.Struct("<4sQQQQII")
 END_ID = 2
 LEAST_COUNT = 24
-PAIRS_A_ROUND = 8192
+PAIRS_A_ROUND = 12_288
 MOST_ROUNDS = 12
-LEAST_SAVING = 0.02
+#: With more symbols a symbol would take four bytes instead of two.
+MOST_SYMBOLS = 1 << 16
+LEAST_SAVING = 0.03
 DOCS_A_SHARD = 2048
 
 
@@ -44,44 +46,53 @@ def compress(ids: np.ndarray, first: int) -> tuple[np.ndarray, np.ndarray]:
     rules: list[np.ndarray] = []
     made = first
     for _ in range(MOST_ROUNDS):
-        if len(seq) < 2:
+        room = min(PAIRS_A_ROUND, MOST_SYMBOLS - made)
+        if len(seq) < 2 or room <= 0:
             break
-        keys = (seq[:-1].astype(np.uint64) << np.uint64(32)) | seq[1:]
+        if made <= 1 << 16:  # a pair fits 32 bits
+            bits, kind = 16, np.uint32
+            keys = (seq[:-1] << np.uint32(16)) | seq[1:]
+        else:
+            bits, kind = 32, np.uint64
+            keys = (seq[:-1].astype(np.uint64) << np.uint64(32)) | seq[1:]
         sorted_keys = np.sort(keys)
-        edges = np.flatnonzero(np.concatenate(([True], sorted_keys[1:] != sorted_keys[:-1])))
+        edges = np.flatnonzero(sorted_keys[1:] != sorted_keys[:-1]) + 1
+        edges = np.concatenate(([0], edges))
         counts = np.diff(np.append(edges, len(sorted_keys)))
         often = np.flatnonzero(counts >= LEAST_COUNT)
         if not len(often):
             break
-        if len(often) > PAIRS_A_ROUND:
-            often = np.sort(often[np.argsort(-counts[often], kind="stable")[:PAIRS_A_ROUND]])
+        if len(often) > room:
+            often = np.sort(often[np.argsort(-counts[often], kind="stable")[:room]])
         pairs, weight = sorted_keys[edges[often]], counts[often]
         del sorted_keys, edges
-        rank = np.empty(len(pairs), np.int64)
-        rank[np.argsort(-weight, kind="stable")] = np.arange(len(pairs))
-        heads, tails = np.zeros(made, bool), np.zeros(made, bool)
-        heads[(pairs >> np.uint64(32)).astype(np.int64)] = True
-        tails[(pairs & np.uint64(0xFFFFFFFF)).astype(np.int64)] = True
-        at = np.flatnonzero(heads[seq[:-1]] & tails[seq[1:]])
-        where = np.minimum(np.searchsorted(pairs, keys[at]), len(pairs) - 1)
-        hit = pairs[where] == keys[at]
+        rank = np.empty(len(pairs), np.int32)
+        rank[np.argsort(-weight, kind="stable")] = np.arange(len(pairs), dtype=np.int32)
+        one, two = (pairs >> kind(bits)).astype(np.uint32), (pairs & kind((1 << bits) - 1)).astype(np.uint32)
+        opens, closes = np.zeros(made, bool), np.zeros(made, bool)
+        opens[one] = closes[two] = True
+        at = np.flatnonzero(opens[seq[:-1]] & closes[seq[1:]])
+        mine = keys[at]
+        where = np.minimum(np.searchsorted(pairs, mine), len(pairs) - 1)
+        hit = pairs[where] == mine
         at, where = at[hit], where[hit]
-        # A pair gives way to its better-ranked neighbour; of a run of one pair the first goes now.
+        # A pair gives way to its better-ranked neighbour, and what no neighbour then covers goes in turn.
         mine = rank[where]
-        left, right = np.full(len(at), len(pairs)), np.full(len(at), len(pairs))
+        left, right = np.full(len(at), len(pairs), np.int32), np.full(len(at), len(pairs), np.int32)
         touch = np.flatnonzero(at[1:] == at[:-1] + 1)
         left[touch + 1], right[touch] = mine[touch], mine[touch + 1]
         go = (mine < left) & (mine <= right)
         at, where = at[go], where[go]
         if len(at) < LEAST_SAVING * len(seq):
             break
-        used, new = np.unique(where, return_inverse=True)
-        rules.append(np.stack([pairs[used] >> np.uint64(32), pairs[used] & np.uint64(0xFFFFFFFF)], 1).astype(np.uint32))
-        seq[at] = (made + new).astype(np.uint32)
+        used = np.bincount(where, minlength=len(pairs)) > 0
+        number = (np.cumsum(used) - 1 + made).astype(np.uint32)
+        rules.append(np.stack([one[used], two[used]], 1))
+        seq[at] = number[where]
         stay = np.ones(len(seq), bool)
         stay[at + 1] = False
         seq = seq[stay]
-        made += len(used)
+        made += int(used.sum())
     return (np.concatenate(rules) if rules else np.empty((0, 2), np.uint32)), seq
 
 
@@ -173,7 +184,7 @@ def write_shards(docs: DataFrame, tokenizer: str, path: str, end_id: int = END_I
     dealt = cut.repartition(n, "shard").sortWithinPartitions("shard", F.col("doc_id").asc_nulls_last(), "tie").select("shard", "doc_id", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec = bpe.codec(tokenizer)
+        codec = bpe.codec(tokenizer, bpe.LibraryCodec)
         first = max(len(codec.strings), end_id + 1)
         end = np.array([end_id], "<u4").tobytes()
         now, parts, starts, ids, size = None, [], [], [], 0
@@ -183,16 +194,16 @@ def write_shards(docs: DataFrame, tokenizer: str, path: str, end_id: int = END_I
             blob = pack(tokens, np.array(starts), ids, first)
             return pa.RecordBatch.from_arrays([pa.array([now], pa.int64()), pa.array([len(tokens)], pa.int64()), pa.array([blob], pa.binary())], names=["shard", "n_ids", "blob"])
 
-        for batch, texts in common.slices(batches, "text"):
-            for shard, doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), texts):
+        for batch, texts in common.slices(batches, "text", bpe.SLICE_CHARS):
+            for shard, doc, encoded in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), codec.encode_many(texts)):
                 if shard != now:
                     if ids:
                         yield close()
                     now, parts, starts, ids, size = shard, [], [], [], 0
                 starts.append(size)
                 ids.append(doc)
-                parts += [codec.encode(text), end]
-                size += len(parts[-2]) // 4 + 1
+                parts += [encoded, end]
+                size += len(encoded) // 4 + 1
         if ids:
             yield close()
 
