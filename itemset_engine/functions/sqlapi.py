@@ -39,7 +39,7 @@ def merge_counts(vectors: pd.Series) -> list:
 
 
 class FrequentItemsets:
-    """SELECT * FROM frequent_itemsets(TABLE(t) PARTITION BY g, s): t has g first and then items ARRAY<STRING>."""
+    """SELECT * FROM frequent_itemsets(TABLE(t) PARTITION BY (g), s): t has g first and then items ARRAY<STRING>."""
 
     def __init__(self):
         self.rows: list[list[str]] = []

@@ -112,30 +112,32 @@ def _advance(walk: DataFrame, step: DataFrame, hop: int) -> DataFrame:
 
 
 def superlevels(tree: DataFrame, levels: int = 4) -> DataFrame:
-    """(super_id, parent_super_id, block, paths): each block of ``levels`` levels below one node above it is a supernode.
+    """(super_id, parent_super_id, block, above, paths): each block of ``levels`` levels below one node is a supernode.
 
-    A supernode holds the paths within its block that end there or have no child in it, each with
-    its count; nodes that several paths share are stored in each.
+    A supernode holds the longest paths within its block as (ranks, counts): what ends at the block's
+    border or has no child.  Nodes that several paths share are stored in each; counts go node by
+    node, so a transaction that ends midway stays visible.
     """
-    block = F.expr(f"(depth - 1) div {levels}").cast("int")
-    above = F.slice("path", F.lit(1), (block * levels).cast("int"))
-    inside = F.expr(f"slice(path, cast(((depth - 1) div {levels}) * {levels} + 1 as int), {levels})")
-    children = tree.where("depth > 1").groupBy("parent_id").agg(F.sum("count").alias("passed"))
-    joined = tree.join(children.withColumnRenamed("parent_id", "p"), F.col("node_id") == F.col("p"), "left").withColumn("block", block)
-    last_level = F.col("depth") % levels == 0
-    # A path is stored where its block ends, where it has no child, or where transactions end although it has some.
-    ends = last_level | F.col("passed").isNull() | (F.col("count") > F.coalesce("passed", F.lit(0)))
-    here = joined.where(ends).select(above.alias("above"), "block", F.struct(inside.alias("ranks"), F.col("count").alias("count")).alias("p"))
-    grouped = here.groupBy("above", "block").agg(F.array_sort(F.collect_list("p")).alias("paths"))
-    parent = F.slice("above", F.lit(1), F.greatest(F.lit(0), (F.col("block") - 1) * levels).cast("int"))
+    block = F.expr(f"cast((depth - 1) div {levels} as int)")
+    start = F.expr(f"cast(((depth - 1) div {levels}) * {levels} as int)")
+    children = tree.where("depth > 1").select(F.col("parent_id").alias("p")).distinct()
+    leaves = tree.join(children, F.col("node_id") == F.col("p"), "left_anti").where(F.col("depth") % levels != 0)
+    ends = leaves.select("path", "depth").unionByName(tree.where(F.col("depth") % levels == 0).select("path", "depth"))
+    each = ends.select("path", block.alias("block"), F.posexplode(F.transform(F.sequence(start + 1, "depth"), lambda k: _id(F.slice("path", F.lit(1), k)))).alias("k", "id"))
+    counted = each.join(tree.select(F.col("node_id").alias("id"), "count"), "id")
+    paths = counted.groupBy("path", "block").agg(F.transform(F.array_sort(F.collect_list(F.struct("k", "count"))), lambda c: c["count"]).alias("counts"))
+    above = F.slice("path", F.lit(1), F.col("block") * levels)
+    inside = F.slice("path", F.col("block") * levels + 1, F.lit(levels))
+    grouped = paths.select(above.alias("above"), "block", F.struct(inside.alias("ranks"), "counts").alias("p")).groupBy("above", "block").agg(F.array_sort(F.collect_list("p")).alias("paths"))
+    parent = F.slice("above", F.lit(1), F.greatest(F.lit(0), (F.col("block") - 1) * levels))
     return grouped.select(_id(F.col("above")).alias("super_id"), F.when(F.col("block") > 0, _id(parent)).alias("parent_super_id"), "block", "above", "paths")
 
 
 def expand_superlevels(packed: DataFrame) -> DataFrame:
-    """The tree's paths back from supernodes, each once."""
-    each = packed.select("above", F.explode("paths").alias("p")).select("above", F.col("p.ranks").alias("r"))
-    prefixes = F.transform(F.sequence(F.lit(1), F.size("r")), lambda k: F.concat("above", F.slice("r", F.lit(1), k)))
-    return each.select(F.explode(prefixes).alias("path")).distinct()
+    """The tree's (path, count) back from supernodes, each once."""
+    each = packed.select("above", F.explode("paths").alias("p")).select("above", F.col("p.ranks").alias("r"), F.col("p.counts").alias("c"))
+    nodes = F.transform(F.sequence(F.lit(1), F.size("r")), lambda k: F.struct(F.concat("above", F.slice("r", F.lit(1), k)).alias("path"), F.get("c", k - 1).alias("count")))
+    return each.select(F.inline(nodes)).distinct()
 
 
 def jump_pointers(tree: DataFrame, hops: tuple[int, ...] = (1, 2, 4, 8)) -> DataFrame:
