@@ -154,7 +154,8 @@ for _w, _c in (("order_brand", 0.1), ("geo_profile", 0.5)):
     def _rules(s, d, w=_w, c=_c):
         db = db_of(w, s, d)
         n = db.count()
-        return filters.rules(all_of(w, s, d), n, c).select("antecedent", "consequent", "support", sixth("confidence"), sixth("lift"), sixth("leverage"))
+        half_up = lambda c: (F.floor(F.col(c) * 1e6 + 0.5) / 1e6).alias(c)  # noqa: E731  round() settles ties differently in the two engines
+        return filters.rules(all_of(w, s, d), n, c).select("antecedent", "consequent", "support", half_up("confidence"), half_up("lift"), half_up("leverage"))
 
     add(f"rules_{_w}", _rules, q.rules(_w, SUPPORT[_w], LONGEST[_w], _c))
 add("lattice_edges_order_brand", lambda s, d: filters.lattice_edges(all_of("order_brand", s, d)), f"{q.base('order_brand', 0.005)}, {q.levels(5)}, {q._SPLIT} select child, itemset as parent from up")

@@ -92,7 +92,7 @@ def rules(w: str, support: float, longest: int, confidence: float) -> str:
     return (
         f"{base(w, support)}, {levels(longest)}, {_SPLIT}, n as (select cast(({n}) as double) as n), "
         "r as (select up.child as antecedent, up.dropped as consequent, up.support as support, up.support / l.support as confidence, l.support as ls, rr.support as rs from up join f l on l.itemset = up.child join f rr on rr.itemset = up.dropped and rr.len = 1) "
-        "select antecedent, consequent, support, round(confidence, 6) as confidence, round(confidence / (rs / n), 6) as lift, round(support / n - ls / n * (rs / n), 6) as leverage from r, n "
+        "select antecedent, consequent, support, floor(confidence * 1e6 + 0.5) / 1e6 as confidence, floor(confidence / (rs / n) * 1e6 + 0.5) / 1e6 as lift, floor((support / n - ls / n * (rs / n)) * 1e6 + 0.5) / 1e6 as leverage from r, n "
         f"where confidence >= {confidence}"
     )
 
