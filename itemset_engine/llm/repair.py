@@ -82,6 +82,14 @@ def compress(ids: np.ndarray, first: int) -> tuple[np.ndarray, np.ndarray]:
         touch = np.flatnonzero(at[1:] == at[:-1] + 1)
         left[touch + 1], right[touch] = mine[touch], mine[touch + 1]
         go = (mine < left) & (mine <= right)
+        covered = go.copy()
+        covered[touch] |= go[touch + 1]
+        covered[touch + 1] |= go[touch]
+        rest = np.flatnonzero(~covered)
+        heads = np.ones(len(rest), bool)
+        heads[1:] = at[rest[1:]] != at[rest[:-1]] + 1
+        first_of = np.maximum.accumulate(np.where(heads, np.arange(len(rest)), 0))
+        go[rest[(np.arange(len(rest)) - first_of) % 2 == 0]] = True
         at, where = at[go], where[go]
         if len(at) < LEAST_SAVING * len(seq):
             break
