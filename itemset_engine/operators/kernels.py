@@ -427,6 +427,17 @@ class Tree:
                     out[rows, deep[rows] - 1 - filled[rows]] = self.ranks[ancestors[ok, k]]
                     filled[rows] += 1
                 at[live] = np.maximum(self.block_up[at[live]], 0)
+        elif opts.hops:
+            # Every ancestor is a few jumps away, whatever the others are: no fetch waits for a level below.
+            for k in range(1, most + 1):
+                live = np.flatnonzero(deep >= k)
+                at, togo = nodes[live], k
+                for hop in sorted(opts.hops, reverse=True):
+                    for _ in range(togo // hop):
+                        at = self.jumps[hop][at]
+                        work.add("gathers", 1)
+                    togo %= hop
+                out[live, deep[live] - k] = self.ranks[at]
         elif opts.lookahead:
             # All nodes climb together, a level at a time.
             live, at, ranks = np.arange(len(nodes)), nodes, np.full(len(nodes), rank, np.int64)
@@ -458,6 +469,13 @@ class Tree:
         flat = out[some]
         return Rows(flat[flat >= 0], np.concatenate(([0], np.cumsum(deep[some]))).astype(np.int64), self.counts[nodes][some])
 
+    def point_ahead(self, hops: tuple[int, ...]) -> None:
+        """Jump pointers: each node's ancestor at every distance of ``hops`` (powers of two from 1); the root ends all."""
+        self.jumps = {1: np.maximum(self.parents, 0)}
+        for hop in sorted(hops)[1:]:
+            half = self.jumps[hop // 2]
+            self.jumps[hop] = half[half]
+
     def pack_levels(self, levels: int) -> None:
         """Blocks of up to ``levels`` nearest ancestors per node, and the node where the next block starts."""
         n = len(self.ranks)
@@ -489,6 +507,8 @@ def mine_tree(db: Rows, s: int, opts: Options, room: int, work: Work) -> Iterato
         work.add("tree_nodes", len(tree.rank) - 1)
         if opts.superlevel > 1:
             tree.pack_levels(opts.superlevel)
+        elif opts.hops:
+            tree.point_ahead(opts.hops)
         order = np.argsort(tree.ranks, kind="stable")
         starts = np.searchsorted(tree.ranks[order], np.append(items, items[-1] + 1))
         for k, i in enumerate(items.tolist()):
@@ -527,7 +547,7 @@ def options_for(algo: str, patterns: frozenset[str], **more) -> Options:
         base |= {"wide": on("wide"), "popcount": "native" if on("wide") else "table", "zero_escape": on("lex")}
     else:
         base |= {
-            "adapt": on("adapt"), "superlevel": 4 if on("aggregate") else 0, "lookahead": 1 if on("prefetch") or on("pointers") else 0,
+            "adapt": on("adapt"), "superlevel": 4 if on("aggregate") else 0, "lookahead": 1 if on("prefetch") else 0,
             "hops": (1, 2, 4, 8) if on("pointers") else (), "dedup": "hash" if on("compact") else base["dedup"],
         }
     return Options(**(base | more))
