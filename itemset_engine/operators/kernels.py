@@ -8,6 +8,7 @@ tuning patterns can be told without a clock.
 
 from __future__ import annotations
 
+import time
 from collections import Counter
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
@@ -47,6 +48,13 @@ class Work:
     def add(self, name: str, n: int) -> None:
         self.counts[name] += int(n)
 
+    def timed(self, step: str, run: Callable, *args):
+        """``run(*args)``, its nanoseconds added to the step's."""
+        start = time.perf_counter_ns()
+        out = run(*args)
+        self.counts[f"ns_{step}"] += time.perf_counter_ns() - start
+        return out
+
 
 class Rows:
     """Weighted rows of ascending ranks, end to end in one array."""
@@ -197,7 +205,7 @@ def mine_occurrence(db: Rows, s: int, opts: Options, room: int, work: Work) -> I
 
     def visit(db: Rows, suffix: tuple[int, ...], room: int) -> Iterator[Found]:
         width = int(db.flat.max()) + 1 if len(db.flat) else 0
-        counts = db.counts(width, opts.counters)
+        counts = work.timed("frequency", db.counts, width, opts.counters)
         work.add("rows_scanned", len(db))
         good = counts >= s
         items = np.flatnonzero(good)
@@ -208,8 +216,8 @@ def mine_occurrence(db: Rows, s: int, opts: Options, room: int, work: Work) -> I
         label = np.full(width, -1, np.int64)
         label[items] = np.arange(len(items))
         db = db.keep(good)
-        db = merge_equal(Rows(label[db.flat], db.off, db.weight), opts.dedup, opts.block)
-        pairs = _pair_counts(db, len(items), opts.tile_rows) if opts.tile_rows and len(items) <= 2048 else None
+        db = work.timed("merge", merge_equal, Rows(label[db.flat], db.off, db.weight), opts.dedup, opts.block)
+        pairs = work.timed("frequency", _pair_counts, db, len(items), opts.tile_rows) if opts.tile_rows and len(items) <= 2048 else None
         # The occurrence array: where each item stands, item by item.
         at = np.argsort(db.flat, kind="stable")
         starts = np.searchsorted(db.flat[at], np.arange(len(items) + 1))
@@ -226,7 +234,7 @@ def mine_occurrence(db: Rows, s: int, opts: Options, room: int, work: Work) -> I
                     work.add("projections_avoided", 1)
                     continue
                 part = slice(starts[i] - starts[block], starts[i + 1] - starts[block])
-                below = db.gather(db.off[rows[part]], before[part], db.weight[rows[part]])
+                below = work.timed("project", db.gather, db.off[rows[part]], before[part], db.weight[rows[part]])
                 if len(below):
                     back = Rows(items[below.flat], below.off, below.weight)
                     yield from visit(back, (*suffix, int(items[i])), room - 1)
@@ -288,9 +296,9 @@ def mine_bitmap(db: Rows, s: int, opts: Options, room: int, work: Work) -> Itera
             item, vec, (lo, hi) = members[k]
             name, below = (*suffix, item), []
             if opts.wide and not opts.zero_escape and unit:
-                both = np.stack([m[1] for m in members[:k]]) & vec
+                both = work.timed("and_count", np.bitwise_and, np.stack([m[1] for m in members[:k]]), vec)
                 work.add("words", both.size)
-                sums = wordops.popcount_np(both, opts.popcount).sum(1)
+                sums = work.timed("and_count", lambda: wordops.popcount_np(both, opts.popcount).sum(1))
                 for (other, _, r), v, c in zip(members[:k], both, sums.tolist()):
                     if c >= s:
                         yield (*name, other), int(c)
@@ -305,8 +313,8 @@ def mine_bitmap(db: Rows, s: int, opts: Options, room: int, work: Work) -> Itera
                     work.add("words_avoided", words.shape[1] - (b - a))
                     if opts.early_stop and unit and 64 * (b - a) < s:
                         continue
-                    v = v2[a - lo2 : b - lo2] & vec[a - lo : b - lo]
-                    c = support(v, a)
+                    v = work.timed("and_count", np.bitwise_and, v2[a - lo2 : b - lo2], vec[a - lo : b - lo])
+                    c = work.timed("and_count", support, v, a)
                     if c >= s:
                         r = (a, b)
                         if opts.tight_ranges:
@@ -498,11 +506,11 @@ def mine_tree(db: Rows, s: int, opts: Options, room: int, work: Work) -> Iterato
             yield (*suffix, i), int(counts[i])
         if room <= 1 or len(items) < 2:
             return
-        db = merge_equal(db.keep(counts >= s), opts.dedup, opts.block)
+        db = work.timed("merge", merge_equal, db.keep(counts >= s), opts.dedup, opts.block)
         if len(db) == 1:  # a single path: every choice of its items is frequent
             yield from _choices(db.lists()[0], int(db.weight[0]), suffix, room)
             return
-        tree = Tree.sorted(db.take(db.order())) if opts.lex else Tree.inserted(db, work)
+        tree = work.timed("build", lambda: Tree.sorted(db.take(db.order())) if opts.lex else Tree.inserted(db, work))
         tree.freeze(opts.adapt)
         work.add("tree_nodes", len(tree.rank) - 1)
         if opts.superlevel > 1:
@@ -513,7 +521,7 @@ def mine_tree(db: Rows, s: int, opts: Options, room: int, work: Work) -> Iterato
         starts = np.searchsorted(tree.ranks[order], np.append(items, items[-1] + 1))
         for k, i in enumerate(items.tolist()):
             nodes = order[starts[k] : np.searchsorted(tree.ranks[order], i + 1)]
-            base = tree.bases(i, nodes, opts, work)
+            base = work.timed("climb", tree.bases, i, nodes, opts, work)
             if len(base):
                 yield from visit(base, (*suffix, i), room - 1)
 

@@ -51,7 +51,7 @@ def resolve(db: DataFrame, support: float, algo: str = "auto", patterns: str | I
     return MiningSpec(s, algo, catalogue.validate(algo, patterns) if algo in catalogue.TUNED else frozenset(), mode, max_len, min_len, tuple(include), tuple(exclude), kernel)
 
 
-def run(db: DataFrame, spec: MiningSpec, groups: int | None = None, budget: int = sharded.GROUP_CELLS) -> tuple[DataFrame, DataFrame | None]:
+def run(db: DataFrame, spec: MiningSpec, groups: int | None = None, budget: int = sharded.GROUP_CELLS, profile: bool = False) -> tuple[DataFrame, DataFrame | None]:
     """Itemsets (items, len, support), and the kernels' counts (metric, value) if the miner has a kernel."""
     if spec.exclude:
         gone = F.lit(list(spec.exclude))
@@ -68,7 +68,7 @@ def run(db: DataFrame, spec: MiningSpec, groups: int | None = None, budget: int
             n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
             rows = rows.repartitionByRange(n, F.slice("ranks", 1, 3)).sortWithinPartitions("ranks")
         opts = kernels.options_for(spec.algo, spec.patterns, **spec.kernel)
-        mined = storage.stage(sharded.mine_groups(rows, spec.support, spec.algo, opts, cap, groups, budget), "mined")
+        mined = storage.stage(sharded.mine_groups(rows, spec.support, spec.algo, opts, cap, groups, budget, profile), "mined")
         singles = dictionary.table.select(F.array("rank").alias("ranks"), F.col("freq").alias("support"))
         found = singles.unionByName(mined.where("metric is null").select("ranks", "support")) if cap != 1 else singles
         work = mined.where("metric is not null").groupBy("metric").agg(F.sum("value").alias("value"))

@@ -22,7 +22,7 @@ GROUP_CELLS = 8_000_000
 SCHEMA = "ranks array<int>, support long, metric string, value long"
 
 
-def _kernel(name: str, s: int, opts: kernels.Options, max_len: int | None):
+def _kernel(name: str, s: int, opts: kernels.Options, max_len: int | None, profile: bool = False):
     mine = kernels.KERNELS[name]
 
     def group(suffix: tuple[int, ...], parts: list[tuple[np.ndarray, np.ndarray, np.ndarray]], work: kernels.Work):
@@ -34,7 +34,8 @@ def _kernel(name: str, s: int, opts: kernels.Options, max_len: int | None):
         if room < 1:
             return
         rows = kernels.merge_equal(rows, opts.dedup if opts.dedup in ("hash", "sort") else "hash") if name != "bitmap" else rows
-        for items, support in mine(rows, s, opts, room, work):
+        found = mine(rows, s, opts, room, work)
+        for items, support in work.timed("total", list, found) if profile else found:
             yield sorted((*suffix, *items)), support
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -87,8 +88,12 @@ def _kernel(name: str, s: int, opts: kernels.Options, max_len: int | None):
     return run
 
 
-def mine_groups(rows: DataFrame, s: int, algo: str, opts: kernels.Options, max_len: int | None = None, groups: int | None = None, budget: int = GROUP_CELLS) -> DataFrame:
-    """Itemsets of two items or more among (ranks, weight): (ranks, support), and the kernels' counts as (metric, value)."""
+def mine_groups(rows: DataFrame, s: int, algo: str, opts: kernels.Options, max_len: int | None = None, groups: int | None = None, budget: int = GROUP_CELLS, profile: bool = False) -> DataFrame:
+    """Itemsets of two items or more among (ranks, weight): (ranks, support), and the kernels' counts as (metric, value).
+
+    Metrics named ns_* are nanoseconds of a step; with ``profile`` a group's results are gathered first,
+    which gives ns_total.
+    """
     spark = rows.sparkSession
     storage.ship_package(spark)
     n = groups or int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -108,7 +113,7 @@ def mine_groups(rows: DataFrame, s: int, algo: str, opts: kernels.Options, max_l
         cold = level.join(F.broadcast(hot), "suffix", "left_anti") if any_hot else level  # rarely more than a few rows; each stands for over ``budget`` cells
         keys = ["suffix", "ranks"] if opts.lex else ["suffix"]
         dealt = cold.select("suffix", "ranks", "weight").repartition(n, "suffix").sortWithinPartitions(*keys)
-        mined = dealt.mapInArrow(_kernel(algo, s, opts, max_len), SCHEMA)
+        mined = dealt.mapInArrow(_kernel(algo, s, opts, max_len, profile), SCHEMA)
         found = mined if found is None else found.unionByName(mined)
         if not any_hot:
             return found

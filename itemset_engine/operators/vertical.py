@@ -26,6 +26,17 @@ def bitmaps(ordered: DataFrame, chunk_bits: int = 32_768) -> DataFrame:
     return packed.select("rank", "chunk", words.alias("words"), "lo", "hi")
 
 
+def builtin_bitmaps(ordered: DataFrame) -> DataFrame:
+    """(rank, bucket, bitmap BINARY) by Spark's own bitmap functions: buckets of 32,768 positions, counted from 1."""
+    at = ordered.select(F.explode("ranks").alias("rank"), (F.col("pos") + 1).alias("p"))
+    grouped = at.groupBy("rank", F.bitmap_bucket_number("p").alias("bucket"))
+    return grouped.agg(F.bitmap_construct_agg(F.bitmap_bit_position("p")).alias("bitmap"))
+
+
+def builtin_ones(bitmaps_: DataFrame) -> DataFrame:
+    return bitmaps_.groupBy("rank").agg(F.sum(F.bitmap_count("bitmap")).alias("ones"))
+
+
 def ranges(ordered: DataFrame) -> DataFrame:
     """(rank, lo, hi, ones): each item's global 1-range."""
     return ordered.select(F.explode("ranks").alias("rank"), "pos").groupBy("rank").agg(F.min("pos").alias("lo"), F.max("pos").alias("hi"), F.count("*").alias("ones"))

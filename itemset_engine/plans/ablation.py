@@ -9,7 +9,7 @@ from collections.abc import Callable, Iterable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from itemset_engine.operators import mining
+from itemset_engine.operators import mining, model
 from itemset_engine.plans import measures, patterns, storage
 
 RUNS = "workload string, sf string, algo string, bar string, patterns string, platform string, seconds double, n_itemsets long"
@@ -35,6 +35,20 @@ def one(db: Callable[[], DataFrame], support: int, algo: str, on: frozenset[str]
     return statistics.median(seconds), count
 
 
+def preparation(db: Callable[[], DataFrame], support: int, lex: bool) -> float:
+    """Seconds that counting, encoding, merging and (with ``lex``) ordering take before any mining: the cost a pattern must win back."""
+
+    def run() -> DataFrame:
+        base = db()
+        rows = model.merged(model.encode(base, model.build_dictionary(base, support)))
+        if not lex:
+            return rows
+        n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        return rows.repartitionByRange(n, F.slice("ranks", 1, 3)).sortWithinPartitions("ranks")
+
+    return measures.timed(run)
+
+
 def grid(spark: SparkSession, workloads: dict[str, tuple[Callable[[], DataFrame], int, int | None]], algos: Iterable[str] = patterns.TUNED, sf: str = "", platform: str = "", repeats: int = 3) -> DataFrame:
     """One row per workload, miner and bar."""
     rows = []

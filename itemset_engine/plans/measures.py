@@ -97,6 +97,13 @@ def output_profile(itemsets: DataFrame) -> DataFrame:
     return itemsets.groupBy("len").agg(F.count("*").alias("itemsets"), F.min("support").alias("least"), F.max("support").alias("most"))
 
 
+def time_shares(work: DataFrame) -> DataFrame:
+    """(step, share): each step's part of the kernels' time, from the counts of a profiled run (mining.run with profile=True)."""
+    total = work.where("metric = 'ns_total'").select(F.col("value").alias("total"))
+    steps = work.where("metric like 'ns_%' and metric <> 'ns_total'").select(F.substring("metric", 4, 100).alias("step"), "value")
+    return steps.join(F.broadcast(total)).select("step", (F.col("value") / F.col("total")).alias("share"))  # one row
+
+
 def timed(run: Callable[[], DataFrame]) -> float:
     """Seconds of a whole run, results computed and discarded."""
     start = time.perf_counter()

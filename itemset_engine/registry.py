@@ -205,6 +205,7 @@ add("project_all_order_brand", lambda s, d: project.compacted(project.project_al
 # --- vertical forms ------------------------------------------------------------------------------
 for _m in ("table", "arith", "native"):
     add(f"vertical_popcount_{_m}", lambda s, d, m=_m: vertical.ones_count(vertical.bitmaps(natural_of("order_brand", s, d, 0.005)), m), q.base("order_brand", 0.005) + " select cast(rank as int) as rank, freq as ones from d")
+add("vertical_popcount_builtin", lambda s, d: vertical.builtin_ones(vertical.builtin_bitmaps(natural_of("order_brand", s, d, 0.005))), q.base("order_brand", 0.005) + " select cast(rank as int) as rank, freq as ones from d")
 for _w in ("order_brand", "customer_brand"):
     add(f"ranges_{_w}", lambda s, d, w=_w: vertical.ranges(lex_of(w, s, d, 0.005)), q.ordered(_w, 0.005, True) + " select cast(rank as int) as rank, min(pos) as lo, max(pos) as hi, count(*) as ones from c group by rank")
     for _kind, _of in (("natural", natural_of), ("lex", lex_of)):
@@ -304,7 +305,7 @@ add("result_diff_order_brand", lambda s, d: measures.result_diff(mined("order_br
 def _work(algo: str, on: str) -> Query:
     def run(s, d):
         db = db_of("customer_brand", s, d)
-        return mining.run(db, mining.resolve(db, 0.4, algo, on, relative=True))[1]
+        return mining.run(db, mining.resolve(db, 0.4, algo, on, relative=True))[1].where("metric not like 'ns_%'")
 
     return run
 

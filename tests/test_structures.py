@@ -1,6 +1,6 @@
 import pytest
 
-from itemset_engine.operators import lists, tiling
+from itemset_engine.operators import lists, mining, tiling
 from itemset_engine.plans import ablation, measures
 from itemset_engine.sources import workloads
 
@@ -45,6 +45,15 @@ def test_ablation_grid(spark):
     assert ablation.interaction(runs).count() == 1 and ablation.table(runs).count() == 1 and ablation.fastest_untuned(runs).count() == 1
 
 
+def test_time_shares_and_preparation(spark):
+    db = workloads.table1(spark)
+    for algo, step in (("occurrence", "frequency"), ("bitmap", "and_count"), ("prefix_tree", "build")):
+        work = mining.run(db, mining.resolve(db, 1, algo, "all"), profile=True)[1]
+        shares = {r["step"]: r["share"] for r in measures.time_shares(work).collect()}
+        assert 0 < shares[step] <= 1
+    assert ablation.preparation(lambda: db, 2, True) > 0
+
+
 def test_result_diff_sees_differences(spark):
     a = spark.createDataFrame([(1,), (1,)], "x int")
     b = spark.createDataFrame([(1,)], "x int")
