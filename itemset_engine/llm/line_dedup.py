@@ -70,14 +70,13 @@ def window_rows(docs: DataFrame, window: int) -> DataFrame:
 
 def repeated_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """(k1, k2, gone): per document with repetitions, the numbers of the lines to delete."""
-    # Equal rows are one document.
-    rows = storage.stage(window_rows(docs, window), "line-windows").dropDuplicates(["k1", "k2", "line"])
-    rows = storage.stage(rows, "line-windows")
+    rows = storage.stage(window_rows(docs, window), "line-windows")
     # Staged keys make both sides of each join plain exchanges, whose hot partitions Spark splits.
     shared = storage.stage(rows.where("fresh").groupBy("print").agg(F.count("*").alias("n")).where("n > 1").select("print"), "line-prints")
     close = rows.join(shared, "print", "left_semi").select("doc_id", "k1", "k2", "line", "content")
     place = F.struct(F.col("doc_id").isNull(), "doc_id", "k1", "k2", "line")
-    firsts = close.groupBy("content").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").select("content", "first")
+    # Equal rows are one document and share their places: a window is repeated if it has two places.
+    firsts = close.groupBy("content").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last").select("content", "first")
     later = close.join(storage.stage(firsts, "line-firsts"), "content").where(place != F.col("first"))
     lines = later.select("k1", "k2", F.explode(F.sequence("line", F.col("line") + (window - 1))).alias("line"))
     return lines.groupBy("k1", "k2").agg(F.collect_set("line").alias("gone"))  # at most a text's own lines
