@@ -47,25 +47,31 @@ _WORD = re.compile(common.WORD)
 _LOWER = {c: c + 32 for c in range(65, 91)}
 
 
-def text_fingerprint(text: str | None, size: int) -> int:
-    """The fingerprint of one text as an unsigned integer."""
+def shingle_hashes(text: str | None, size: int) -> np.ndarray:
+    """One hash a shingle in text order; a text of fewer words than ``size`` has one shingle, one without words none."""
     if not text:
-        return 0
+        return np.empty(0, np.uint64)
     words = _WORD.findall(text.translate(_LOWER) if not text.isascii() else text.lower())
     if not words:
-        return 0
+        return np.empty(0, np.uint64)
     if len(words) <= size:
-        hashes = np.array([xxhash.xxh64_intdigest(" ".join(words), SEED)], np.uint64)
-    else:
-        joined = " ".join(words).encode("utf-8", "surrogatepass")
-        data = np.frombuffer(joined, np.uint8)
-        ends = np.append(np.flatnonzero(data == 32), len(data))
-        starts = np.concatenate(([0], ends[:-1] + 1))
-        digest = xxhash.xxh64_intdigest
-        n = len(ends) - size + 1
-        hashes = np.fromiter(
-            (digest(joined[a:b], SEED) for a, b in zip(starts[:n].tolist(), ends[size - 1 :].tolist())), np.uint64, n
-        )
+        return np.array([xxhash.xxh64_intdigest(" ".join(words), SEED)], np.uint64)
+    joined = " ".join(words).encode("utf-8", "surrogatepass")
+    data = np.frombuffer(joined, np.uint8)
+    ends = np.append(np.flatnonzero(data == 32), len(data))
+    starts = np.concatenate(([0], ends[:-1] + 1))
+    digest = xxhash.xxh64_intdigest
+    n = len(ends) - size + 1
+    return np.fromiter(
+        (digest(joined[a:b], SEED) for a, b in zip(starts[:n].tolist(), ends[size - 1 :].tolist())), np.uint64, n
+    )
+
+
+def text_fingerprint(text: str | None, size: int) -> int:
+    """The fingerprint of one text as an unsigned integer."""
+    hashes = shingle_hashes(text, size)
+    if not len(hashes):
+        return 0
     ones = np.zeros(64, np.int64)
     for part in range(0, len(hashes), 1 << 16):
         ones += np.unpackbits(hashes[part : part + (1 << 16)].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, np.int64)
