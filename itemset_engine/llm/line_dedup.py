@@ -9,6 +9,9 @@ earlier place (order: doc_id, nulls last, row key, line) is a repetition, and ev
 goes.  What is deleted is thus exactly the lines of repeated runs of ``window`` lines or more, save
 each run's first occurrence.
 
+With ``alone`` a single line of that many words or more is a run of its own, too, whatever stands
+around it; shorter lines still need a window.
+
 A window of blank lines only never counts.  A text with fewer lines is left alone, as is null.
 Equal rows (id, source, text) are one document and come out alike.  A text that is repeated
 entirely becomes empty; its row stays.  An empty table gives an empty result.
@@ -16,6 +19,7 @@ entirely becomes empty; its row stays.  An empty table gives an empty result.
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,10 +32,13 @@ from itemset_engine.llm import common
 from itemset_engine.plans import storage
 
 WINDOW = 2
+#: Words of a line that op5_single_lines takes for a run of its own.
+ALONE = 8
+_WORD = re.compile(common.WORD)
 
 
-def windows_of(text: str, window: int) -> tuple[list[int], list[int], list[int], list[bool]]:
-    """For each window that isn't blank: its first line, fingerprint, content hash, and whether its fingerprint's line is newly selected."""
+def windows_of(text: str, window: int, words: int = 1) -> tuple[list[int], list[int], list[int], list[bool]]:
+    """For each window of ``words`` words or more: its first line, fingerprint, content hash, and whether its fingerprint's line is newly selected."""
     lines = text.split("\n")
     if len(lines) < window:
         return [], [], [], []
@@ -40,7 +47,7 @@ def windows_of(text: str, window: int) -> tuple[list[int], list[int], list[int],
     blank = [not x.strip(common.BLANK_CHARS) for x in lines]
     starts, prints, contents, new, last = [], [], [], [], -1
     for i in range(len(lines) - window + 1):
-        if all(blank[i : i + window]):
+        if all(blank[i : i + window]) or words > 1 and sum(len(_WORD.findall(x)) for x in lines[i : i + window]) < words:
             continue
         least = min(range(i + window - 1, i - 1, -1), key=hashes.__getitem__)
         starts.append(i)
@@ -51,14 +58,14 @@ def windows_of(text: str, window: int) -> tuple[list[int], list[int], list[int],
     return starts, prints, contents, new
 
 
-def window_rows(docs: DataFrame, window: int) -> DataFrame:
+def window_rows(docs: DataFrame, window: int, words: int = 1) -> DataFrame:
     storage.ship_package(docs.sparkSession)
     k1, k2 = common.row_key()
     chosen = docs.where(F.col("text").isNotNull()).select(F.col("doc_id"), k1.alias("k1"), k2.alias("k2"), "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, texts in common.slices(batches, "text"):
-            found = [windows_of(t, window) for t in texts]
+            found = [windows_of(t, window, words) for t in texts]
             rows = np.repeat(np.arange(len(texts)), [len(f[0]) for f in found])
             flat = lambda k, kind: np.array([x for f in found for x in f[k]], kind)
             base = [batch.column(k).take(pa.array(rows)) for k in range(3)]
@@ -68,9 +75,9 @@ def window_rows(docs: DataFrame, window: int) -> DataFrame:
     return chosen.mapInArrow(run, "doc_id long, k1 long, k2 long, line int, print long, content long, fresh boolean")
 
 
-def repeated_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(k1, k2, gone): per document with repetitions, the numbers of the lines to delete."""
-    rows = storage.stage(window_rows(docs, window), "line-windows")
+def later_lines(docs: DataFrame, window: int, words: int = 1) -> DataFrame:
+    """(k1, k2, line): the lines of windows of ``words`` words or more that occurred at an earlier place."""
+    rows = storage.stage(window_rows(docs, window, words), "line-windows")
     # Staged keys make both sides of each join plain exchanges, whose hot partitions Spark splits.
     shared = storage.stage(rows.where("fresh").groupBy("print").agg(F.count("*").alias("n")).where("n > 1").select("print"), "line-prints")
     close = rows.join(shared, "print", "left_semi").select("doc_id", "k1", "k2", "line", "content")
@@ -78,13 +85,20 @@ def repeated_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     # Equal rows are one document and share their places: a window is repeated if it has two places.
     firsts = close.groupBy("content").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last").select("content", "first")
     later = close.join(storage.stage(firsts, "line-firsts"), "content").where(place != F.col("first"))
-    lines = later.select("k1", "k2", F.explode(F.sequence("line", F.col("line") + (window - 1))).alias("line"))
+    return later.select("k1", "k2", F.explode(F.sequence("line", F.col("line") + (window - 1))).alias("line"))
+
+
+def repeated_lines(docs: DataFrame, window: int = WINDOW, alone: int | None = None) -> DataFrame:
+    """(k1, k2, gone): per document with repetitions, the numbers of the lines to delete."""
+    lines = later_lines(docs, window)
+    if alone:
+        lines = lines.unionByName(later_lines(docs, 1, alone))
     return lines.groupBy("k1", "k2").agg(F.collect_set("line").alias("gone"))  # at most a text's own lines
 
 
-def with_lines_removed(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+def with_lines_removed(docs: DataFrame, window: int = WINDOW, alone: int | None = None) -> DataFrame:
     """``docs`` and the columns __lines (number of lines), __gone (numbers deleted, null for none) and __text (what is left)."""
-    gone = repeated_lines(docs, window).withColumnsRenamed({"k1": "__k1", "k2": "__k2", "gone": "__gone"})
+    gone = repeated_lines(docs, window, alone).withColumnsRenamed({"k1": "__k1", "k2": "__k2", "gone": "__gone"})
     k1, k2 = common.row_key()
     keyed = docs.withColumns({"__a": k1, "__b": k2})
     joined = keyed.join(gone, (F.col("__a") == F.col("__k1")) & (F.col("__b") == F.col("__k2")), "left").drop("__a", "__b", "__k1", "__k2")
@@ -97,17 +111,17 @@ def with_lines_removed(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     )
 
 
-def dedup_lines(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+def dedup_lines(docs: DataFrame, window: int = WINDOW, alone: int | None = None) -> DataFrame:
     """``docs`` with repeated runs deleted from text; n_chars, if there is one, follows."""
-    out = with_lines_removed(docs, window)
+    out = with_lines_removed(docs, window, alone)
     new = {"text": F.col("__text")}
     if "n_chars" in docs.columns:
         new["n_chars"] = F.when(F.col("__gone").isNull(), F.col("n_chars")).otherwise(F.length("__text").cast(docs.schema["n_chars"].dataType))
     return out.select(*(new.get(c, F.col(f"`{c}`")).alias(c) for c in docs.columns))
 
 
-def line_report(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    out = with_lines_removed(docs.select("doc_id", "source", "text"), window)
+def line_report(docs: DataFrame, window: int = WINDOW, alone: int | None = None) -> DataFrame:
+    out = with_lines_removed(docs.select("doc_id", "source", "text"), window, alone)
     return out.select(
         "doc_id",
         F.when(F.col("text").isNull(), F.lit(0)).otherwise(F.col("__lines")).cast("long").alias("n_lines"),
@@ -136,3 +150,23 @@ select documents.doc_id, cast(coalesce(len(d.ls), 0) as bigint) as n_lines, cast
   sha256(coalesce(kept.t, '')) as text_sha256
 from documents left join d using (doc_id) left join n using (doc_id) left join kept using (doc_id)
 """
+
+#: Windows of two and single lines of eight words or more, for unique doc_id.
+ALONE_SQL = """
+with lines as (
+  select doc_id, i, ls[i] as l, lead(ls[i]) over (partition by doc_id order by i) as following
+  from (select doc_id, ls, unnest(range(1, len(ls) + 1)) as i from (select doc_id, string_split(text, chr(10)) as ls from documents where text is not null))
+),
+runs as (
+  select doc_id, i, 1 as size, l as content from lines where len(regexp_extract_all(l, '[^\\x20\\x09-\\x0D]+')) >= 8
+  union all
+  select doc_id, i, 2, l || chr(10) || following from lines where following is not null and regexp_matches(l || following, '[^\\x20\\x09-\\x0D]')
+),
+again as (select doc_id, i, size from runs qualify row_number() over (partition by size, content order by doc_id, i) > 1),
+gone as (select doc_id, i from again union select doc_id, i + 1 from again where size = 2),
+kept as (select doc_id, string_agg(l, chr(10) order by i) as t from lines anti join gone using (doc_id, i) group by doc_id),
+a as (select doc_id, count(*) as n from lines group by doc_id),
+b as (select doc_id, count(*) as n from gone group by doc_id)
+select doc_id, coalesce(a.n, 0) as n_lines, coalesce(b.n, 0) as n_removed, sha256(coalesce(t, '')) as text_sha256
+from documents left join a using (doc_id) left join b using (doc_id) left join kept using (doc_id)
+"""

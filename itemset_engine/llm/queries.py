@@ -34,6 +34,10 @@ def op5_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.line_report(common.documents(spark, sf_dir))
 
 
+def op5_single_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.line_report(common.documents(spark, sf_dir), alone=line_dedup.ALONE)
+
+
 def op6_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return order_minhash.edited_fingerprints(common.documents(spark, sf_dir))
 
@@ -59,6 +63,6 @@ def op10_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
-    for f in (op1_bpe, op2_simhash, op3_repair, op4_quality, op5_lines, op6_order_minhash, op7_substrings, op8_mix, op9_shards, op10_classifier)
+    for f in (op1_bpe, op2_simhash, op3_repair, op4_quality, op5_lines, op5_single_lines, op6_order_minhash, op7_substrings, op8_mix, op9_shards, op10_classifier)
 }
-ORACLES: dict[str, str] = {"op5_lines": line_dedup.ORACLE_SQL}
+ORACLES: dict[str, str] = {"op5_lines": line_dedup.ORACLE_SQL, "op5_single_lines": line_dedup.ALONE_SQL}
