@@ -122,6 +122,12 @@ for _w in ("order_part", "line_attr", "embed_bits", "session_event", "doc_labels
     add(f"itemsets_{_w}", mined(_w), sql_of(_w))
 for _w in ("customer_brand", "doc_words", "page_words", "user_event", "conv_words"):
     add(f"itemsets_{_w}_len{BOUND[_w]}", mined(_w), sql_of(_w))
+# Without a bound on the length; self-joins are too slow for these, so there is no SQL.
+for _w in ("customer_brand", "doc_words", "conv_words"):
+    add(f"itemsets_{_w}", mined(_w, max_len=None))
+for _algo in patterns.TUNED:
+    add(f"itemsets_unbounded_customer_brand_{_algo}", mined("customer_brand", _algo, "all", max_len=None))
+add("itemsets_page_words_len3", mined("page_words", max_len=3))
 for _algo in patterns.TUNED:
     for _p in sorted(patterns.applicable(_algo)):
         add(f"itemsets_{_p}_{_algo}", mined("order_brand", _algo, (_p,)), sql_of("order_brand"))
