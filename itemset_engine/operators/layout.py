@@ -2,29 +2,16 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from itemset_engine.plans import ordering, storage
-
-
-def _number(ranged: DataFrame, order: list, label: str) -> DataFrame:
-    """Positions for rows that are range-partitioned by ``order``: written once, then offset by partition counts."""
-    parts = storage.stage(ranged.withColumn("__part", F.spark_partition_id()), label)
-    offsets = ordering.bucket_offsets(parts.groupBy("__part").agg(F.count("*").alias("__n")), "__part", {"__n": "__before"})
-    w = Window.partitionBy("__part").orderBy(*order)
-    return (
-        parts.withColumn("__in", F.row_number().over(w) - 1)
-        .join(F.broadcast(offsets), "__part")  # one row per shuffle partition
-        .withColumn("pos", (F.col("__before") + F.col("__in")).cast("long"))
-        .drop("__part", "__before", "__in")
-    )
+from itemset_engine.plans import ordering
 
 
 def natural(encoded: DataFrame) -> DataFrame:
     """(pos, tid, ranks, weight) in order of tid."""
     n = int(encoded.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return _number(encoded.repartitionByRange(n, "tid"), ["tid"], "natural").select("pos", "tid", "ranks", "weight")
+    return ordering.number_ranged(encoded.repartitionByRange(n, "tid"), ["tid"], "pos", "natural").select("pos", "tid", "ranks", "weight")
 
 
 def lexicographic(encoded: DataFrame, scope: str = "global", prefix_ranks: int | None = None, partitions: int | None = None) -> DataFrame:
@@ -36,11 +23,11 @@ def lexicographic(encoded: DataFrame, scope: str = "global", prefix_ranks: int |
     """
     n = partitions or int(encoded.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     if scope == "partition":
-        return _number(encoded, ["ranks", "tid"], "lexicographic").select("pos", "tid", "ranks", "weight")
+        return ordering.number_ranged(encoded, ["ranks", "tid"], "pos", "lexicographic").select("pos", "tid", "ranks", "weight")
     head = F.col("ranks") if prefix_ranks is None else F.slice("ranks", 1, prefix_ranks)
-    return _number(encoded.withColumn("__head", head).repartitionByRange(n, "__head"), ["ranks", "tid"], "lexicographic").select("pos", "tid", "ranks", "weight")
+    return ordering.number_ranged(encoded.withColumn("__head", head).repartitionByRange(n, "__head"), ["ranks", "tid"], "pos", "lexicographic").select("pos", "tid", "ranks", "weight")
 
 
 def assign_positions(rows: DataFrame, order: list) -> DataFrame:
     """Positions for rows already range-partitioned by ``order``."""
-    return _number(rows, order, "positions")
+    return ordering.number_ranged(rows, order, "pos", "positions")

@@ -4,15 +4,20 @@ A database is a DataFrame (tid, items ARRAY<STRING>), optionally with weight BIG
 is (tid, item).  Inside the engine items are ranks: 0 is the most frequent item, ties go by item
 text.  An encoded database is (tid, ranks ARRAY<INT> ascending, weight BIGINT).
 
-Null items are dropped, a null tid is rejected, repeated items of a transaction count once, and a
-transaction without items counts in n but matches nothing.
+Null items are dropped, repeated items of a transaction count once, and a transaction without items
+counts in n but matches nothing.  Long rows are gathered by tid, so there a null tid is rejected.  In the
+nested form every row is a transaction: its tid is a name, which may be null or occur again.
 """
 
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -63,10 +68,10 @@ def item_frequency(db: DataFrame) -> DataFrame:
 def item_rank(frequency: DataFrame) -> DataFrame:
     """(item, freq, rank): rank 0 is the most frequent, ties by item text.
 
-    Ranks are prefix sums over buckets of frequency, so no task sorts the whole alphabet.
+    Ranges go over (freq, item), so no task sorts the whole alphabet, nor all items that occur once.
     """
-    keyed = frequency.withColumn("__key", -F.col("freq"))
-    return ordering.with_row_number(keyed, "__key", [F.col("item").asc()], "rank").select("item", "freq", F.col("rank").cast("int").alias("rank"))
+    ranked = ordering.with_row_number(frequency, [F.col("freq").desc(), F.col("item").asc()], "rank")
+    return ranked.select("item", "freq", F.col("rank").cast("int").alias("rank"))
 
 
 @dataclass(frozen=True)
@@ -88,17 +93,49 @@ def build_dictionary(db: DataFrame, support: int) -> Dictionary:
 
 
 def encode(db: DataFrame, dictionary: Dictionary) -> DataFrame:
-    """(tid, ranks, weight): frequent items only, by rank; transactions left empty are dropped."""
+    """(tid, ranks, weight): frequent items only, by rank; transactions left empty are dropped.
+
+    Each row is encoded by itself, whatever its tid.  Small alphabets are literals of the plan, larger ones
+    a broadcast lookup over Arrow batches, both without a shuffle; only an alphabet beyond
+    ``BROADCAST_ITEMS`` is joined, and then rows are told apart by a number written beforehand.
+    """
     weight = F.col("weight") if "weight" in db.columns else F.lit(1).cast("long")
+    rows = db.select("tid", "items", weight.cast("long").alias("weight"))
     if dictionary.size == 0:
-        return db.select("tid", F.array().cast("array<int>").alias("ranks"), weight.alias("weight")).limit(0)
-    if dictionary.size <= 256:  # a literal alphabet keeps encoding in one pass without a join or shuffle
-        rows = dictionary.table.select("item", "rank").collect()  # at most 256 rows
-        known, ranks = F.lit([r["item"] for r in rows]), F.lit([r["rank"] for r in rows])
+        return rows.select("tid", F.array().cast("array<int>").alias("ranks"), "weight").limit(0)
+    if dictionary.size <= 256:
+        pairs = dictionary.table.select("item", "rank").collect()  # at most 256 rows
+        known, ranks = F.lit([r["item"] for r in pairs]), F.lit([r["rank"] for r in pairs])
         found = F.transform(F.array_intersect("items", known), lambda x: F.get(ranks, (F.array_position(known, x) - 1).cast("int")))
-        return db.select("tid", F.array_sort(found).alias("ranks"), weight.alias("weight")).where(F.size("ranks") > 0)
-    exploded = db.select("tid", weight.alias("weight"), F.explode("items").alias("item")).join(dictionary.side().select("item", "rank"), "item")
-    return exploded.groupBy("tid").agg(F.array_sort(F.collect_list("rank")).alias("ranks"), F.first("weight").alias("weight"))
+        return rows.select("tid", F.array_sort(found).alias("ranks"), "weight").where(F.size("ranks") > 0)
+    if dictionary.size <= BROADCAST_ITEMS:
+        return _looked_up(rows, dictionary)
+    numbered = storage.stage(rows.withColumn("row", F.monotonically_increasing_id()), "encode-rows")
+    cells = numbered.select("row", F.explode("items").alias("item")).join(dictionary.table.select("item", "rank"), "item")
+    ranked = cells.groupBy("row").agg(F.array_sort(F.collect_list("rank")).alias("ranks"))
+    return numbered.join(ranked, "row").select("tid", "ranks", "weight")
+
+
+def _looked_up(rows: DataFrame, dictionary: Dictionary) -> DataFrame:
+    """``encode`` by a lookup table of at most BROADCAST_ITEMS items in every worker."""
+    alphabet = dictionary.table.select("item").orderBy("rank").toArrow().column(0).combine_chunks()
+    sent = rows.sparkSession.sparkContext.broadcast(alphabet)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = sent.value
+        for batch in batches:
+            lists = batch.column(1)
+            row = pc.list_parent_indices(lists).to_numpy()
+            rank = pc.index_in(lists.flatten(), value_set=known.cast(lists.type.value_type)).to_numpy(zero_copy_only=False)
+            there = ~np.isnan(rank) if rank.dtype.kind == "f" else np.ones(len(rank), bool)
+            row, rank = row[there], rank[there].astype(np.int32)
+            order = np.lexsort((rank, row))
+            sizes = np.bincount(row, minlength=batch.num_rows)
+            some = pa.array(sizes > 0)
+            ranks = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(sizes[sizes > 0]))).astype(np.int32)), pa.array(rank[order]))
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(some), ranks, batch.column(2).filter(some)], names=["tid", "ranks", "weight"])
+
+    return rows.mapInArrow(run, f"tid {rows.schema['tid'].dataType.simpleString()}, ranks array<int>, weight long")
 
 
 def encoded_long(encoded: DataFrame) -> DataFrame:

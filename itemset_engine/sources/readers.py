@@ -23,7 +23,7 @@ def read_baskets_text(spark: SparkSession, path: str) -> DataFrame:
     lines = spark.read.text(path).select("value", F.monotonically_increasing_id().alias("at"))
     items = F.filter(F.split(F.trim("value"), r"\s+"), lambda x: x != "")
     rows = lines.select("at", items.alias("items"))
-    return model.from_arrays(ordering.with_row_number(rows, "at", [], "tid"))
+    return model.from_arrays(ordering.with_row_number(rows, [F.col("at").asc()], "tid"))
 
 
 def read_long(spark: SparkSession, path: str, fmt: str = "parquet", schema: str = "tid long, item string", **options) -> DataFrame:
