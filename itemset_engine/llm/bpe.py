@@ -7,22 +7,26 @@ priority queue holds (merge rank, position) of neighbouring pairs, and an entry
 the pair it was made for is gone.  Words already encoded are kept in a cache of bounded size.
 Decoding joins the vocabulary's strings with blanks, as the library does without a decoder.
 
+What a letter, a number or white space is, and how it is normalized, differs between versions of
+Unicode.  Latin text and common punctuation, where nothing differs, are split by a pattern here; a piece
+of text with any other code point is normalized and split by the library itself.
+
 Null text counts as empty and gives no ids and an empty string.  Long texts are encoded whole.
+Repeated rows are encoded one by one.  Columns other than those asked for are ignored, whatever their names.
+An empty table gives an empty result.
 """
 
 from __future__ import annotations
 
+import functools
 import hashlib
 import heapq
 import json
 import re
-import unicodedata
 from array import array
 from collections.abc import Iterator
 
-import numpy as np
 import pyarrow as pa
-import regex
 from pyspark.sql import DataFrame
 
 from itemset_engine.llm import common
@@ -46,21 +50,13 @@ def byte_symbols() -> dict[int, str]:
     return table
 
 
-def read_regex(pattern: str) -> regex.Pattern:
-    """The library's pattern with its idea of white space written out.
-
-    Letters and numbers are those of the ``regex`` module; its tables and the library's agree on
-    every code point that Unicode 15 assigns.
-    """
-    return regex.compile(pattern.replace(r"\s", r"\p{White_Space}"))
-
-
 # Lower-case Latin text, most of all text, has few enough code points to name them one by one.
-_LATIN = "a-zªµºß-öø-ɏ"
+_LATIN = "a-zªµºß-öø-ſ"
 #: The one split pattern that has a faster form for such text, and that form.
 KNOWN_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 _PLAIN_FIND = re.compile(rf"[{_LATIN}]+|[0-9²³¹¼½¾]|'(?:s|t|re|ve|m|ll|d)|[^\x09-\x0D\x20\x85\xA0{_LATIN}0-9²³¹¼½¾]+").findall
-_NOT_PLAIN = re.compile("[^\x00-\u024f\u2010-\u2027\u2030-\u205e]|[À-ÖØ-Þ]").search
+#: Code points that are not plain; one of them lies among Latin letters, but its lower case is two code points.
+_NOT_PLAIN = re.compile("[^\x00-\u017f\u2010-\u2027\u2030-\u205e]|\u0130").search
 
 
 class _Cache(dict):
@@ -91,10 +87,10 @@ class BpeCodec:
         self.merges: dict[tuple[int, int], tuple[int, int]] = {}
         for rank, (a, b) in enumerate(model["merges"]):
             self.merges.setdefault((self.vocab[a], self.vocab[b]), (rank, self.vocab[a + b]))
-        pattern = splits[0]["pattern"]["Regex"]
-        self.find_any, self.known = read_regex(pattern).findall, pattern == KNOWN_SPLIT
-        self.find_added = regex.compile("(" + "|".join(map(regex.escape, sorted(self.added, key=len, reverse=True))) + ")")
+        self.path, self.known = path, splits[0]["pattern"]["Regex"] == KNOWN_SPLIT
+        self.find_added = re.compile("(" + "|".join(map(re.escape, sorted(self.added, key=len, reverse=True))) + ")")
         self.bytes = byte_symbols()
+        self.byte_of = {c: b for b, c in self.bytes.items()}
         self.young = _Cache()
         self.old: dict[str, bytes] = {}
 
@@ -122,10 +118,18 @@ class BpeCodec:
                 heapq.heappush(queue, (m[0], h, (ids[h], new), m[1]))
         return [x for x in ids if x >= 0]
 
+    @functools.cached_property
+    def library(self):
+        from tokenizers import Tokenizer
+
+        return Tokenizer.from_file(self.path)
+
     def find(self, text: str) -> list[str]:
-        """The pre-tokens of a normalized text."""
-        plain = self.known and (text.isascii() or not _NOT_PLAIN(text))
-        return _PLAIN_FIND(text) if plain else self.find_any(text)
+        """The normalized pre-tokens of a text without added tokens."""
+        if self.known and (text.isascii() or not _NOT_PLAIN(text)):
+            return _PLAIN_FIND(text.lower())  # NFC and replacing white space change nothing here
+        found = self.library.pre_tokenizer.pre_tokenize_str(self.library.normalizer.normalize_str(text))
+        return [w if w.isascii() else bytes(map(self.byte_of.__getitem__, w)).decode("utf-8", "surrogatepass") for w, _ in found]
 
     def merged(self, words: list[str]) -> list[bytes]:
         """Ids of pre-tokens as native unsigned 32-bit integers."""
@@ -142,12 +146,6 @@ class BpeCodec:
                 young[w] = found
         young.update(zip(new, self.merged(new)))
 
-    def normalize(self, text: str) -> str:
-        if not text.isascii():
-            text = unicodedata.normalize("NFC", text)
-            text = text.replace("Σ", "σ")  # lower-cased one by one, with no rule for the end of a word
-        return text.lower()  # white space is dropped later, so replacing it first changes nothing
-
     def encode_many(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of whole texts."""
         plans: list[list] = []
@@ -158,7 +156,7 @@ class BpeCodec:
                 if piece in self.added:
                     plan.append([array("I", [self.added[piece]]).tobytes()])
                 elif piece:
-                    plan.append(list(map(cache.__getitem__, self.find(self.normalize(piece)))))
+                    plan.append(list(map(cache.__getitem__, self.find(piece))))
             plans.append(plan)
         missing, cache.missing = cache.missing, set()  # words that the cache lacks stand for themselves until now
         self.learn(missing)
@@ -184,21 +182,10 @@ class BpeCodec:
 
 
 class LibraryCodec(BpeCodec):
-    """The same with the ``tokenizers`` library's own model as the encoder of words that the cache lacks."""
-
-    def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
-        super().__init__(path)
-        self.model = Tokenizer.from_file(path).model
+    """The same with the ``tokenizers`` library as the encoder of words that the cache lacks."""
 
     def merged(self, words: list[str]) -> list[bytes]:
-        symbols, tokenize = self.bytes.__getitem__, self.model.tokenize
-        out = []
-        for w in words:
-            name = w if w.isascii() and w.isprintable() else "".join(map(symbols, w.encode("utf-8", "surrogatepass")))
-            out.append(array("I", [t.id for t in tokenize(name)]).tobytes())
-        return out
+        return [array("I", x.ids).tobytes() for x in self.library.encode_batch(words, add_special_tokens=False)]
 
 
 _CODECS: dict[tuple, BpeCodec] = {}

@@ -32,6 +32,31 @@ def test_same_as_library(library, rows, kind):
         assert codec.decode(ids) == library.decode(expected, skip_special_tokens=False)
 
 
+def code_points():
+    """Every code point of the plain ranges and around them, and every 97th of the rest, with some that letter tables of other versions miss."""
+    some = [c for c in range(0x110000) if not 0xD800 <= c <= 0xDFFF and (c < 0x300 or 0x2000 <= c < 0x2080 or c % 97 == 5)]
+    return [*some, 0x0558, 0x058B, 0x088F, 0x0C5C, 0x1C89, 0xA7CB, 0x10940]
+
+
+@pytest.mark.parametrize("kind", [bpe.BpeCodec, bpe.LibraryCodec])
+def test_same_ids_on_all_kinds_of_code_points(library, kind):
+    codec = kind(bpe.word_bpe_path())
+    texts = [t for c in map(chr, code_points()) for t in (f"a{c}b 1{c}2", f"{c}'s !{c}!é{c}")]
+    expected = library.encode_batch(texts, add_special_tokens=False)
+    for text, ids, e in zip(texts, codec.encode_many(texts), expected):
+        assert np.frombuffer(ids, "<u4").tolist() == e.ids, ascii(text)
+
+
+def test_same_words_as_library_on_every_code_point(library):
+    """Words, not ids, of each code point in plain surroundings, where a text is split here and not by the library."""
+    codec = bpe.codec(bpe.word_bpe_path())
+    for c in map(chr, range(0x110000)):
+        if not 0xD800 <= ord(c) <= 0xDFFF and (c.isascii() or not bpe._NOT_PLAIN(c)):
+            text = f"a{c}b 1{c}2 {c}'s !{c}!"
+            found = library.pre_tokenizer.pre_tokenize_str(library.normalizer.normalize_str(text))
+            assert codec.find(text) == [bytes(map(codec.byte_of.__getitem__, w)).decode() for w, _ in found], ascii(text)
+
+
 def test_cache_turns_over(monkeypatch, library):
     monkeypatch.setattr(bpe, "CACHE_WORDS", 3)
     codec = bpe.BpeCodec(bpe.word_bpe_path())
@@ -58,7 +83,7 @@ def test_queue_equals_plain_merging():
 def test_query(spark, small, rows, library):
     got = {r["doc_id"]: r for r in queries.op1_bpe(spark, small).collect()}
     assert len(got) == len(rows)
-    for r in rows[:40]:
+    for r in rows:
         ids = library.encode(r["text"], add_special_tokens=False).ids
         g = got[r["doc_id"]]
         assert g["n_tokens"] == len(ids)
