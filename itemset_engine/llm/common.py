@@ -6,9 +6,11 @@ from collections.abc import Iterable
 
 import pyarrow as pa
 import pyarrow.compute
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from itemset_engine.plans import ordering, storage
+
 #: A word is a run of code points other than blank, tab, LF, VT, FF and CR.
 WORD = r"[^\x20\x09-\x0D]+"
 BLANKS = r"[\x20\x09-\x0D]+"
@@ -51,6 +53,43 @@ def fresh(df: DataFrame, *names: str) -> list[str]:
     return out
 
 
+def keyed(df: DataFrame, *names: str, source_col: str | None = "source") -> tuple[DataFrame, str, str]:
+    """``df`` with its row keys under two new names, which are returned, too."""
+    a, b = fresh(df, *(names or ("row_k1", "row_k2")))
+    k1, k2 = row_key(source_col=source_col)
+    return df.withColumns({a: k1, b: k2}), a, b
+
+
+def columns(df: DataFrame) -> list[Column]:
+    """References to all columns of ``df``, whatever their names hold."""
+    return [F.col(f"`{c}`") for c in df.columns]
+
+
+def numbered_repeats(rows: DataFrame, keys: list[str], name: str) -> DataFrame:
+    """Add ``name``, the 1-based number of each row among those equal in ``keys``; which row gets which doesn't matter.
+
+    A group is numbered where its rows stand, one input partition at a time, and the partitions' counts are
+    added up, so that no task holds a group that is a large share of all rows.
+    """
+    part, before = fresh(rows, "repeat_part", "repeat_before")
+    rows = storage.stage(rows.withColumn(part, F.spark_partition_id()), "repeats")
+    counts = rows.groupBy(*keys, part).agg(F.count("*").alias("n"))
+    offsets = ordering.bucket_offsets(counts, part, {"n": before}, tuple(keys))
+    there = [F.col(f"r.{k}").eqNullSafe(F.col(f"o.{k}")) for k in [*keys, part]]
+    on = there[0]
+    for t in there[1:]:
+        on = on & t
+    own = F.row_number().over(Window.partitionBy(*keys, part).orderBy(F.lit(0)))
+    joined = rows.withColumn(name, own).alias("r").join(offsets.alias("o"), on)
+    return joined.select(*(F.col(f"r.`{c}`") for c in rows.columns if c != part), (F.col(f"r.`{name}`") + F.col(f"o.{before}")).cast("long").alias(name))
+
+
+def side(rows: DataFrame, label: str, most_rows: int = 400_000) -> DataFrame:
+    """``rows`` (a few numbers each) written out for a join: broadcast up to ``most_rows``, and joined by shuffle beyond."""
+    staged = storage.stage(rows, label)
+    return F.broadcast(staged) if staged.count() <= most_rows else staged
+
+
 def slices(batches: Iterable[pa.RecordBatch], column: str, most_chars: int = 8_000_000) -> Iterable[tuple[pa.RecordBatch, list]]:
     """Arrow batches cut so that the texts made into Python strings at once stay small."""
     for batch in batches:
