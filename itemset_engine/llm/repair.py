@@ -1,15 +1,19 @@
 """Token-id output in a grammar-compressed file format (Re-Pair per shard) with random access.
 
-Documents go to shards by ranges of doc_id.  A shard's ids, each document closed by ``end_id``, are
-compressed by rounds of Re-Pair: all pairs of neighbouring symbols that occur at least
-``LEAST_COUNT`` times are ranked by count, non-overlapping occurrences give way to nonterminals, and
-rounds go on until one saves too little.  A shard is one blob: header, rules, expansion lengths
-of the rules, the final sequence, and the documents' ids and starts.  From the expansion lengths
-any range of ids is decoded without the rest.  Blobs are rows of Parquet files in order of shards,
-so files can lie in any store that Spark writes.
-
-Null text counts as empty: one id, the end.  Null doc_ids come last, equal doc_ids in order of
-text hash.  Repeated rows are documents of their own.  An empty table gives no shard.
+Every text is encoded first and only ids travel.  Documents meet in range buckets of doc_id; a bucket's rows
+stream in order through one task, which closes a shard whenever ``IDS_A_SHARD`` ids have come together.
+A shard's ids, each document closed by ``end_id``, are compressed by Re-Pair: pairs of neighbouring symbols are
+counted without overlaps and ranked by count, an occurrence gives way to a nonterminal unless a
+better-ranked neighbour takes one of its symbols, and rounds go on until no pair occurs twice.  All pairs of
+a round are replaced at once; the least counts of the first rounds (``LEAST_COUNTS``) only keep rare pairs
+from getting in the way of frequent ones.  A shard is one blob: header, rules, expansion lengths of the rules, the
+final sequence, and the documents' ids and starts; symbols take as many bits as the grammar has symbols.  From
+the expansion lengths any range of ids is decoded without the rest.  Blobs are rows of Parquet files, so
+files can lie in any store that Spark writes.
+
+Null text counts as empty: one id, the end.  Null doc_ids come last; equal doc_ids are ordered by a hash of
+the text.  Repeated rows are documents of their own.  Very long texts are encoded whole: a shard holds whole
+documents and may be longer than ``IDS_A_SHARD`` by its last.  Extra columns are ignored.  An empty table gives no shard.
 """
 
 from __future__ import annotations
@@ -27,105 +31,148 @@ from itemset_engine.llm import bpe, common
 from itemset_engine.plans import ordering, storage
 
 # Fixed values of the file format: magic, then counts of rules, symbols, documents and ids, the
-# first nonterminal and the bytes of a symbol.
-MAGIC = b"IEG1"
+# first nonterminal and the bits of a symbol.  An expansion length of 255 or more is written as LONG, and again among the long ones.
+MAGIC = b"IEG2"
 HEADER = struct.Struct("<4sQQQQII")
+LONG = 255
 END_ID = 2
-LEAST_COUNT = 24
-PAIRS_A_ROUND = 12_288
-MOST_ROUNDS = 12
-#: With more symbols a symbol would take four bytes instead of two.
-MOST_SYMBOLS = 1 << 16
-LEAST_SAVING = 0.03
-DOCS_A_SHARD = 2048
+#: Pairs rarer than this wait while more frequent ones are replaced; the last rounds take all that occur twice.
+LEAST_COUNTS = (64, 8, 2)
+#: A round that replaces less than this share of the sequence hands over to the next least count.
+LEAST_SHARE = 0.1
+IDS_A_SHARD = 1 << 20
+DOCS_A_BUCKET = 4096
+
+
+def _run_places(at: np.ndarray) -> np.ndarray:
+    """For ascending places, the number of each within its run of consecutive places."""
+    heads = np.ones(len(at), bool)
+    heads[1:] = at[1:] != at[:-1] + 1
+    k = np.arange(len(at))
+    return k - np.maximum.accumulate(np.where(heads, k, 0))
+
+
+def _grouped(one: np.ndarray, two: np.ndarray, at: np.ndarray, bits: int, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(pair's first symbol, second, occurrences) of every pair, and all places pair by pair."""
+    room = int(n).bit_length()
+    if 2 * bits + room <= 64:  # pair and place in one number, so that a single sort groups the places
+        packed = one.astype(np.uint64) << np.uint64(bits)
+        packed |= two
+        packed <<= np.uint64(room)
+        packed |= at.astype(np.uint64)
+        packed.sort()
+        places = (packed & np.uint64((1 << room) - 1)).astype(np.int64)
+        packed >>= np.uint64(room)
+    else:
+        packed = (one.astype(np.uint64) << np.uint64(32)) | two
+        order = np.argsort(packed, kind="stable")
+        packed, places, bits = packed[order], at[order], 32
+    new = np.ones(len(packed), bool)
+    new[1:] = packed[1:] != packed[:-1]
+    starts = np.flatnonzero(new)
+    pairs = packed[starts]
+    return (pairs >> np.uint64(bits)).astype(np.uint32), (pairs & np.uint64((1 << bits) - 1)).astype(np.uint32), np.diff(np.append(starts, len(packed))), places
 
 
 def compress(ids: np.ndarray, first: int) -> tuple[np.ndarray, np.ndarray]:
-    """(rules, sequence): rule r stands for a pair of symbols and is symbol first + r; rules are in order of making."""
-    seq = ids.astype(np.uint32)
-    rules: list[np.ndarray] = []
-    made = first
-    for _ in range(MOST_ROUNDS):
-        room = min(PAIRS_A_ROUND, MOST_SYMBOLS - made)
-        if len(seq) < 2 or room <= 0:
-            break
-        if made <= 1 << 16:  # a pair fits 32 bits
-            bits, kind = 16, np.uint32
-            keys = (seq[:-1] << np.uint32(16)) | seq[1:]
-        else:
-            bits, kind = 32, np.uint64
-            keys = (seq[:-1].astype(np.uint64) << np.uint64(32)) | seq[1:]
-        sorted_keys = np.sort(keys)
-        edges = np.flatnonzero(sorted_keys[1:] != sorted_keys[:-1]) + 1
-        edges = np.concatenate(([0], edges))
-        counts = np.diff(np.append(edges, len(sorted_keys)))
-        often = np.flatnonzero(counts >= LEAST_COUNT)
+    """(rules, sequence): rule r stands for a pair of symbols and is symbol first + r; a rule only uses earlier symbols.
+
+    In the end no pair of the sequence occurs twice without overlapping itself.
+    """
+    seq, rules, made, least = ids.astype(np.uint32), [], first, list(LEAST_COUNTS)
+    live = None  # places whose pair may occur twice; none is ruled out before all pairs that do are replaced
+    while len(seq) > 1:
+        n, final = len(seq), len(least) == 1
+        at = np.arange(n - 1) if live is None else np.flatnonzero(live)
+        # In a run of one symbol every second pair counts.
+        same = np.flatnonzero(seq[1:] == seq[:-1])
+        odd = np.zeros(n - 1, bool)
+        odd[same[_run_places(same) % 2 == 1]] = True
+        skipped, at = at[odd[at]], at[~odd[at]]
+        one, two, counts, places = _grouped(seq[at], seq[at + 1], at, int(made - 1).bit_length(), n)
+        often = np.flatnonzero(counts >= least[0])
         if not len(often):
-            break
-        if len(often) > room:
-            often = np.sort(often[np.argsort(-counts[often], kind="stable")[:room]])
-        pairs, weight = sorted_keys[edges[often]], counts[often]
-        del sorted_keys, edges
-        rank = np.empty(len(pairs), np.int32)
-        rank[np.argsort(-weight, kind="stable")] = np.arange(len(pairs), dtype=np.int32)
-        one, two = (pairs >> kind(bits)).astype(np.uint32), (pairs & kind((1 << bits) - 1)).astype(np.uint32)
-        opens, closes = np.zeros(made, bool), np.zeros(made, bool)
-        opens[one] = closes[two] = True
-        at = np.flatnonzero(opens[seq[:-1]] & closes[seq[1:]])
-        mine = keys[at]
-        where = np.minimum(np.searchsorted(pairs, mine), len(pairs) - 1)
-        hit = pairs[where] == mine
-        at, where = at[hit], where[hit]
-        # A pair gives way to its better-ranked neighbour, and what no neighbour then covers goes in turn.
-        mine = rank[where]
-        left, right = np.full(len(at), len(pairs), np.int32), np.full(len(at), len(pairs), np.int32)
-        touch = np.flatnonzero(at[1:] == at[:-1] + 1)
-        left[touch + 1], right[touch] = mine[touch], mine[touch + 1]
-        go = (mine < left) & (mine <= right)
+            if final:
+                break
+            least.pop(0)
+            continue
+        by_count = often[np.argsort(-counts[often], kind="stable")]
+        rank = np.full(len(counts), len(often), np.int32)
+        rank[by_count] = np.arange(len(often), dtype=np.int32)
+        ranks = np.full(n + 1, len(often), np.int32)  # of the pair at place k at k + 1; none at both ends
+        ranks[places + 1] = np.repeat(rank, counts)
+        here = ranks[1:n]
+        go = (here < ranks[: n - 1]) & (here < ranks[2:])
         covered = go.copy()
-        covered[touch] |= go[touch + 1]
-        covered[touch + 1] |= go[touch]
-        rest = np.flatnonzero(~covered)
-        heads = np.ones(len(rest), bool)
-        heads[1:] = at[rest[1:]] != at[rest[:-1]] + 1
-        first_of = np.maximum.accumulate(np.where(heads, np.arange(len(rest)), 0))
-        go[rest[(np.arange(len(rest)) - first_of) % 2 == 0]] = True
-        at, where = at[go], where[go]
-        if len(at) < LEAST_SAVING * len(seq):
-            break
-        used = np.bincount(where, minlength=len(pairs)) > 0
+        covered[1:] |= go[:-1]
+        covered[:-1] |= go[1:]
+        rest = np.flatnonzero((here < len(often)) & ~covered)  # no neighbour was taken: every second one goes, too
+        go[rest[_run_places(rest) % 2 == 0]] = True
+        taken = np.flatnonzero(go)
+        uses = np.bincount(here[taken], minlength=len(often))
+        taken = taken[uses[here[taken]] >= 2]
+        used = uses >= 2
         number = (np.cumsum(used) - 1 + made).astype(np.uint32)
-        rules.append(np.stack([one[used], two[used]], 1))
-        seq[at] = number[where]
-        stay = np.ones(len(seq), bool)
-        stay[at + 1] = False
+        rules.append(np.stack([one[by_count[used]], two[by_count[used]]], 1))
+        stay = np.ones(n, bool)
+        stay[taken + 1] = False
+        if final:
+            again = np.zeros(n, bool)
+            again[np.flatnonzero(here < len(often))] = True
+            again[skipped] = True
+            again[taken] = True
+            again[np.maximum(taken - 1, 0)] = True
+            live = again[stay][:-1]
+        seq[taken] = number[here[taken]]
         seq = seq[stay]
         made += int(used.sum())
+        if not final and len(taken) < LEAST_SHARE * n:
+            least.pop(0)
     return (np.concatenate(rules) if rules else np.empty((0, 2), np.uint32)), seq
 
 
 def lengths_of(rules: np.ndarray, first: int) -> np.ndarray:
     """How many ids each rule expands to."""
-    out = np.ones(len(rules), np.uint64)
-    length = lambda s: np.where(s >= first, out[np.maximum(s, first).astype(np.int64) - first] if len(out) else 1, 1)
+    out = np.ones(len(rules), np.int64)
     done = 0
     while done < len(rules):  # rules of one round only use those of earlier rounds
-        part = rules[done:]
-        ready = int(np.argmax(part.max(1) >= first + done)) if (part.max(1) >= first + done).any() else len(part)
-        out[done : done + ready] = length(part[:ready, 0]) + length(part[:ready, 1])
+        part = rules[done:].astype(np.int64)
+        late = part.max(1) >= first + done
+        ready = int(np.argmax(late)) if late.any() else len(part)
+        sizes = [np.where(s >= first, out[np.maximum(s - first, 0)], 1) for s in (part[:ready, 0], part[:ready, 1])]
+        out[done : done + ready] = sizes[0] + sizes[1]
         done += ready
     return out
 
 
+def pack_bits(values: np.ndarray, bits: int) -> bytes:
+    """Unsigned numbers in ``bits`` bits each, low bit first."""
+    parts = []
+    for k in range(0, len(values), 1 << 18):  # whole bytes: a multiple of eight numbers
+        each = np.ascontiguousarray(values[k : k + (1 << 18)], "<u4").view(np.uint8).reshape(-1, 4)
+        parts.append(np.packbits(np.unpackbits(each, axis=1, bitorder="little")[:, :bits], bitorder="little").tobytes())
+    return b"".join(parts)
+
+
+def unpack_bits(data: np.ndarray, count: int, bits: int) -> np.ndarray:
+    out = np.empty(count, np.uint32)
+    for k in range(0, count, 1 << 18):
+        n = min(1 << 18, count - k)
+        wide = np.zeros((n, 32), np.uint8)
+        wide[:, :bits] = np.unpackbits(data[k * bits // 8 : (k * bits + n * bits + 7) // 8], count=n * bits, bitorder="little").reshape(n, bits)
+        out[k : k + n] = np.packbits(wide, axis=1, bitorder="little").view("<u4")[:, 0]
+    return out
+
+
 def pack(ids: np.ndarray, starts: np.ndarray, doc_ids: list[int | None], first: int) -> bytes:
     """The blob of one shard; ``starts`` are the documents' first positions."""
     rules, seq = compress(ids, first)
-    top = first + len(rules)
-    width = 2 if top <= 1 << 16 else 4
+    bits = max(1, int(first + len(rules) - 1).bit_length())
+    sizes = lengths_of(rules, first)
     none = np.array([d is None for d in doc_ids], np.uint8)
     parts = [
-        HEADER.pack(MAGIC, len(rules), len(seq), len(doc_ids), len(ids), first, width),
-        rules.astype("<u4").tobytes(), lengths_of(rules, first).astype("<u8").tobytes(), seq.astype(f"<u{width}").tobytes(),
+        HEADER.pack(MAGIC, len(rules), len(seq), len(doc_ids), len(ids), first, bits),
+        pack_bits(rules.reshape(-1), bits), np.minimum(sizes, LONG).astype(np.uint8).tobytes(), sizes[sizes >= LONG].astype("<u8").tobytes(), pack_bits(seq, bits),
         starts.astype("<u8").tobytes(), np.array([d or 0 for d in doc_ids], "<i8").tobytes(), none.tobytes(),
     ]
     return b"".join(parts)
@@ -135,7 +182,7 @@ class Shard:
     """A blob read back."""
 
     def __init__(self, blob: bytes):
-        magic, n_rules, n_seq, n_docs, self.n_ids, self.first, width = HEADER.unpack_from(blob)
+        magic, n_rules, n_seq, n_docs, self.n_ids, self.first, bits = HEADER.unpack_from(blob)
         if magic != MAGIC:
             raise ValueError("not a shard of this format")
         at = HEADER.size
@@ -146,29 +193,36 @@ class Shard:
             at += out.nbytes
             return out
 
-        self.rules = take("<u4", 2 * n_rules).reshape(-1, 2)
-        self.lengths = take("<u8", n_rules).astype(np.int64)
-        self.seq = take(f"<u{width}", n_seq).astype(np.uint32)
+        symbols = lambda n: unpack_bits(take("u1", (n * bits + 7) // 8), n, bits)
+        self.rules = symbols(2 * n_rules).reshape(-1, 2)
+        self.lengths = take("u1", n_rules).astype(np.int64)
+        big = np.flatnonzero(self.lengths == LONG)
+        self.lengths[big] = take("<u8", len(big))
+        self.seq = symbols(n_seq)
         self.starts = take("<u8", n_docs).astype(np.int64)
         ids, none = take("<i8", n_docs), take("u1", n_docs)
         self.doc_ids = [None if x else int(d) for d, x in zip(ids, none)]
-        size = np.ones(n_seq, np.int64)
-        big = self.seq >= self.first
-        size[big] = self.lengths[self.seq[big] - self.first]
-        self.ends = np.cumsum(size)
+        self.ends = np.cumsum(self.sizes(self.seq))
+
+    def sizes(self, symbols: np.ndarray) -> np.ndarray:
+        """How many ids each symbol stands for."""
+        out = np.ones(len(symbols), np.int64)
+        big = symbols >= self.first
+        out[big] = self.lengths[symbols[big] - self.first]
+        return out
 
     def expand(self, seq: np.ndarray) -> np.ndarray:
-        """All ids of a sequence of symbols."""
-        while len(big := np.flatnonzero(seq >= self.first)):
-            more = np.zeros(len(seq), np.int64)
-            more[big] = 1
-            at = np.arange(len(seq)) + np.cumsum(more) - more
-            out = np.empty(len(seq) + len(big), np.uint32)
-            out[at] = seq
-            pair = self.rules[seq[big] - self.first]
-            out[at[big]], out[at[big] + 1] = pair[:, 0], pair[:, 1]
-            seq = out
-        return seq
+        """All ids of a sequence of symbols: each nonterminal knows where its two halves begin, so a level touches only what is still open."""
+        ends = np.cumsum(self.sizes(seq))
+        out = np.empty(int(ends[-1]) if len(ends) else 0, np.uint32)
+        at = np.concatenate(([0], ends[:-1])) if len(ends) else ends
+        while len(seq):
+            closed = seq < self.first
+            out[at[closed]] = seq[closed]
+            at, pair = at[~closed], self.rules[seq[~closed] - self.first]
+            at = np.concatenate((at, at + self.sizes(pair[:, 0])))
+            seq = np.concatenate((pair[:, 0], pair[:, 1]))
+        return out
 
     def read(self, start: int, stop: int) -> np.ndarray:
         """Ids ``start`` to ``stop`` of the shard, expanding only the symbols that hold them."""
@@ -182,59 +236,80 @@ class Shard:
         return self.read(int(self.starts[k]), int(self.starts[k + 1]) if k + 1 < len(self.starts) else self.n_ids)
 
 
-def write_shards(docs: DataFrame, tokenizer: str, path: str, end_id: int = END_ID, docs_a_shard: int = DOCS_A_SHARD) -> None:
-    """Encode every text and write the shards' blobs below ``path``: (shard, n_ids, blob), shards ascending with doc_id."""
+#: A file's rows: ids before the shard within its bucket, and the shard itself.
+FILE_FIELDS = "bucket long, inside long, n_ids long, blob binary"
+
+
+def _encoded(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
+    """(doc_id, key, ids): the ids of every text with the end id, two bytes each where the vocabulary allows."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        codec = bpe.codec(tokenizer, bpe.LibraryCodec)
+        kind, end = _id_type(codec, end_id), np.array([end_id], "<u4").tobytes()
+        for batch, texts in common.slices(batches, "text", bpe.SLICE_CHARS):
+            ids = [np.frombuffer(x + end, "<u4").astype(kind).tobytes() for x in codec.encode_many([t or "" for t in texts])]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(ids, pa.binary())], names=["doc_id", "key", "ids"])
+
+    return docs.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, key long, ids binary")
+
+
+def _id_type(codec: bpe.BpeCodec, end_id: int) -> str:
+    return "<u2" if max(len(codec.strings), end_id + 1) <= 1 << 16 else "<u4"
+
+
+def write_shards(docs: DataFrame, tokenizer: str, path: str, end_id: int = END_ID, docs_a_bucket: int = DOCS_A_BUCKET, ids_a_shard: int = IDS_A_SHARD) -> None:
+    """Encode every text and write the shards' blobs below ``path``; (bucket, inside) ascends with doc_id."""
     storage.ship_package(docs.sparkSession)
-    base = docs.select("doc_id", common.text_of().alias("text"))
-    splits = ordering.quantile_splits(base, "doc_id", docs_a_shard)
-    cut = base.withColumn("shard", ordering.bucket_of(F.col("doc_id"), splits).cast("long")).withColumn("tie", F.xxhash64("text"))
-    n = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), (len(splits) + 2) // 4)
-    dealt = cut.repartition(n, "shard").sortWithinPartitions("shard", F.col("doc_id").asc_nulls_last(), "tie").select("shard", "doc_id", "text")
+    base = docs.select("doc_id", ordering.second_key("text").alias("key"), "text")
+    cuts = ordering.range_cuts(base, "doc_id", F.col("key"), docs_a_bucket)
+    dealt = _encoded(base, tokenizer, end_id).withColumn("bucket", ordering.bucket_of(cuts, F.col("doc_id"), F.col("key")))
+    n = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), cuts.total)
+    dealt = dealt.repartition(n, "bucket").sortWithinPartitions("bucket", F.col("doc_id").asc_nulls_last(), "key").select("bucket", "doc_id", "ids")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = bpe.codec(tokenizer, bpe.LibraryCodec)
-        first = max(len(codec.strings), end_id + 1)
-        end = np.array([end_id], "<u4").tobytes()
-        now, parts, starts, ids, size = None, [], [], [], 0
+        first, kind = max(len(codec.strings), end_id + 1), _id_type(codec, end_id)
+        now, before, parts, starts, ids, size = None, 0, [], [], [], 0
 
         def close() -> pa.RecordBatch:
-            tokens = np.frombuffer(b"".join(parts), "<u4")
-            blob = pack(tokens, np.array(starts), ids, first)
-            return pa.RecordBatch.from_arrays([pa.array([now], pa.int64()), pa.array([len(tokens)], pa.int64()), pa.array([blob], pa.binary())], names=["shard", "n_ids", "blob"])
+            blob = pack(np.frombuffer(b"".join(parts), kind), np.array(starts), ids, first)
+            columns = [pa.array([x], pa.int64()) for x in (now, before, size)]
+            return pa.RecordBatch.from_arrays([*columns, pa.array([blob], pa.binary())], names=["bucket", "inside", "n_ids", "blob"])
 
-        for batch, texts in common.slices(batches, "text", bpe.SLICE_CHARS):
-            for shard, doc, encoded in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), codec.encode_many(texts)):
-                if shard != now:
+        for batch in batches:
+            for bucket, doc, encoded in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
+                if bucket != now or size >= ids_a_shard:
                     if ids:
                         yield close()
-                    now, parts, starts, ids, size = shard, [], [], [], 0
+                    before = before + size if bucket == now else 0
+                    now, parts, starts, ids, size = bucket, [], [], [], 0
                 starts.append(size)
                 ids.append(doc)
-                parts += [encoded, end]
-                size += len(encoded) // 4 + 1
+                parts.append(encoded.as_py())
+                size += len(parts[-1]) // int(kind[2])
         if ids:
             yield close()
 
-    dealt.mapInArrow(run, "shard long, n_ids long, blob binary").write.parquet(path)
+    dealt.mapInArrow(run, FILE_FIELDS).write.parquet(path)
 
 
 def read_documents(spark, path: str) -> DataFrame:
     """Per document of the shards below ``path``: doc_id, start (ids before it), n_tokens and ids_crc32."""
     storage.ship_package(spark)
-    files = spark.read.schema("shard long, n_ids long, blob binary").parquet(path)
-    # One row per shard: bounded by ordering.MAX_BUCKETS.
-    offsets = ordering.bucket_offsets(files.select("shard", "n_ids"), "shard", {"n_ids": "before"}).select("shard", "before")
-    offsets = F.broadcast(offsets.withColumnRenamed("shard", "s"))
+    files = spark.read.schema(FILE_FIELDS).parquet(path)
+    # One row per bucket, a few times ordering.MAX_BUCKETS at most, however many shards there are.
+    totals = files.groupBy(F.col("bucket").alias("b")).agg(F.sum("n_ids").alias("n"))
+    offsets = F.broadcast(ordering.bucket_offsets(totals, "b", {"n": "before"}))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for shard, blob in zip(batch.column(0).to_pylist(), batch.column(1)):
+            for bucket, inside, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
                 x = Shard(blob.as_buffer())
                 ids = x.expand(x.seq).astype("<u4")
                 ends = np.append(x.starts[1:], x.n_ids)
                 crc = [zlib.crc32(ids[a:b]) for a, b in zip(x.starts.tolist(), ends.tolist())]
-                columns = [pa.array([shard] * len(crc), pa.int64()), pa.array(x.doc_ids, pa.int64()), pa.array(x.starts), pa.array(ends - x.starts), pa.array(crc, pa.int64())]
-                yield pa.RecordBatch.from_arrays(columns, names=["shard", "doc_id", "inside", "n_tokens", "ids_crc32"])
+                columns = [pa.array([bucket] * len(crc), pa.int64()), pa.array(x.doc_ids, pa.int64()), pa.array(inside + x.starts), pa.array(ends - x.starts), pa.array(crc, pa.int64())]
+                yield pa.RecordBatch.from_arrays(columns, names=["bucket", "doc_id", "inside", "n_tokens", "ids_crc32"])
 
-    rows = files.select("shard", "blob").mapInArrow(run, "shard long, doc_id long, inside long, n_tokens long, ids_crc32 long")
-    return rows.join(offsets, F.col("shard") == F.col("s")).select("doc_id", (F.col("before") + F.col("inside")).alias("start"), "n_tokens", "ids_crc32", "shard")
+    rows = files.select("bucket", "inside", "blob").mapInArrow(run, "bucket long, doc_id long, inside long, n_tokens long, ids_crc32 long")
+    return rows.join(offsets, F.col("bucket") == F.col("b")).select("doc_id", (F.col("before") + F.col("inside")).alias("start"), "n_tokens", "ids_crc32", "bucket")
