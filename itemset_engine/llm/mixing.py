@@ -1,44 +1,52 @@
 """Mixing sources to target weights by pivotal dependent rounding.
 
 Every document of a source gets the same fractional number of copies, target / source size.  The
-whole part is taken as it is; the fractional parts are rounded in pairs: mass moves between two
-documents, in a random direction that keeps each expectation, until one of them is 0 or 1.  The
-moved mass is measured in words, so the words of a source stay constant through every pairing.
-A bucket of documents leaves at most one fractional document; buckets meet in a reduction tree
-until one is left per source.  That one goes to the nearer side, and documents at the top of the
-tree change sides where this brings the source's words nearer to its target.
+whole part is taken as it is; the fractional parts are rounded by moving mass, in a random direction
+that keeps each expectation, until one of the sides is 0 or 1.  The moved mass is measured in words, so
+the words of a source stay constant throughout.  Documents are met in order of size, the largest first: one is
+paired with all that follow, from or to which the mass flows evenly, where these can settle it either way, and
+else with the next one alone.  So large documents are settled while there are smaller ones to make up for
+them, and small ones are left for the end.  A bucket leaves at most one fractional document; the buckets of a
+source have about ``bucket_rows`` rows each, and what they leave meets in a reduction tree until one document
+is left per source.  That one goes to the nearer side: only its chance is not kept.
 
 Results depend on the rows and the seed only, not on how they are partitioned: buckets come from
-hashes, rows within them are sorted, and random numbers are hashes of row keys.  Null text counts
-as no words (such rows are taken whole copies only), null source sorts last as a source of its
-own, repeated rows are told apart by their rank among equals.  An empty table gives no rows.
+hashes, rows within them are sorted, and random numbers are hashes of row keys.  Rows equal in id, source and text
+are one unit of as many copies, dealt out evenly, so none of them is special and no task gathers them.  Null text
+counts as no words (such rows are taken whole copies only), null source sorts last as a source of its
+own.  Extra columns are ignored, or kept by ``mixed_documents``.  An empty table gives no rows.
 """
 
 from __future__ import annotations
 
-import math
 from collections.abc import Sequence
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from itemset_engine.llm import common
 from itemset_engine.plans import ordering, storage
 
 FAN_IN = 256
+BUCKET_ROWS = 512
+#: Rows equal in id, source and text that one task writes out.
+SLICE = 65_536
+#: Sides of one row per source are broadcast up to so many sources, and joined by shuffle beyond.
+BROADCAST_SOURCES = 100_000
 
 
 def source_targets(sources: DataFrame, weights: Sequence[float] = (1, 2, 3), most_times: float = 3.0) -> DataFrame:
-    """(source, source_size) -> the same with target.
+    """(source, source_size, ...) -> the same with target.
 
     Sources in code-point order, null last, weigh ``weights`` in turn.  Targets share the sum of
     all sizes by weight; one above ``most_times`` its source's size stops there and the rest is
     shared again.  Each round brings two sums to the driver.
     """
+    in_turn = ordering.with_row_number(sources, [F.col("source").asc_nulls_last()], "__rank")
     ranked = storage.stage(
-        _ranked(sources).withColumn("__weight", F.element_at(F.lit([float(w) for w in weights]), (F.col("__rank") % len(weights) + 1).cast("int")))
+        in_turn.withColumn("__weight", F.element_at(F.lit([float(w) for w in weights]), (F.col("__rank") % len(weights) + 1).cast("int")))
         .withColumn("__cap", F.col("source_size") * F.lit(float(most_times))),
         "source-weights",
     )
@@ -57,104 +65,90 @@ def source_targets(sources: DataFrame, weights: Sequence[float] = (1, 2, 3), mos
             break
         share = new
     goal = F.least(F.col("__weight") * F.lit(float(share or 0.0)), F.col("__cap"))
-    return ranked.select("source", "source_size", goal.alias("target"))
+    return ranked.select(*sources.columns, goal.alias("target"))
 
 
-def _ranked(sources: DataFrame) -> DataFrame:
-    """Global 0-based rank of the sources in code-point order without one large sort task.
+def _whole(x: float) -> float:
+    near = round(x)
+    return float(near) if abs(x - near) < 1e-12 else x
 
-    Strings have no quantiles in Spark, so buckets come from the first eight UTF-8 bytes.
-    """
-    head = F.rpad(F.substring(F.hex(F.encode(F.col("source"), "UTF-8")), 1, 12), 12, "0")
-    keyed = sources.withColumn("__head", F.conv(head, 16, 10).cast("long"))
-    return ordering.with_row_number(keyed, "__head", [F.col("source").asc_nulls_last()], "__rank").drop("__head")
 
+def settle(size: np.ndarray, part: np.ndarray, toss: np.ndarray, dice: np.ndarray) -> np.ndarray:
+    """Pivotal rounding of ``part`` in the order given, keeping sum(size * part); at most one stays fractional.
 
-def _settle(size: np.ndarray, part: np.ndarray, dice: np.ndarray) -> np.ndarray:
-    """Pivotal rounding of ``part`` in order, keeping sum(size * part); at most one stays fractional."""
-    out, held = part.copy(), -1
-    for i in range(len(out)):
-        p, a = out[i], size[i]
-        if not 0.0 < p < 1.0:
-            continue
+    ``toss`` decides for a document against all that follow, ``dice`` for one that is paired with the document held.
+    """
+    out, held = part.astype(float), -1
+    order = np.flatnonzero((out > 0) & (out < 1))
+    at = 0
+    while at < len(order):
         if held < 0:
-            held = i
+            held, at = order[at], at + 1
             continue
-        q, b = out[held], size[held]
-        up = min((1.0 - p) * a, q * b)  # mass that can move from the held row to this one
-        down = min(p * a, (1.0 - q) * b)
-        if dice[i] * (up + down) < down:  # chance of moving up is down / (up + down): expectations stay
-            p, q = (1.0, q - up / b) if up == (1.0 - p) * a else (p + up / a, 0.0)
+        pool = order[at:]
+        pool = pool[(out[pool] > 0) & (out[pool] < 1)]
+        if not len(pool):
+            break
+        p, b, q = out[pool], size[held], out[held]
+        sway = p * (1 - p)
+        room = float((size[pool] * sway).sum())
+        up, down = (1 - q) * b / room, q * b / room  # how far the pool falls if the document is taken, and rises if not
+        if up * (1 - p).max() < 1 and down * p.max() < 1:
+            taken = toss[held] < q  # expectations stay: q * up = (1 - q) * down
+            out[pool] = p - up * sway if taken else p + down * sway
+            out[held], held = float(taken), -1
+            continue
+        i, at = order[at], at + 1
+        if not 0 < out[i] < 1:
+            continue
+        p, a = out[i], size[i]
+        up, down = min((1 - p) * a, q * b), min(p * a, (1 - q) * b)  # mass that can move from the held one to this, and back
+        if dice[i] * (up + down) < down:  # chance of moving up is down / (up + down)
+            p, q = (1.0, q - up / b) if up == (1 - p) * a else (p + up / a, 0.0)
         else:
             p, q = (0.0, q + down / b) if down == p * a else (p - down / a, 1.0)
-        p, q = (round(x) if abs(x - round(x)) < 1e-12 else x for x in (p, q))
-        out[i], out[held] = p, q
-        if 0.0 < p < 1.0:
+        out[i], out[held] = p, q = _whole(p), _whole(q)
+        if 0 < p < 1:
             held = i
-        elif not 0.0 < q < 1.0:
+        elif not 0 < q < 1:
             held = -1
     return out
 
 
-def _finish(size: np.ndarray, part: np.ndarray) -> np.ndarray:
-    """Round the one fractional document of a source to the nearer side and offset its error.
-
-    Of the documents at the top of the tree, largest first, those change sides that bring the
-    source's words nearer to its target; what is left is about the smallest document's size.
-    """
-    out = np.round(part)
-    off = float(((out - part) * size).sum())
-    for i in range(len(out)):
-        change = size[i] * (1.0 - 2.0 * out[i])
-        if abs(off + change) < abs(off):
-            out[i], off = 1.0 - out[i], off + change
-    return out
-
-
 def _settle_group(last: bool):
-    def settle(pdf: pd.DataFrame) -> pd.DataFrame:
-        # Large documents first: what stays fractional is then settled against ever smaller ones.
-        pdf = pdf.sort_values(["size", "dice", "k1", "k2", "nth"], ascending=[False, True, True, True, True], kind="stable")
-        part = _settle(pdf["size"].to_numpy(float), pdf["part"].to_numpy(float), pdf["dice"].to_numpy(float))
-        if last:
-            part = _finish(pdf["size"].to_numpy(float), part)
-        return pdf.assign(part=part, bucket=pdf["bucket"] // FAN_IN)
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values(["size", "toss", "k1", "k2"], ascending=[False, True, True, True], kind="stable")
+        part = settle(*(pdf[c].to_numpy(float) for c in ("size", "part", "toss", "dice")))
+        return pdf.assign(part=np.round(part) if last else part, bucket=pdf["bucket"] // FAN_IN)
 
-    return settle
+    return run
 
 
-def mix(docs: DataFrame, weights: Sequence[float] = (1, 2, 3), most_times: float = 3.0, seed: int = 11, bucket_rows: int = 4096) -> DataFrame:
-    """Per document: doc_id, size, source, source_size, target, copies, taken and its row key (k1, k2, nth)."""
+def _plan(docs: DataFrame, weights: Sequence[float], most_times: float, seed: int, bucket_rows: int) -> DataFrame:
+    """Per distinct (id, source, text): k1, k2, each (how many rows), doc_id, source, size, source_size, target and total, their copies in all."""
     spark = docs.sparkSession
     storage.ship_package(spark)
     k1, k2 = common.row_key()
     sized = docs.select(
         "doc_id", F.col("source").cast("string").alias("source"), F.size(common.words_of(common.text_of())).cast("long").alias("size"), k1.alias("k1"), k2.alias("k2")
     )
-    alike = Window.partitionBy("k1", "k2").orderBy("size")
-    sized = storage.stage(sized.withColumn("nth", F.row_number().over(alike)), "mix-sizes")
-    targets = storage.stage(source_targets(sized.groupBy("source").agg(F.sum("size").alias("source_size")), weights, most_times), "mix-targets")
-    small = targets.count() <= 100_000  # broadcast only behind this check
+    units = storage.stage(sized.groupBy("k1", "k2", "doc_id", "source", "size").agg(F.count("*").alias("each")), "mix-units")
+    sources = units.groupBy("source").agg(F.sum(F.col("size") * F.col("each")).alias("source_size"), F.ceil(F.count("*") / bucket_rows).cast("long").alias("buckets"))
+    targets = storage.stage(source_targets(sources, weights, most_times), "mix-targets")
+    bounds = targets.agg(F.count("*").alias("n"), F.max("buckets").alias("b")).first()
     side = targets.withColumnRenamed("source", "__source")
-    side = F.broadcast(side) if small else side
+    side = F.broadcast(side) if bounds["n"] <= BROADCAST_SOURCES else side
     ratio = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
-    rows = sized.join(side, F.col("source").eqNullSafe(F.col("__source"))).drop("__source").withColumn("__ratio", ratio)
-    whole = F.floor("__ratio")
-    rows = rows.withColumn("whole", whole).withColumn("part", F.col("__ratio") - whole)
-    drawn = lambda salt: F.xxhash64(F.lit(seed + salt), "k1", "k2", "nth")
+    rows = units.join(side, F.col("source").eqNullSafe(F.col("__source"))).drop("__source").withColumn("__copies", ratio * F.col("each"))
+    rows = rows.withColumn("whole", F.floor(F.col("__copies") + 1e-9)).withColumn("part", F.greatest(F.lit(0.0), F.col("__copies") - F.col("whole"))).drop("__copies")
+    drawn = lambda salt: F.xxhash64(F.lit(seed + salt), "k1", "k2")
     unit = lambda salt: drawn(salt).bitwiseAND(F.lit(2**53 - 1)) / F.lit(float(2**53))
-    buckets = max(1, math.ceil(sized.count() / bucket_rows))
-    loose = rows.where((F.col("part") > 0) & (F.col("size") > 0)).select(
-        "k1", "k2", "nth", "source", "size", "part", unit(1).alias("dice"), F.pmod(drawn(3), F.lit(buckets)).alias("bucket")
+    loose = rows.where((F.col("part") > 1e-9) & (F.col("size") > 0)).select(
+        "k1", "k2", "source", "size", "part", unit(1).alias("toss"), unit(2).alias("dice"), F.pmod(drawn(3), F.col("buckets")).alias("bucket")
     )
-    schema, settled = loose.schema, None
-    # One bucket's documents wait for the top of the tree, where they help to meet the target.
-    waiting = loose.where(F.col("bucket") == 0) if buckets > 1 else None
-    loose = loose if waiting is None else loose.where(F.col("bucket") != 0)
-    while True:  # levels of the tree: the number of buckets shrinks by FAN_IN each time
+    schema, settled, buckets = loose.schema, None, bounds["b"] or 1
+    while True:  # levels of the tree: the number of a source's buckets shrinks by FAN_IN each time
         last = buckets == 1
-        if last and waiting is not None:
-            loose = loose.unionByName(waiting)
         level = storage.stage(loose.groupBy("source", "bucket").applyInPandas(_settle_group(last), schema), "mix-level")
         ends = level.where((F.col("part") <= 0) | (F.col("part") >= 1))
         settled = ends if settled is None else settled.unionByName(ends)
@@ -162,21 +156,40 @@ def mix(docs: DataFrame, weights: Sequence[float] = (1, 2, 3), most_times: float
             break
         loose = level.where((F.col("part") > 0) & (F.col("part") < 1))
         buckets = -(-buckets // FAN_IN)
-    chosen = settled.where(F.col("part") >= 1).select("k1", "k2", "nth", F.lit(1).alias("extra"))
-    copies = F.col("whole") + F.coalesce(F.col("extra"), F.lit(0))
-    return rows.join(chosen, ["k1", "k2", "nth"], "left").select(
-        "doc_id", "source", "size", "source_size", "target", copies.cast("long").alias("copies"), (copies * F.col("size")).cast("long").alias("taken"), "k1", "k2", "nth"
-    )
+    chosen = settled.where(F.col("part") >= 1).select("k1", "k2", F.lit(1).alias("extra"))
+    total = (F.col("whole") + F.coalesce(F.col("extra"), F.lit(0))).cast("long")
+    return storage.stage(rows.join(chosen, ["k1", "k2"], "left").select("k1", "k2", "each", "doc_id", "source", "size", "source_size", "target", total.alias("total")), "mix-plan")
 
 
-def mixed_documents(docs: DataFrame, **options) -> DataFrame:
+def _dealt(rows: DataFrame, a: str, b: str, each: str, total: str, copies: str) -> DataFrame:
+    """Rows that carry their unit's ``each`` and ``total``, and ``copies``: the total dealt evenly among the unit's rows."""
+    (nth,) = common.fresh(rows, "mix_nth")
+    even = F.expr(f"`{total}` div `{each}`")
+    alone = rows.where(F.col(total) % F.col(each) == 0).withColumn(copies, even)
+    odd = common.numbered_repeats(rows.where(F.col(total) % F.col(each) != 0), [a, b], nth)
+    return alone.unionByName(odd.withColumn(copies, even + (F.col(nth) <= F.col(total) % F.col(each)).cast("long")).drop(nth))
+
+
+def mix(docs: DataFrame, weights: Sequence[float] = (1, 2, 3), most_times: float = 3.0, seed: int = 11, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
+    """Per document: doc_id, size, source, source_size, target, copies and taken."""
+    plan = _plan(docs, weights, most_times, seed, bucket_rows)
+    # A unit of several rows becomes as many rows; a very large one is first dealt out in slices.
+    few = plan.where(F.col("each") <= SLICE).withColumn("__nth", F.expr("explode(sequence(1L, each))"))
+    slices = plan.where(F.col("each") > SLICE).withColumn("__slice", F.expr(f"explode(sequence(0L, (each - 1) div {SLICE}))")).repartition("k1", "__slice")
+    many = slices.withColumn("__nth", F.expr(f"explode(sequence({SLICE} * __slice + 1, least({SLICE} * (__slice + 1), each)))")).drop("__slice")
+    copies = F.expr("total div each") + (F.col("__nth") <= F.col("total") % F.col("each")).cast("long")
+    return few.unionByName(many).select("doc_id", "source", "size", "source_size", "target", copies.alias("copies"), (copies * F.col("size")).alias("taken"))
+
+
+def mixed_documents(docs: DataFrame, weights: Sequence[float] = (1, 2, 3), most_times: float = 3.0, seed: int = 11, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
     """The documents themselves, each as many times as the mix takes it; the columns are those of ``docs``."""
-    a, b, n, c, each = common.fresh(docs, "mix_k1", "mix_k2", "mix_nth", "mix_copies", "mix_each")
-    k1, k2 = common.row_key()
-    # Rows alike in id, source and text may stand for one another, so their copies are dealt out evenly.
-    plan = mix(docs, **options).groupBy(F.col("k1").alias(a), F.col("k2").alias(b)).agg(F.sum("copies").alias(c), F.count("*").alias(each))
-    keyed = docs.withColumns({a: k1, b: k2})
-    keyed = keyed.withColumn(n, F.row_number().over(Window.partitionBy(a, b).orderBy(F.lit(0))))
-    share = F.expr(f"cast({c} div {each} as int) + if({n} <= {c} % {each}, 1, 0)")
-    joined = keyed.join(plan, [a, b]).withColumn(c, share).where(F.col(c) > 0)
-    return joined.withColumn(n, F.explode(F.sequence(F.lit(1), F.col(c)))).select(*(F.col(f"`{x}`") for x in docs.columns))
+    rows, a, b = common.keyed(docs, "mix_k1", "mix_k2")
+    each, total, copies = common.fresh(rows, "mix_each", "mix_total", "mix_copies")
+    plan = _plan(docs, weights, most_times, seed, bucket_rows).where("total > 0").select(F.col("k1").alias(a), F.col("k2").alias(b), F.col("each").alias(each), F.col("total").alias(total))
+    joined = rows.join(plan, [a, b])
+    once = joined.where(F.col(each) == 1).withColumn(copies, F.col(total))
+    many = plan.where(F.col(each) > 1)
+    if not many.isEmpty():  # rows that occur more than once, with their texts
+        once = once.unionByName(_dealt(rows.join(many, [a, b]), a, b, each, total, copies))
+    times = once.where(F.col(copies) > 0).withColumn(copies, F.explode(F.sequence(F.lit(1).cast("long"), F.col(copies))))
+    return times.select(*common.columns(docs))
