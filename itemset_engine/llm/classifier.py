@@ -2,7 +2,10 @@
 
 A linear classifier with two heads (quality, toxicity) reads which words and which shape marks a
 text has.  It is fitted on a bounded sample of labelled rows (``sample``, a parameter: the labels
-with the smallest hashes of doc_id); everything after that covers all documents.  Its evidence
+with the smallest hashes of doc_id).  All of these rows count, but copies among them, whose features have a Jaccard
+likeness of ``ALIKE`` or more, share the weight of one row; else their rare words would seem to tell classes apart.
+Features that tell the classes apart are found by grouped counts; only they reach the driver, which fits their
+weights.  Everything after that covers all documents.  The evidence
 g = P(good quality) * P(not toxic) is averaged by host and by path below a host.  Each mean is
 shrunk toward its parent's (path to host, host to all documents) with a strength that is the
 within-group over the between-group variance, from grouped sums, so sparse sites follow the
@@ -12,7 +15,7 @@ they come out at or above zero.
 
 Null text counts as empty and is judged like any text.  Null host or path is a site of its own.
 Without any labelled row evidence is 0.5 and every document is kept.  Repeated rows are judged
-alike.  An empty table gives an empty result.  Extra columns are ignored, or kept by ``filter_documents``.
+alike.  Very long texts are read whole.  An empty table gives an empty result.  Extra columns are ignored, or kept by ``filter_documents``.
 """
 
 from __future__ import annotations
@@ -36,6 +39,8 @@ from itemset_engine.plans import storage
 SAMPLE = 8_000
 #: A word counts as a feature from so many documents of the sample on.
 LEAST_DOCUMENTS = 4
+#: Likeness from which on labelled rows count as copies.
+ALIKE = 0.8
 _LETTERS = re.compile(r"[^\W\d_]+")
 _SYMBOL = re.compile(r"[#*$%&|<>]")
 _UPPER = re.compile(r"[A-ZÀ-ÖØ-Þ]")
@@ -66,6 +71,8 @@ class Model:
     #: Word to its weights for (quality, toxicity) as one complex number, so that one sum serves both.
     weights: dict[str, complex] = field(default_factory=dict)
     bias: complex = 0j
+    #: Labelled rows that share their weight with copies.
+    copies: int = 0
 
     def evidence(self, text: str | None) -> float:
         """P(good quality) * P(not toxic)."""
@@ -76,12 +83,12 @@ class Model:
         return 1 / (1 + math.exp(-max(-30.0, min(30.0, z.real)))) / (1 + math.exp(max(-30.0, min(30.0, z.imag))))
 
 
-def _logistic(rows: np.ndarray, starts: np.ndarray, cols: np.ndarray, width: int, y: np.ndarray, rounds: int, ridge: float) -> tuple[np.ndarray, float]:
-    """Logistic regression on 0/1 features by full-batch Adam; both classes weigh the same in all."""
+def _logistic(rows: np.ndarray, starts: np.ndarray, cols: np.ndarray, width: int, y: np.ndarray, each: np.ndarray, rounds: int, ridge: float) -> tuple[np.ndarray, float]:
+    """Logistic regression on 0/1 features by full-batch Adam; rows weigh ``each``, both classes the same in all."""
     w, b = np.zeros(width), 0.0
     m, v, mb, vb = np.zeros(width), np.zeros(width), 0.0, 0.0
-    share = min(max(y.mean(), 1e-3), 1 - 1e-3)
-    weight = np.where(y > 0, 0.5 / share, 0.5 / (1 - share)) / len(y)
+    share = min(max(np.average(y, weights=each), 1e-3), 1 - 1e-3)
+    weight = each * np.where(y > 0, 0.5 / share, 0.5 / (1 - share)) / each.sum()
     for t in range(1, rounds + 1):
         z = np.add.reduceat(w[cols], starts) + b
         err = (1 / (1 + np.exp(-np.clip(z, -30, 30))) - y) * weight
@@ -95,65 +102,78 @@ def _logistic(rows: np.ndarray, starts: np.ndarray, cols: np.ndarray, width: int
     return w, b
 
 
-def telling(rows: list[set[str]], y: np.ndarray, least_z: float) -> list[str]:
-    """Features whose shares among the two classes differ by ``least_z`` standard errors or more."""
-    ones, zeros = max(1, int(y.sum())), max(1, int(len(y) - y.sum()))
-    df, df1 = Counter(w for words in rows for w in words), Counter(w for words, t in zip(rows, y) if t for w in words)
-    out = []
-    for w, c in df.items():
-        if c >= LEAST_DOCUMENTS and c < len(rows):
-            p = c / len(rows)
-            z = (df1[w] / ones - (c - df1[w]) / zeros) / math.sqrt(p * (1 - p) * (1 / ones + 1 / zeros))
-            if abs(z) >= least_z:
-                out.append(w)
-    return sorted(out)
-
-
-def fit_rows(rows: list[tuple[set[str], int, int]], rounds: int = 400, ridge: float = 1e-4, least_z: float = 4.5) -> Model:
-    """A model from (features, quality, toxic): each head is fitted on the features that tell its classes apart."""
-    # Copies and near copies count once; else their rare words would seem to tell classes apart.
-    seen: dict[tuple, tuple] = {}
-    for row in rows:
-        seen.setdefault(tuple(sorted(zlib.crc32(w.encode("utf-8", "replace")) for w in row[0])[:3]), row)
-    rows = list(seen.values())
+def telling(n: float, ones: float, label: str, least_z: float) -> Column:
+    """Whether a feature (in rows of weight c, ``label`` of it in the class) has shares in the two classes that differ by ``least_z`` standard errors or more."""
+    zeros = n - ones
+    if ones <= 0 or zeros <= 0:
+        return F.lit(False)
+    c, own = F.col("c"), F.col(label)
+    p = c / n
+    gap = own / ones - (c - own) / zeros
+    return F.abs(gap) >= least_z * F.sqrt(p * (1 - p) * (1 / ones + 1 / zeros))
+
+
+def fit_rows(rows: list[dict], vocabs: tuple[list[str], list[str]], rounds: int = 400, ridge: float = 1e-4) -> Model:
+    """A model from rows with words, quality, toxic and weight: each head is fitted on its own vocabulary."""
     weights: dict[str, complex] = {}
     bias = 0j
-    for k, unit in ((1, 1), (2, 1j)):
-        y = np.array([r[k] for r in rows], float)
+    share = np.array([r["weight"] for r in rows], float)
+    for label, names, unit in (("quality", vocabs[0], 1), ("toxic", vocabs[1], 1j)):
+        y = np.array([r[label] for r in rows], float)
         if not len(y) or y.min() == y.max():
             bias += unit * (0 if not len(y) else 10 if y.max() else -10)
             continue
-        vocab = {w: i for i, w in enumerate(telling([r[0] for r in rows], y, least_z))}
+        vocab = {w: i for i, w in enumerate(names)}
         # A feature of its own in every row keeps rows without any other from being empty.
-        each = [np.array([len(vocab), *sorted(vocab[w] for w in r[0] if w in vocab)], np.int64) for r in rows]
+        each = [np.array([len(vocab), *sorted(vocab[w] for w in r["words"] if w in vocab)], np.int64) for r in rows]
         sizes = np.array([len(x) for x in each])
         cols, starts = np.concatenate(each), np.concatenate(([0], np.cumsum(sizes)[:-1]))
-        w, b = _logistic(np.repeat(np.arange(len(each)), sizes), starts, cols, len(vocab) + 1, y, rounds, ridge)
+        w, b = _logistic(np.repeat(np.arange(len(each)), sizes), starts, cols, len(vocab) + 1, y, share, rounds, ridge)
         bias += unit * (b + w[len(vocab)])
         for word, i in vocab.items():
             weights[word] = weights.get(word, 0j) + unit * w[i]
     return Model(weights, bias)
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
-    """Fit on the labelled documents; at most ``sample`` of them reach the driver, as sets of words."""
+def labelled_features(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
+    """(i, quality, toxic, words) of at most ``sample`` labels' documents, written out."""
     storage.ship_package(docs.sparkSession)
-    chosen = labels.where("doc_id is not null and quality is not null and toxic is not null").select(F.col("doc_id").alias("i"), "quality", "toxic")
-    chosen = chosen.orderBy(F.xxhash64("i"), "i").limit(sample)
+    chosen = labels.where("doc_id is not null and quality is not null and toxic is not null").select(
+        F.col("doc_id").alias("i"), (F.col("quality") > 0).cast("int").alias("quality"), (F.col("toxic") > 0).cast("int").alias("toxic")
+    )
+    chosen = chosen.orderBy(F.xxhash64("i"), "i", "quality", "toxic").limit(sample)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, texts in common.slices(batches, "text"):
-            words = pa.array([sorted(features(t or "")) for t in texts], pa.list_(pa.string()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), words], names=["i", "quality", "toxic", "words"])
+            found = [sorted(features(t or "")) for t in texts]
+            least = pa.array([sorted(zlib.crc32(w.encode("utf-8", "replace")) for w in f)[:3] for f in found], pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(3)), pa.array(found, pa.list_(pa.string())), least], names=["i", "quality", "toxic", "words", "least"])
 
     both = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("i")).select("i", "quality", "toxic", "text")
-    got = both.mapInArrow(run, "i long, quality int, toxic int, words array<string>").toArrow()
-    pool: dict[str, str] = {}
-    rows = []
-    for at in range(0, got.num_rows, 256):  # each string once in the driver's memory
-        part = zip(*(c.to_pylist() for c in got.slice(at, 256).columns))
-        rows += [(i, {pool.setdefault(w, w) for w in words}, int(q > 0), int(t > 0)) for i, q, t, words in part]
-    return fit_rows([r[1:] for r in sorted(rows, key=lambda r: (r[0], len(r[1]), r[2:]))])
+    rows = storage.stage(both.mapInArrow(run, "i long, quality int, toxic int, words array<string>, least array<long>"), "labelled")
+    # Rows whose three smallest checksums agree may be copies of the first of them; whether they are, their features say.
+    head = rows.groupBy("least").agg(F.min(F.struct("i", "words")).alias("first")).withColumnRenamed("least", "l")
+    same = F.size(F.array_intersect("words", "first.words")) >= ALIKE * F.size(F.array_union("words", "first.words"))
+    marked = storage.stage(rows.join(head, F.col("least") == F.col("l")).select("i", "quality", "toxic", "words", "least", same.alias("alike")), "labelled-marked")
+    sizes = marked.where("alike").groupBy("least").agg(F.count("*").alias("n")).withColumnRenamed("least", "l")
+    joined = marked.join(sizes, (F.col("least") == F.col("l")) & F.col("alike"), "left")
+    return joined.select("i", "quality", "toxic", "words", (1 / F.coalesce("n", F.lit(1))).alias("weight"))
+
+
+def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, least_z: float = 4.5) -> Model:
+    """Fit on the labelled documents; of at most ``sample`` of them the telling features reach the driver."""
+    rows = storage.stage(labelled_features(docs, labels, sample), "labelled-weighed")
+    w = F.col("weight")
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0.0))
+    sums = rows.agg(total(w).alias("n"), total(w * F.col("quality")).alias("q"), total(w * F.col("toxic")).alias("t"), F.count_if(w < 1).alias("copies")).first()
+    counts = rows.select("quality", "toxic", "weight", F.explode("words").alias("w")).groupBy("w").agg(F.sum(w).alias("c"), F.sum(w * F.col("quality")).alias("q"), F.sum(w * F.col("toxic")).alias("t"))
+    marked = counts.where((F.col("c") >= LEAST_DOCUMENTS - 1e-6) & (F.col("c") < sums["n"] - 1e-6)).select("w", *(telling(sums["n"], sums[k], k, least_z).alias(f"by_{k}") for k in ("q", "t")))
+    words = sorted(marked.where("by_q or by_t").collect())  # each stands in LEAST_DOCUMENTS rows of the sample or more
+    table = F.split(F.lit("\n".join(r["w"] for r in words)), "\n")  # no feature holds a line feed
+    got = rows.select("i", F.array_intersect("words", table).alias("words"), "quality", "toxic", "weight").orderBy("i", "quality", "toxic", "weight").toArrow().to_pylist()
+    model = fit_rows(got, ([r["w"] for r in words if r["by_q"]], [r["w"] for r in words if r["by_t"]]))
+    model.copies = sums["copies"]
+    return model
 
 
 def score(docs: DataFrame, model: Model, keep: list[Column]) -> DataFrame:
@@ -229,8 +249,8 @@ def classify(docs: DataFrame, labels: DataFrame, keep: list[Column], host: Colum
 
 def filter_documents(docs: DataFrame, labels: DataFrame, host: Column, path: Column, sample: int = SAMPLE) -> DataFrame:
     """The rows of ``docs`` that are kept, with its columns."""
-    a, b = common.fresh(docs, "qc_k1", "qc_k2")
+    rows, a, b = common.keyed(docs, "qc_k1", "qc_k2")
     k1, k2 = common.row_key()
     judged = classify(docs, labels, [k1.alias("k1"), k2.alias("k2")], host, path, sample)
-    good = judged.where("kept").select(F.col("k1").alias(a), F.col("k2").alias(b))
-    return docs.withColumns({a: k1, b: k2}).join(good, [a, b], "left_semi").select(*(F.col(f"`{x}`") for x in docs.columns))
+    bad = common.side(judged.where(~F.col("kept")).select(F.col("k1").alias(a), F.col("k2").alias(b)), "rejected")
+    return rows.join(bad, [a, b], "left_anti").select(*common.columns(docs))
