@@ -1,20 +1,20 @@
 """Line dedup by winnowing over line hashes.
 
 Lines are the parts of a text between LF.  Over the hashes of a text's lines slides a window of
-``window`` lines; the smallest hash in each (the rightmost of equals) is a fingerprint, so any run
-of ``window`` or more lines that two places share has a fingerprint in common.  Places meet by
-fingerprint; where one occurs more than once, its match is extended to both sides over the
-windows that hold it, compared by a hash of their whole content.  A window that occurred at an
-earlier place (order: doc_id, nulls last, row key, line) is a repetition, and every line of it
-goes.  What is deleted is thus exactly the lines of repeated runs of ``window`` lines or more, save
-each run's first occurrence.
-
-With ``alone`` a single line of that many words or more is a run of its own, too, whatever stands
+``window`` lines; the smallest hash in each (the rightmost of equals) is selected as a fingerprint, so any run
+of ``window`` or more lines that two places share has a fingerprint in common.  Only selected lines travel.  They
+meet by fingerprint, and where one stands in more than one place, the match is extended to both sides by the hashes
+of the lines around it: to each window whose minimum the line is.  A window that occurred at an earlier place
+(order: doc_id, nulls last, row key, line) is a repetition, and so is the run that such windows make up
+together; every line of a later run goes.  What is deleted is thus exactly the lines of repeated runs of ``window``
+lines or more, save each run's first occurrence.
+
+With ``alone`` a single line of that many words or more is a fingerprint and a run of its own, too, whatever stands
 around it; shorter lines still need a window.
 
-A window of blank lines only never counts.  A text with fewer lines is left alone, as is null.
-Equal rows (id, source, text) are one document and come out alike.  A text that is repeated
-entirely becomes empty; its row stays.  An empty table gives an empty result.
+A window of blank lines only never counts.  A text with fewer lines is left alone, as is null.  Very long texts
+are taken whole.  Equal rows (id, source, text) are one document and come out alike.  A text that is repeated
+entirely becomes empty; its row stays.  Extra columns are kept, whatever their names.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -25,108 +25,106 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from itemset_engine.llm import common
 from itemset_engine.plans import storage
 
 WINDOW = 2
-#: Words of a line that op5_single_lines takes for a run of its own.
+#: Words of a line that is a run of its own.
 ALONE = 8
 _WORD = re.compile(common.WORD)
 
 
-def windows_of(text: str, window: int, words: int = 1) -> tuple[list[int], list[int], list[int], list[bool]]:
-    """For each window of ``words`` words or more: its first line, fingerprint, content hash, and whether its fingerprint's line is newly selected."""
+def fingerprints(text: str, window: int, alone: int | None = None) -> list[tuple[int, int, list[tuple[int, int, int]]]]:
+    """(line, print, runs) for every selected line; runs are the (first line, lines, content hash) around it that may repeat.
+
+    A run is a window whose minimum the line is, or the line itself if it has ``alone`` words or more.
+    """
     lines = text.split("\n")
-    if len(lines) < window:
-        return [], [], [], []
     hashes = [xxhash.xxh64_intdigest(x, 7) for x in lines]
-    digests = [xxhash.xxh3_64_digest(x) + xxhash.xxh64_digest(x, 7) for x in lines]
-    blank = [not x.strip(common.BLANK_CHARS) for x in lines]
-    starts, prints, contents, new, last = [], [], [], [], -1
-    for i in range(len(lines) - window + 1):
-        if all(blank[i : i + window]) or words > 1 and sum(len(_WORD.findall(x)) for x in lines[i : i + window]) < words:
-            continue
-        least = min(range(i + window - 1, i - 1, -1), key=hashes.__getitem__)
-        starts.append(i)
-        prints.append(hashes[least])
-        contents.append(xxhash.xxh64_intdigest(b"".join(digests[i : i + window])))
-        new.append(least != last)
-        last = least
-    return starts, prints, contents, new
-
-
-def window_rows(docs: DataFrame, window: int, words: int = 1) -> DataFrame:
+    runs: dict[int, list[tuple[int, int, int]]] = {}
+    if len(lines) >= window:
+        digests = [xxhash.xxh3_64_digest(x) + h.to_bytes(8, "big") for x, h in zip(lines, hashes)]
+        blank = [not x.strip(common.BLANK_CHARS) for x in lines]
+        for i in range(len(lines) - window + 1):
+            if not all(blank[i : i + window]):
+                least = min(range(i + window - 1, i - 1, -1), key=hashes.__getitem__)
+                runs.setdefault(least, []).append((i, window, xxhash.xxh64_intdigest(b"".join(digests[i : i + window]))))
+    if alone:
+        for i, x in enumerate(lines):
+            if len(x) >= 2 * alone - 1 and len(_WORD.findall(x)) >= alone:
+                runs.setdefault(i, []).append((i, 1, xxhash.xxh3_64_intdigest(x)))
+    return [(i, hashes[i], found) for i, found in sorted(runs.items())]
+
+
+def selected_lines(docs: DataFrame, window: int, alone: int | None = None) -> DataFrame:
+    """(doc_id, k1, k2, print, runs) for every selected line of every text."""
     storage.ship_package(docs.sparkSession)
     k1, k2 = common.row_key()
     chosen = docs.where(F.col("text").isNotNull()).select(F.col("doc_id"), k1.alias("k1"), k2.alias("k2"), "text")
+    signed = lambda x: pa.array(np.array(x, np.uint64).view(np.int64))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, texts in common.slices(batches, "text"):
-            found = [windows_of(t, window, words) for t in texts]
-            rows = np.repeat(np.arange(len(texts)), [len(f[0]) for f in found])
-            flat = lambda k, kind: np.array([x for f in found for x in f[k]], kind)
-            base = [batch.column(k).take(pa.array(rows)) for k in range(3)]
-            columns = [*base, pa.array(flat(0, np.int32)), *(pa.array(flat(k, np.uint64).view(np.int64)) for k in (1, 2)), pa.array(flat(3, bool))]
-            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "k1", "k2", "line", "print", "content", "fresh"])
-
-    return chosen.mapInArrow(run, "doc_id long, k1 long, k2 long, line int, print long, content long, fresh boolean")
-
-
-def later_lines(docs: DataFrame, window: int, words: int = 1) -> DataFrame:
-    """(k1, k2, line): the lines of windows of ``words`` words or more that occurred at an earlier place."""
-    rows = storage.stage(window_rows(docs, window, words), "line-windows")
-    # Staged keys make both sides of each join plain exchanges, whose hot partitions Spark splits.
-    shared = storage.stage(rows.where("fresh").groupBy("print").agg(F.count("*").alias("n")).where("n > 1").select("print"), "line-prints")
-    close = rows.join(shared, "print", "left_semi").select("doc_id", "k1", "k2", "line", "content")
-    place = F.struct(F.col("doc_id").isNull(), "doc_id", "k1", "k2", "line")
-    # Equal rows are one document and share their places: a window is repeated if it has two places.
-    firsts = close.groupBy("content").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last").select("content", "first")
-    later = close.join(storage.stage(firsts, "line-firsts"), "content").where(place != F.col("first"))
-    return later.select("k1", "k2", F.explode(F.sequence("line", F.col("line") + (window - 1))).alias("line"))
+            found = [fingerprints(t, window, alone) for t in texts]
+            base = [batch.column(k).take(pa.array(np.repeat(np.arange(len(texts)), [len(f) for f in found]))) for k in range(3)]
+            lists = [runs for f in found for _, _, runs in f]
+            flat = [r for runs in lists for r in runs]
+            ends = np.concatenate(([0], np.cumsum([len(x) for x in lists]))).astype(np.int32)
+            parts = [pa.array([r[k] for r in flat], pa.int32()) for k in (0, 1)]
+            each = pa.StructArray.from_arrays([*parts, signed([r[2] for r in flat])], names=["start", "size", "content"])
+            yield pa.RecordBatch.from_arrays([*base, signed([p for f in found for _, p, _ in f]), pa.ListArray.from_arrays(pa.array(ends), each)], names=["doc_id", "k1", "k2", "print", "runs"])
+
+    return chosen.mapInArrow(run, "doc_id long, k1 long, k2 long, print long, runs array<struct<start: int, size: int, content: long>>")
+
+
+def later_lines(docs: DataFrame, window: int, alone: int | None = None) -> DataFrame:
+    """(k1, k2, line): the lines of runs that occurred at an earlier place; a line may come more than once."""
+    rows = storage.stage(selected_lines(docs, window, alone), "line-prints")
+    # Written keys make both sides of each join plain exchanges, whose hot partitions Spark splits.
+    shared = storage.stage(rows.groupBy("print").agg(F.count("*").alias("n")).where("n > 1").select("print"), "line-shared")
+    met = rows.join(shared, "print", "left_semi").select("doc_id", "k1", "k2", "print", F.explode("runs").alias("r"))
+    met = storage.stage(met.select("doc_id", "k1", "k2", "print", "r.start", "r.size", "r.content"), "line-runs")
+    place = F.struct(F.col("doc_id").isNull(), "doc_id", "k1", "k2", "start")
+    run = ["print", "size", "content"]
+    # Equal rows are one document and share their places: a run is repeated if it has two places.
+    firsts = met.groupBy(*run).agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last").select(*run, "first")
+    later = met.join(storage.stage(firsts, "line-firsts"), run).where(place != F.col("first"))
+    return later.select("k1", "k2", F.explode(F.sequence("start", F.col("start") + F.col("size") - 1)).alias("line"))
 
 
 def repeated_lines(docs: DataFrame, window: int = WINDOW, alone: int | None = None) -> DataFrame:
     """(k1, k2, gone): per document with repetitions, the numbers of the lines to delete."""
-    lines = later_lines(docs, window)
-    if alone:
-        lines = lines.unionByName(later_lines(docs, 1, alone))
-    return lines.groupBy("k1", "k2").agg(F.collect_set("line").alias("gone"))  # at most a text's own lines
+    return later_lines(docs, window, alone).groupBy("k1", "k2").agg(F.collect_set("line").alias("gone"))  # at most a text's own lines
 
 
-def with_lines_removed(docs: DataFrame, window: int = WINDOW, alone: int | None = None) -> DataFrame:
-    """``docs`` and the columns __lines (number of lines), __gone (numbers deleted, null for none) and __text (what is left)."""
-    gone = repeated_lines(docs, window, alone).withColumnsRenamed({"k1": "__k1", "k2": "__k2", "gone": "__gone"})
-    k1, k2 = common.row_key()
-    keyed = docs.withColumns({"__a": k1, "__b": k2})
-    joined = keyed.join(gone, (F.col("__a") == F.col("__k1")) & (F.col("__b") == F.col("__k2")), "left").drop("__a", "__b", "__k1", "__k2")
-    split = joined.withColumn("__split", F.split("text", "\n"))
-    kept = F.array_except(F.sequence(F.lit(0), F.size("__split") - 1), F.col("__gone"))
-    left = F.array_join(F.transform(kept, lambda i: F.get("__split", i)), "\n")
-    return split.select(
-        *(F.col(f"`{c}`") for c in docs.columns), F.coalesce(F.size("__split"), F.lit(0)).alias("__lines"), "__gone",
-        F.when(F.col("__gone").isNull(), F.col("text")).otherwise(left).alias("__text"),
-    )
+def with_lines_removed(docs: DataFrame, window: int = WINDOW, alone: int | None = None) -> tuple[DataFrame, Column, Column, Column]:
+    """``docs`` with columns of new names, and what these say: number of lines (null for no text), number of lines deleted, and the text left."""
+    rows, a, b = common.keyed(docs, "ld_k1", "ld_k2")
+    g, s = common.fresh(rows, "ld_gone", "ld_split")
+    gone = repeated_lines(docs, window, alone).withColumnsRenamed({"k1": a, "k2": b, "gone": g})
+    split = rows.join(gone, [a, b], "left").withColumn(s, F.split("text", "\n"))
+    kept = F.array_except(F.sequence(F.lit(0), F.size(s) - 1), F.col(g))
+    left = F.array_join(F.transform(kept, lambda i: F.get(s, i)), "\n")
+    return split, F.when(F.col("text").isNotNull(), F.size(s)), F.coalesce(F.when(F.col(g).isNotNull(), F.size(g)), F.lit(0)), F.when(F.col(g).isNull(), F.col("text")).otherwise(left)
 
 
 def dedup_lines(docs: DataFrame, window: int = WINDOW, alone: int | None = None) -> DataFrame:
     """``docs`` with repeated runs deleted from text; n_chars, if there is one, follows."""
-    out = with_lines_removed(docs, window, alone)
-    new = {"text": F.col("__text")}
+    out, _, removed, left = with_lines_removed(docs, window, alone)
+    (t,) = common.fresh(out, "ld_text")
+    new = {"text": F.col(t)}
     if "n_chars" in docs.columns:
-        new["n_chars"] = F.when(F.col("__gone").isNull(), F.col("n_chars")).otherwise(F.length("__text").cast(docs.schema["n_chars"].dataType))
-    return out.select(*(new.get(c, F.col(f"`{c}`")).alias(c) for c in docs.columns))
+        new["n_chars"] = F.when(removed == 0, F.col("n_chars")).otherwise(F.length(t).cast(docs.schema["n_chars"].dataType))
+    return out.withColumn(t, left).select(*(new.get(c, F.col(f"`{c}`")).alias(c) for c in docs.columns))
 
 
 def line_report(docs: DataFrame, window: int = WINDOW, alone: int | None = None) -> DataFrame:
-    out = with_lines_removed(docs.select("doc_id", "source", "text"), window, alone)
+    out, lines, removed, left = with_lines_removed(docs.select("doc_id", "source", "text"), window, alone)
     return out.select(
-        "doc_id",
-        F.when(F.col("text").isNull(), F.lit(0)).otherwise(F.col("__lines")).cast("long").alias("n_lines"),
-        F.coalesce(F.size("__gone"), F.lit(0)).cast("long").alias("n_removed"),
-        F.sha2(F.coalesce("__text", F.lit("")), 256).alias("text_sha256"),
+        "doc_id", F.coalesce(lines, F.lit(0)).cast("long").alias("n_lines"), removed.cast("long").alias("n_removed"), F.sha2(F.coalesce(left, F.lit("")), 256).alias("text_sha256")
     )
 
 

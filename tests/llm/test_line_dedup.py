@@ -1,12 +1,13 @@
 import random
+import re
 
 import duckdb
 
 from itemset_engine.llm import line_dedup
 
 
-def brute(docs, window):
-    """Documents (id, text) in order: lines of repeated windows, save the first occurrence of each, go."""
+def brute(docs, window, alone=None):
+    """Documents (id, text) in order: lines of repeated windows, and repeated lines of ``alone`` words, save the first occurrence of each, go."""
     seen, out = set(), {}
     for i, text in sorted(docs):
         lines, gone = text.split("\n"), set()
@@ -17,6 +18,11 @@ def brute(docs, window):
             if w in seen:
                 gone |= set(range(s, s + window))
             seen.add(w)
+        for s, x in enumerate(lines):
+            if alone and len(re.findall(r"[^\x20\x09-\x0D]+", x)) >= alone:
+                if x in seen:
+                    gone.add(s)
+                seen.add(x)
         out[i] = "\n".join(x for k, x in enumerate(lines) if k not in gone)
     return out
 
@@ -25,9 +31,9 @@ def test_against_brute_force(spark):
     rng = random.Random(6)
     docs = [(i, "\n".join(rng.choice(["a", "b", "c", "", " ", "long line of words"]) for _ in range(rng.randint(0, 12)))) for i in range(60)]
     df = spark.createDataFrame([(i, t, "s", len(t)) for i, t in docs], "doc_id long, text string, source string, n_chars long")
-    for window in (1, 2, 3, 4):
-        got = line_dedup.dedup_lines(df, window).collect()
-        assert {r["doc_id"]: r["text"] for r in got} == brute(docs, window)
+    for window, alone in ((1, None), (2, None), (2, 4), (3, 2), (4, None)):
+        got = line_dedup.dedup_lines(df, window, alone).collect()
+        assert {r["doc_id"]: r["text"] for r in got} == brute(docs, window, alone)
         assert all(r["n_chars"] == len(r["text"]) for r in got)
 
 
@@ -43,10 +49,28 @@ def test_any_shared_run_has_a_common_fingerprint():
     run = [f"r{k}" for k in range(5)]
     for _ in range(50):
         a, b = ([f"x{rng.random()}" for _ in range(rng.randint(0, 6))] for _ in range(2))
-        p, q = (set(line_dedup.windows_of("\n".join([*x, *run]), 4)[1]) for x in (a, b))
+        p, q = ({f[1] for f in line_dedup.fingerprints("\n".join([*x, *run]), 4)} for x in (a, b))
         assert p & q
 
 
+def test_only_window_minima_are_selected():
+    rng = random.Random(1)
+    lines = [f"line {rng.random()}" for _ in range(3000)]
+    for window in (2, 5, 9):
+        found = line_dedup.fingerprints("\n".join(lines), window)
+        assert abs(len(found) / len(lines) - 2 / (window + 1)) < 0.05  # the density that winnowing promises
+        assert sorted(s for _, _, runs in found for s, _, _ in runs) == list(range(len(lines) - window + 1))
+        assert all(s <= i < s + window for i, _, runs in found for s, _, _ in runs)
+
+
+def test_clashing_names(spark):
+    data = [(1, "a b\nc d\ne", "s", 9, "x", 1, 2), (2, "q\na b\nc d", "s", 8, "y", 3, 4)]
+    df = spark.createDataFrame(data, "doc_id long, text string, source string, n_chars long, __text string, LD_K1 int, ld_gone int")
+    out = line_dedup.dedup_lines(df)
+    assert out.columns == df.columns
+    assert sorted(map(tuple, out.collect())) == [data[0], (2, "q", "s", 1, "y", 3, 4)]
+
+
 def test_odd_tables(odd, empty):
     out = line_dedup.dedup_lines(odd)
     assert out.columns == odd.columns
