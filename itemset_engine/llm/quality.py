@@ -1,15 +1,15 @@
 """Quality rules by distribution divergence, in DataFrame functions only (native).
 
 A document's histogram over character classes and over common words of its language is held
-against the language's reference by Jensen-Shannon distance (base 2, so 0 to 1).  References are
-sums over all documents of the language that pass the base rules.  Documents in a language
-without a word list share one reference and have no common-word histogram.  Guards: a document
+against the language's reference by Jensen-Shannon distance (base 2, so 0 to 1).  The common words of a language
+are the ``COMMON`` most frequent of its own documents that are long enough, counted over all of them.  References are
+sums over all documents of the language that pass the base rules.  Guards: a document
 with fewer than ``min_chars`` characters has no verdict on classes, one with fewer than
 ``min_words`` words none on common words; without a verdict it is kept.
 
 Null text counts as no words and fails the base rules, as does any text of under 50 words.  Null
-language is a language without a list.  Repeated rows are judged one by one.  An empty table gives
-an empty result.  Extra columns are ignored.
+language is a language of its own.  Very long texts are read whole.  Repeated rows are judged one by one.  An empty
+table gives an empty result.  Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -20,13 +20,12 @@ from pyspark.sql import functions as F
 from itemset_engine.llm import common
 from itemset_engine.plans import storage
 
-# Frequent words of each language.
-COMMON_WORDS = {
-    "en": "the of and to in a is that for it was on are as with his they at be this from have or by".split(),
-    "fr": "de la le et les des en un du une que est pour qui dans a par plus pas au sur ne se avec".split(),
-    "de": "der die und in den von zu das mit sich des auf für ist im dem nicht ein eine als auch es an werden".split(),
-    "es": "de la que el en y a los del se las por un para con no una su al lo como más pero sus".split(),
-}
+#: Common words of a language.
+COMMON = 30
+#: A common word makes up this share of a language's words or more: so no language has more than 1 / LEAST_SHARE candidates.
+LEAST_SHARE = 0.002
+#: Words of a document that the base rules ask for.
+LEAST_WORDS = 50
 # Character classes that are counted; all other characters are one more class.
 CLASSES = {
     "upper": r"\p{Lu}",
@@ -37,74 +36,91 @@ CLASSES = {
 }
 
 
-def repeat_words(words: Column) -> Column:
-    """Words covered by 3-word windows that occur twice or more in ``words``.
+def bare(word: Column) -> Column:
+    """A word as it is counted: in lower case, without punctuation around it."""
+    return F.lower(F.trim(word, F.lit(",.;:")))
+
+
+def _with_words(docs: DataFrame) -> DataFrame:
+    """doc_id, grp (the language), text and words."""
+    text = common.text_of()
+    return docs.select("doc_id", F.col("lang").cast("string").alias("grp"), text.alias("text"), common.words_of(text).alias("words"))
+
+
+def common_words(docs: DataFrame) -> DataFrame:
+    """(grp, common): per language its most frequent words, the most frequent first, ties by code point."""
+    each = _with_words(docs).where(F.size("words") >= LEAST_WORDS).select("grp", F.explode("words").alias("word"))
+    counts = storage.stage(each.select("grp", bare(F.col("word")).alias("word")).groupBy("grp", "word").agg(F.count("*").alias("c")), "quality-words")
+    totals = counts.groupBy(F.col("grp").alias("g")).agg(F.sum("c").alias("total"))
+    often = counts.join(common.side(totals, "quality-totals"), F.col("grp").eqNullSafe(F.col("g"))).where((F.col("c") >= LEAST_SHARE * F.col("total")) & (F.col("word") != ""))
+    ranked = F.array_sort(F.collect_list(F.struct((-F.col("c")).alias("c"), "word")))  # at most 1 / LEAST_SHARE of a language
+    return often.groupBy("grp").agg(F.transform(F.slice(ranked, 1, COMMON), lambda x: x["word"]).alias("common"))
 
-    A window is a 64-bit word: as many bits of its hash as its position leaves free.  Sorting puts
-    equal windows side by side, where the words themselves are compared.
+
+def repeat_words(words: Column, head_bits: int = 64) -> tuple[Column, Column]:
+    """The sorted 3-word windows of ``words``, and the bits that a window's position takes.
+
+    A window is a 64-bit word: as many bits of its hash as its position leaves free (``head_bits`` at most), above
+    its position.  Sorting puts windows with equal hashes side by side.
     """
     n = F.size(words)
     bits = F.length(F.bin(n))
     at = lambda i: F.get(words, i)
-    keys = F.sort_array(
-        F.transform(
-            F.sequence(F.lit(0), n - 3),
-            lambda i: F.call_function("shiftleft", F.xxhash64(at(i), at(i + 1), at(i + 2)), bits).bitwiseOR(i.cast("long")),
-        )
-    )
+    less = F.lit(max(0, 64 - head_bits))
+    shift = lambda x: F.call_function("shiftleft", F.call_function("shiftrightunsigned", x, less), bits)
+    keys = F.sort_array(F.transform(F.sequence(F.lit(0), n - 3), lambda i: shift(F.xxhash64(at(i), at(i + 1), at(i + 2))).bitwiseOR(i.cast("long"))))
     return keys, bits
 
 
-def base_features(docs: DataFrame) -> DataFrame:
-    """doc_id, grp (language with a list, else ''), the base counts and the two histograms."""
-    text = common.text_of()
-    step = docs.select("doc_id", F.col("lang").cast("string").alias("lang"), text.alias("text")).withColumn("words", common.words_of(F.col("text")))
-    step = step.withColumn("n", F.size("words"))
-    known = F.coalesce(F.col("lang").isin(list(COMMON_WORDS)), F.lit(False))
-    lists = F.when(F.lit(False), F.lit([""]))
-    for lang, words in COMMON_WORDS.items():
-        lists = lists.when(F.col("lang") == lang, F.lit(words))
+def base_features(docs: DataFrame, lists: DataFrame, head_bits: int = 64) -> DataFrame:
+    """doc_id, grp, the base counts and the two histograms; ``lists`` has each language's common words."""
+    lists = lists.select(F.col("grp").alias("g"), "common")
+    step = _with_words(docs).join(common.side(lists, "quality-lists", 10_000), F.col("grp").eqNullSafe(F.col("g")), "left").drop("g")
+    step = step.withColumn("n", F.size("words")).withColumn("common", F.coalesce("common", F.array().cast("array<string>")))
     some = F.col("n") >= 3
-    keys, bits = repeat_words(F.col("words"))
+    keys, bits = repeat_words(F.col("words"), head_bits)
     lines = F.filter(F.split("text", "\n"), lambda x: F.trim(x, F.lit(common.BLANK_CHARS)) != "")
     counts = {c: F.regexp_count("text", F.lit(p)).cast("long") for c, p in CLASSES.items()}
     step = step.select(
         "doc_id",
-        F.when(known, F.col("lang")).otherwise("").alias("grp"),
+        "grp",
         F.length("text").cast("long").alias("chars"),
         "n",
         "words",
         F.when(some, bits).otherwise(1).alias("bits"),
         F.when(some, keys).otherwise(F.array().cast("array<long>")).alias("keys"),
         lines.alias("lines"),
-        F.when(known, F.array_remove(F.transform("words", lambda w: F.array_position(lists, F.lower(F.trim(w, F.lit(",.;:"))))), 0))
-        .otherwise(F.array().cast("array<long>"))
-        .alias("hits"),
+        F.array_remove(F.transform("words", lambda w: F.array_position("common", bare(w))), 0).alias("hits"),
         *(x.alias(c) for c, x in counts.items()),
     )
     get, words = (lambda j: F.get("keys", j)), F.col("words")
     mask = F.expr("shiftleft(1L, bits) - 1")
-    place = lambda j: get(j).bitwiseAND(mask).cast("int")
-    word = lambda j, k: F.get(words, place(j) + k)
-
-    def alike(i: Column, j: Column) -> Column:
-        head = lambda x: F.call_function("shiftright", get(x), F.col("bits"))
-        same = head(i) == head(j)
-        for k in range(3):
-            same = same & (word(i, k) == word(j, k))
+    place_of = lambda x: x.bitwiseAND(mask).cast("int")
+    head = lambda x: F.call_function("shiftrightunsigned", x, F.col("bits"))
+    word = lambda x, k: F.get(words, place_of(x) + k)
+
+    def same_words(x: Column, y: Column) -> Column:
+        same = word(x, 0) == word(y, 0)
+        for k in (1, 2):
+            same = same & (word(x, k) == word(y, k))
         return F.coalesce(same, F.lit(False))
 
-    # Each neighbouring pair of equal windows marks both of its starts.
-    found = F.filter(F.sequence(F.lit(0), F.size("keys") - 2), lambda j: alike(j, j + 1))
-    starts = F.when(F.size("keys") >= 2, F.flatten(F.transform(found, lambda j: F.array(place(j), place(j + 1))))).otherwise(F.array().cast("array<int>"))
+    clash = lambda x, y: F.coalesce(head(x) == head(y), F.lit(False))
+    # Each neighbouring pair of equal windows marks both of its starts.  Where equal hashes hold different words,
+    # which is rare, a window is compared with all of its hash.
+    neighbours = F.sequence(F.lit(0), F.size("keys") - 2)
+    found = F.filter(neighbours, lambda j: clash(get(j), get(j + 1)) & same_words(get(j), get(j + 1)))
+    mixed = F.filter(neighbours, lambda j: clash(get(j), get(j + 1)) & ~same_words(get(j), get(j + 1)))
+    both = lambda js: F.flatten(F.transform(js, lambda j: F.array(get(j), get(j + 1))))
+    again = F.filter(both(mixed), lambda x: F.exists(F.filter("keys", lambda y: clash(x, y) & (x != y)), lambda y: same_words(x, y)))
+    starts = F.when(F.size("keys") >= 2, F.transform(F.concat(both(found), again), place_of)).otherwise(F.array().cast("array<int>"))
     step = step.withColumn("starts", F.sort_array(F.array_distinct(starts)))
     s = lambda j: F.get("starts", j)
     gaps = F.transform(F.sequence(F.lit(0), F.size("starts") - 2), lambda j: F.least(F.lit(3), s(j + 1) - s(j)))
     covered = F.when(F.size("starts") == 0, 0).when(F.size("starts") == 1, 3).otherwise(F.aggregate(gaps, F.lit(3), lambda a, x: a + x))
     classes = [F.col(c) for c in CLASSES]
     rest = F.col("chars") - sum(classes[1:], classes[0])
-    most = max(map(len, COMMON_WORDS.values()))
-    bins = [F.size("hits") - F.size(F.array_remove("hits", k)) for k in range(1, most + 1)]
+    bins = [F.size("hits") - F.size(F.array_remove("hits", k)) for k in range(1, COMMON + 1)]
     return step.select(
         "doc_id",
         "grp",
@@ -116,7 +132,7 @@ def base_features(docs: DataFrame) -> DataFrame:
         covered.cast("long").alias("n_repeat_words"),
         F.array(*classes, rest).alias("class_hist"),
         F.array(*bins, F.col("n") - F.size("hits")).cast("array<long>").alias("word_hist"),
-    ).withColumn("base_failed", (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
+    ).withColumn("base_failed", (F.col("n_words") < LEAST_WORDS) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
 
 
 def js_distance(p: Column, q: Column) -> Column:
@@ -134,29 +150,25 @@ def js_distance(p: Column, q: Column) -> Column:
 
 
 def references(good: DataFrame) -> DataFrame:
-    """Per language group, the summed histograms of the documents given."""
+    """Per language, the summed histograms of the documents given."""
     def summed(col: str, size: int) -> Column:
         return F.array(*(F.sum(F.get(col, F.lit(i))) for i in range(size)))
 
-    return good.groupBy("grp").agg(
-        summed("class_hist", len(CLASSES) + 1).alias("class_ref"),
-        summed("word_hist", max(map(len, COMMON_WORDS.values())) + 1).alias("word_ref"),
-    )
+    return good.groupBy(F.col("grp").alias("g")).agg(summed("class_hist", len(CLASSES) + 1).alias("class_ref"), summed("word_hist", COMMON + 1).alias("word_ref"))
 
 
-def judge(docs: DataFrame, max_class: float = 0.18, max_word: float = 0.30, min_chars: int = 200, min_words: int = 100) -> DataFrame:
+def judge(docs: DataFrame, max_class: float = 0.18, max_word: float = 0.30, min_chars: int = 200, min_words: int = 100, head_bits: int = 64) -> DataFrame:
     """The base counts, both distances, base_failed and kept for every document.
 
     References are made twice: from all documents that pass the base rules, then from those of
     them that the first references keep, so that junk doesn't shape what it is held against.
     """
-    features = storage.stage(base_features(docs), "quality-features")
+    features = storage.stage(base_features(docs, common_words(docs), head_bits), "quality-features")
 
     def measured(good: DataFrame) -> DataFrame:
-        # One row per language with a word list and one for all others: five rows.
-        joined = features.join(F.broadcast(references(good)), "grp", "left")
+        joined = features.join(common.side(references(good), "quality-references", 10_000), F.col("grp").eqNullSafe(F.col("g")), "left")
         d_class = F.when(F.col("chars") >= min_chars, js_distance(F.col("class_hist"), F.col("class_ref")))
-        d_word = F.when((F.col("grp") != "") & (F.col("n_words") >= min_words), js_distance(F.col("word_hist"), F.col("word_ref")))
+        d_word = F.when(F.col("n_words") >= min_words, js_distance(F.col("word_hist"), F.col("word_ref")))
         far = (F.coalesce(d_class, F.lit(0.0)) > max_class) | (F.coalesce(d_word, F.lit(0.0)) > max_word)
         return joined.select(*features.columns, d_class.alias("class_distance"), d_word.alias("word_distance"), (~F.col("base_failed") & ~far).alias("kept"))
 

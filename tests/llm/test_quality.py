@@ -1,4 +1,5 @@
 import math
+import random
 import re
 from collections import Counter
 
@@ -16,14 +17,72 @@ def counts(text):
     return len(words), sum(map(len, words)), len(re.findall(r"[#*$%&|<>]", text or "")), len(lines) - len(set(lines)), len(covered)
 
 
-def test_query_counts_and_verdicts(spark, small, rows):
-    got = {r["doc_id"]: r for r in queries.op4_quality(spark, small).collect()}
-    assert len(got) == len(rows)
-    for r in rows:
-        g, c = got[r["doc_id"]], counts(r["text"])
-        assert tuple(g[k] for k in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")) == c
-        assert g["base_failed"] == (c[0] < 50 or 100 * c[4] > 50 * c[0])
-        assert not (g["kept"] and g["base_failed"])
+CLASSES = [r"[A-Z\u00C0-\u00D6\u00D8-\u00DE]", r"[0-9]", r"[\x20\x09-\x0D]", r"[#*$%&|<>]", r"""[.,;:!?'"()\[\]{}/\\@^_`~+=-]"""]
+
+
+def distance(p, q):
+    if not sum(p) or not sum(q):
+        return None
+    p, q = ([x / sum(v) for x in v] for v in (p, q))
+    m = [(a + b) / 2 for a, b in zip(p, q)]
+    kl = lambda a: sum(x * math.log2(x / y) for x, y in zip(a, m) if x)
+    return math.sqrt(max(0, (kl(p) + kl(q)) / 2))
+
+
+def brute(docs):
+    """{doc_id: (counts, base_failed, class distance, word distance, kept)} from rows with doc_id, text and lang."""
+    words = {r["doc_id"]: re.findall(r"[^\x20\x09-\x0D]+", r["text"] or "") for r in docs}
+    bare = lambda w: w.strip(",.;:").lower()
+    common = {}
+    for lang in {r["lang"] for r in docs}:
+        every = Counter(bare(w) for r in docs if r["lang"] == lang and len(words[r["doc_id"]]) >= 50 for w in words[r["doc_id"]])
+        often = [w for w, c in every.items() if w and c >= 0.002 * sum(every.values())]
+        common[lang] = sorted(often, key=lambda w: (-every[w], w.encode()))[:30]
+    base, hist = {}, {}
+    for r in docs:
+        i, text, w = r["doc_id"], r["text"] or "", words[r["doc_id"]]
+        c = counts(text)
+        base[i] = c, c[0] < 50 or 100 * c[4] > 50 * c[0]
+        marks = [len(re.findall(x, text)) for x in CLASSES]
+        own = Counter(map(bare, w))
+        known = [own[x] for x in common[r["lang"]]] + [0] * (30 - len(common[r["lang"]]))
+        hist[i] = [*marks, len(text) - sum(marks)], [*known, len(w) - sum(known)]
+
+    def measured(good):
+        out = {}
+        for r in docs:
+            i, mates = r["doc_id"], [hist[x["doc_id"]] for x in good if x["lang"] == r["lang"]]
+            ref = [[sum(x) for x in zip(*(m[k] for m in mates))] for k in (0, 1)]
+            d = [distance(hist[i][k], ref[k]) if mates else None for k in (0, 1)]
+            d = [d[0] if len(r["text"] or "") >= 200 else None, d[1] if len(words[i]) >= 100 else None]
+            out[i] = (*d, not base[i][1] and not (d[0] or 0) > 0.18 and not (d[1] or 0) > 0.30)
+        return out
+
+    first = measured([r for r in docs if not base[r["doc_id"]][1]])
+    last = measured([r for r in docs if first[r["doc_id"]][2]])
+    return {i: (*base[i], *last[i]) for i in base}
+
+
+def check(got, expected):
+    assert len(got) == len(expected)
+    for r in got:
+        c, failed, d_class, d_word, kept = expected[r["doc_id"]]
+        assert tuple(r[k] for k in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")) == c
+        assert (r["base_failed"], r["kept"]) == (failed, kept)
+        for mine, other in ((r["class_distance"], d_class), (r["word_distance"], d_word)):
+            assert (mine is None) == (other is None) and (mine is None or abs(mine - other) < 1e-9)
+
+
+def test_query_against_brute_force(spark, small, rows):
+    check(queries.op4_quality(spark, small).collect(), brute(rows))
+
+
+def test_windows_whose_hashes_clash(spark):
+    """With a hash of three bits most windows share theirs with others, which then alternate by position."""
+    rng = random.Random(8)
+    data = [(i, " ".join(rng.choice("abcd") for _ in range(rng.randint(0, 70))), "xy"[i % 2]) for i in range(60)]
+    df = spark.createDataFrame(data, "doc_id long, text string, lang string")
+    check(quality.judge(df, head_bits=3).collect(), brute(df.collect()))
 
 
 def test_divergence_follows_labels(spark):
@@ -35,12 +94,6 @@ def test_divergence_follows_labels(spark):
 
 
 def test_distance(spark):
-    def distance(p, q):
-        p, q = ([x / sum(v) for x in v] for v in (p, q))
-        m = [(a + b) / 2 for a, b in zip(p, q)]
-        kl = lambda a: sum(x * math.log2(x / y) for x, y in zip(a, m) if x)
-        return math.sqrt(max(0, (kl(p) + kl(q)) / 2))
-
     cases = [([1, 2, 3], [1, 2, 3]), ([1, 0], [0, 1]), ([5, 1, 0], [1, 1, 7])]
     df = spark.createDataFrame([(i, p, q) for i, (p, q) in enumerate(cases)], "i int, p array<long>, q array<long>")
     got = {r["i"]: r["d"] for r in df.select("i", quality.js_distance(F.col("p"), F.col("q")).alias("d")).collect()}
@@ -49,8 +102,8 @@ def test_distance(spark):
     assert none.select(quality.js_distance(F.col("p"), F.col("q")).alias("d")).first()["d"] is None
 
 
-def test_no_python_in_the_plan(spark, small):
-    text = queries.op4_quality(spark, small)._jdf.queryExecution().executedPlan().toString() + quality.base_features(spark.read.parquet(f"{small}/documents.parquet"))._jdf.queryExecution().executedPlan().toString()
+def test_no_python_in_the_plan(spark, small, docs):
+    text = queries.op4_quality(spark, small)._jdf.queryExecution().executedPlan().toString() + quality.base_features(docs, quality.common_words(docs))._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Pandas|Arrow", text)
 
 
