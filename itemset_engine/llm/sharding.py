@@ -1,17 +1,17 @@
 """Sharding by byte size: contiguous shards cut from global prefix sums (native).
 
-Documents are ordered by doc_id (nulls last, equal ids by checksum and size).  Per-bucket totals
+Documents are ordered by doc_id (nulls last, equal ids by a hash of checksum and size, equal rows anyhow).  Per-bucket totals
 give the offset of every bucket, a window inside a bucket gives the rest of the prefix sum, and a
 document goes to the shard in which the middle of its bytes falls when the total is cut at equal
 targets.  No shard is off its target by more than one document at each end.
 
-Null text counts as no bytes; every document weighs ``overhead`` bytes besides.  An empty table
-gives an empty result.  Rows that repeat are documents of their own.  Extra columns are ignored.
+Null text counts as no bytes; every document weighs ``overhead`` bytes besides.  Very long texts are one document
+like any other.  An id (or null) that many rows have is cut into several buckets.  An empty table gives an empty result.  Rows that repeat are documents of their own.  Extra columns are ignored.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from itemset_engine.plans import ordering, storage
@@ -29,14 +29,13 @@ def document_sizes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 def byte_shards(sizes: DataFrame, shards: int, rows_per_bucket: int = 100_000) -> DataFrame:
     """Add shard and slot (gapless from 0 within a shard) to (doc_id, size, ...)."""
     kept = [c for c in sizes.columns if c not in ("doc_id", "size")]
-    narrow = storage.stage(sizes, "shard-sizes")
-    splits = ordering.quantile_splits(narrow, "doc_id", rows_per_bucket)
-    cut = narrow.withColumn("__bucket", ordering.bucket_of(F.col("doc_id"), splits))
+    narrow = storage.stage(sizes.withColumn("__key", ordering.second_key(*kept, "size")), "shard-sizes")
+    cuts = ordering.range_cuts(narrow, "doc_id", F.col("__key"), rows_per_bucket)
+    cut = narrow.withColumn("__bucket", ordering.bucket_of(cuts, F.col("doc_id"), F.col("__key")))
     totals = cut.groupBy("__bucket").agg(F.sum("size").alias("__bytes"), F.count("*").alias("__rows"))
     offsets = ordering.bucket_offsets(totals, "__bucket", {"__bytes": "__bytes_before", "__rows": "__rows_before"})
     whole = totals.agg(F.sum("__bytes").alias("__total"))
-    order: list[Column] = [F.col("doc_id").asc_nulls_last(), *(F.col(c) for c in kept), F.col("size")]
-    inside = Window.partitionBy("__bucket").orderBy(*order)
+    inside = Window.partitionBy("__bucket").orderBy(F.col("doc_id").asc_nulls_last(), "__key")
     before = inside.rowsBetween(Window.unboundedPreceding, -1)
     placed = (
         cut.withColumn("__in_bytes", F.coalesce(F.sum("size").over(before), F.lit(0)))
