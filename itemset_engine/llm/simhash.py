@@ -21,8 +21,9 @@ Edges meet in star contractions (each node points to the smallest node near it)
 moves.  Nothing about single documents reaches the driver.
 
 Null and empty texts have no shingle and get fingerprint zero; they link like any other.  Rows
-that repeat are documents of their own.  A null doc_id is never a component's smallest.  An empty
-table gives an empty result.  Extra columns are ignored.
+that repeat are documents of their own.  A null doc_id is never a component's smallest.  Very long texts
+are fingerprinted whole.  An empty table gives an empty result.  Extra columns are ignored, or kept by
+``one_of_each``.
 """
 
 from __future__ import annotations
@@ -34,7 +35,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from itemset_engine.llm import common
@@ -273,30 +274,36 @@ def _stars(root: dict[int, int], find) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array([p[k] for p in pairs], pa.int64()) for k in (0, 1)], names=["a", "b"])
 
 
+def _are_stars(edges: DataFrame) -> bool:
+    """Whether every node has one edge at most to a smaller node, and none if a larger one points to it."""
+    ends = edges.select(F.explode(F.array(F.struct(F.col("a").alias("node"), F.lit(1).alias("out")), F.struct(F.col("b").alias("node"), F.lit(0).alias("out")))).alias("e")).select("e.*")
+    return ends.groupBy("node").agg(F.sum("out").alias("outs"), F.min("out").alias("least")).where("outs > 1 or outs = 1 and least = 0").isEmpty()
+
+
 def components(edges: DataFrame) -> DataFrame:
-    """(node, root) for every node of the edges (a, b); root is the smallest node reachable.
+    """(node, root) for every node of the edges (a, b) but the roots; root is the smallest node reachable.
 
-    Large-star and small-star steps in turn: all neighbours of a node that are larger (smaller)
-    than it are connected to the smallest of them.  Each step's edges are a staged table.
+    Large-star and small-star steps in turn, until the edges are stars: all neighbours of a node that are larger
+    (smaller) than it are connected to the smallest of them.  Each step's edges are a staged table.
     """
     storage.ship_package(edges.sparkSession)
-    now = storage.stage(edges.where("a != b").mapInArrow(_contract, "a long, b long").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "cc-edges")
-    before = None
-    while True:
+    stars = lambda e: e.mapInArrow(_contract, "a long, b long")  # noqa: E731  within each partition, without a shuffle
+    now = storage.stage(stars(edges.where("a != b")).distinct(), "cc-edges")
+    while not _are_stars(now):
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         low = both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("u"), F.least("a", "m").alias("m"))
+        low = storage.stage(low, "cc-low")  # both sides of the join are plain exchanges, whose hot partitions Spark splits
         large = both.where("b > a").join(low, F.col("a") == F.col("u")).select(F.col("b").alias("a"), F.col("m").alias("b")).where("a != b")
-        large = large.unionByName(low.where("u != m").select(F.col("u").alias("a"), F.col("m").alias("b"))).distinct()
-        down = large.groupBy("a").agg(F.min("b").alias("m")).withColumnRenamed("a", "u")
-        small = large.join(down, F.col("a") == F.col("u")).where("b != m").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        small = small.unionByName(down.select(F.col("u").alias("a"), F.col("m").alias("b"))).distinct()
-        after = storage.stage(small, "cc-edges")
-        state = tuple(after.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
-        storage.unstage(now)
+        large = large.unionByName(low.where("u != m").select(F.col("u").alias("a"), F.col("m").alias("b")))
+        large = storage.stage(stars(large).distinct(), "cc-large")
+        down = large.groupBy("a").agg(F.min("b").alias("m"))
+        small = large.join(down.withColumnRenamed("a", "u"), F.col("a") == F.col("u")).where("b != m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        small = small.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).unionByName(down.select("a", F.col("m").alias("b")))
+        after = storage.stage(stars(small).distinct(), "cc-edges")
+        for done in (now, low, large):
+            storage.unstage(done)
         now = after
-        if state == before:
-            return now.select(F.col("a").alias("node"), F.col("b").alias("root"))
-        before = state
+    return now.select(F.col("a").alias("node"), F.col("b").alias("root"))
 
 
 def near_duplicates(docs: DataFrame, size: int = 4, most: int = 4, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -313,13 +320,29 @@ def near_duplicates(docs: DataFrame, size: int = 4, most: int = 4, keep: tuple[s
 
 def one_of_each(docs: DataFrame, size: int = 4, most: int = 4) -> DataFrame:
     """The documents with one of each component: the one of the smallest doc_id, of equal ids the one with the smallest key."""
-    a, b, r = common.fresh(docs, "nd_k1", "nd_k2", "nd_rank")
     k1, k2 = common.row_key()
     marked = near_duplicates(docs.select("doc_id", "text", k1.alias("k1"), k2.alias("k2")), size, most, ("doc_id", "k1", "k2"))
-    order = F.struct(F.col("doc_id").isNull(), "doc_id", "k1", "k2")
-    best = marked.groupBy("root").agg(F.min(order).alias("best")).select(F.col("best.k1").alias(a), F.col("best.k2").alias(b))
-    keyed = docs.withColumns({a: k1, b: k2}).join(best, [a, b])
-    return keyed.withColumn(r, F.row_number().over(Window.partitionBy(a, b).orderBy(F.lit(0)))).where(F.col(r) == 1).select(*(F.col(f"`{x}`") for x in docs.columns))
+    return keep_first(docs, storage.stage(marked.select("doc_id", "k1", "k2", "root"), "simhash-marked"))
+
+
+def keep_first(docs: DataFrame, marked: DataFrame) -> DataFrame:
+    """``docs`` with one row of each group; ``marked`` has doc_id, k1, k2 and the group's root of every row.
+
+    The first by (doc_id, nulls last, key) stays.  Only what goes is looked up, so texts aren't shuffled
+    while the rows that go are few enough for a broadcast.
+    """
+    rows, a, b = common.keyed(docs, "nd_k1", "nd_k2")
+    first = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "k1", "k2")).alias("first")
+    groups = marked.groupBy("root").agg(first, F.count("*").alias("n")).where("n > 1").select(F.col("root").alias("r"), "first")
+    members = storage.stage(marked.join(common.side(groups, "groups"), F.col("root") == F.col("r")).select("k1", "k2", ((F.col("k1") == F.col("first.k1")) & (F.col("k2") == F.col("first.k2"))).alias("stays")), "group-members")
+    # Rows equal in id, source and text share their key: of a first that occurs again, one row stays.
+    again = members.where("stays").groupBy("k1", "k2").agg(F.count("*").alias("n")).where("n > 1").select(F.col("k1").alias(a), F.col("k2").alias(b))
+    gone = members.where("not stays").select(F.col("k1").alias(a), F.col("k2").alias(b)).unionByName(again)
+    out = rows.join(common.side(gone, "gone"), [a, b], "left_anti")
+    again = storage.stage(again, "again")
+    if not again.isEmpty():
+        out = out.unionByName(rows.join(again, [a, b], "left_semi").dropDuplicates([a, b]))
+    return out.select(*common.columns(docs))
 
 
 def fingerprint_text(fp) -> F.Column:

@@ -1,7 +1,6 @@
 import random
 
-import corpus_pipeline
-from itemset_engine.llm import near_copies, simhash
+from itemset_engine.llm import near_copies, simhash, stages
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -57,7 +56,7 @@ def test_stage_drops_near_copies_at_similarity_0_8(spark, small):
     assert 0.8 <= len(shingles(x) & shingles(y)) / len(shingles(x) | shingles(y)) < 0.9
     assert bin(simhash.text_fingerprint(x, 4) ^ simhash.text_fingerprint(y, 4)).count("1") > 4
     docs = [(1, x), (2, y), (3, " ".join(edited(rng, words, 0.5)))]
-    got = corpus_pipeline.near_duplicate_stage(spark, table(spark, docs), small).collect()
+    got = stages.near_duplicates(spark, table(spark, docs), small).collect()
     assert {r["doc_id"] for r in got} == {1, 3}
 
 

@@ -55,6 +55,56 @@ def test_shared_passages_are_found_and_clean_documents_are_not(spark):
         assert removed == 0 if i not in planted or first else removed > 200
 
 
+def chunks(data):
+    """Byte by byte with a rolling hash: a cut where its top five bits are zero, 16 to 256 bytes, never inside a character."""
+    out, start, h = [], 0, 0
+    edge = lambda k: k == len(data) or data[k] & 0xC0 != 0x80
+    for k, b in enumerate(data):
+        if k - start == sd.MOST:  # no cut came in time: back to the last edge of a character
+            end = k
+            while not edge(end):
+                end -= 1
+            out.append((start, end))
+            start = end
+        h = (2 * h + int(sd.GEAR[b])) & 0xFFFF
+        if k + 1 == len(data) or h < 1 << 11 and edge(k + 1) and k + 1 - start >= sd.LEAST:
+            if k + 1 - start > sd.MOST:
+                continue
+            out.append((start, k + 1))
+            start = k + 1
+    return out
+
+
+def brute(docs):
+    """{doc_id: (runs, repeated bytes, removed bytes, documents of first places)} of (doc_id, text)."""
+    places, cut = {}, {}
+    for i, text in sorted(docs):
+        data = text.encode()
+        cut[i] = [(a, b, data[a:b]) for a, b in chunks(data)]
+        for a, _, c in cut[i]:
+            places.setdefault(c, []).append((i, a))
+    out = {}
+    for i, found in cut.items():
+        runs, last = [], None
+        for a, b, c in found:
+            if len(places[c]) > 1:
+                if last != a:
+                    runs.append([])
+                runs[-1].append((a, b, c))
+                last = b
+        runs = [r for r in runs if sum(b - a for a, b, _ in r) >= sd.LEAST_RUN]
+        every = [x for r in runs for x in r]
+        if runs:
+            later = sum(b - a for a, b, c in every if places[c][0] != (i, a))
+            out[i] = len(runs), sum(b - a for a, b, _ in every), later, sorted({places[c][0][0] for _, _, c in every})
+    return out
+
+
+def test_query_against_brute_force(spark, small, rows):
+    got = {r["doc_id"]: tuple(r)[1:] for r in queries.op7_substrings(spark, small).collect()}
+    assert got == brute([(r["doc_id"], r["text"]) for r in rows])
+
+
 def test_query_catches_long_shared_word_runs(spark, small, rows):
     owners = {}
     for r in rows:
