@@ -19,12 +19,12 @@ from itemset_engine.plans import storage
 
 MAX_BUCKETS = 100_000
 #: Low bits of a second key that tell equal rows apart.
-_PLACE_BITS = 20
+PLACE_BITS = 20
 
 
 def second_key(*ties: Column | str) -> Column:
     """A BIGINT that orders rows with equal first keys by a hash of ``ties``, and rows equal in these, too, by where they stand."""
-    low = (1 << _PLACE_BITS) - 1
+    low = (1 << PLACE_BITS) - 1
     return F.xxhash64(*ties).bitwiseAND(F.lit(~low)).bitwiseOR(F.xxhash64(F.monotonically_increasing_id()).bitwiseAND(F.lit(low)))
 
 
