@@ -27,6 +27,7 @@ class Options:
     lex: bool = False
     dedup: str = "hash"
     counters: str = "interleaved"
+    tile_bytes: int = 0
     tile_rows: int = 0
     lookahead: int = 0
     popcount: str = "table"
@@ -187,6 +188,15 @@ def _bucket_groups(lists: list[tuple], block: int) -> list[int]:
     return group
 
 
+def tile_rows_for(bytes_budget: int, avg_len: float) -> int:
+    """Rows of a tile that fits a memory of ``bytes_budget`` bytes at eight bytes an item."""
+    return max(1, int(bytes_budget / (8 * max(1.0, avg_len) + 8)))
+
+
+#: 2048 x 2048 counters are 32 MB; pairs of more items are counted as sorted keys.
+MAX_WIDTH = 2048
+
+
 def _pair_counts(db: Rows, width: int, tile_rows: int) -> np.ndarray:
     """Summed weights of item pairs, tile of rows by tile, into one width x width counter."""
     out = np.zeros((width, width), np.int64)
@@ -200,13 +210,47 @@ def _pair_counts(db: Rows, width: int, tile_rows: int) -> np.ndarray:
     return out
 
 
+def _pair_keys(db: Rows, width: int, tile_rows: int) -> tuple[np.ndarray, np.ndarray]:
+    """The same as sorted keys item * width + smaller item, and their summed weights; each tile's sums are added to those before."""
+    keys, sums = np.empty(0, np.int64), np.empty(0, np.int64)
+    for a in range(0, len(db), tile_rows):
+        tile = db.take(np.arange(a, min(len(db), a + tile_rows)))
+        place = np.arange(len(tile.flat)) - np.repeat(tile.off[:-1], tile.lengths)  # how many smaller items a row has before this one
+        later = np.repeat(np.arange(len(tile.flat)), place)
+        earlier = np.arange(len(later)) - np.repeat(np.cumsum(place) - place, place) + np.repeat(tile.off[:-1], tile.lengths)[later]
+        own = tile.flat[later] * width + tile.flat[earlier]
+        weight = tile.weight[tile.row_of()[later]]
+        keys, back = np.unique(np.concatenate((keys, own)), return_inverse=True)
+        total = np.zeros(len(keys), np.int64)
+        np.add.at(total, back, np.concatenate((sums, weight)))
+        sums = total
+    return keys, sums
+
+
+def pair_rows(db: Rows, width: int, opts: Options) -> Callable[[int], tuple[np.ndarray, np.ndarray]]:
+    """For each item, the smaller items it stands with and the weights: all counted together, a tile of rows for every item before the next."""
+    tile = opts.tile_rows or tile_rows_for(opts.tile_bytes, min(width, MAX_WIDTH))
+    if width <= MAX_WIDTH:
+        table = _pair_counts(db, width, tile)
+        return lambda i: (np.arange(i), table[i, :i])
+    keys, sums = _pair_keys(db, width, tile)
+    cut = np.searchsorted(keys, np.arange(width + 1) * width)
+    return lambda i: (keys[cut[i] : cut[i + 1]] - i * width, sums[cut[i] : cut[i + 1]])
+
+
 def mine_occurrence(db: Rows, s: int, opts: Options, room: int, work: Work) -> Iterator[Found]:
-    """Depth first over arrays: follow an item's occurrences, count what stands before it, go on there."""
+    """Depth first over arrays: follow an item's occurrences, count what stands before it, go on there.
 
-    def visit(db: Rows, suffix: tuple[int, ...], room: int) -> Iterator[Found]:
+    With tiling all items of a node are counted together, tile by tile, and each child is handed its counts.
+    """
+
+    def visit(db: Rows, suffix: tuple[int, ...], room: int, known: np.ndarray | None = None) -> Iterator[Found]:
         width = int(db.flat.max()) + 1 if len(db.flat) else 0
-        counts = work.timed("frequency", db.counts, width, opts.counters)
-        work.add("rows_scanned", len(db))
+        if known is None:
+            counts = work.timed("frequency", db.counts, width, opts.counters)
+            work.add("rows_scanned", len(db))
+        else:
+            counts = known[:width]
         good = counts >= s
         items = np.flatnonzero(good)
         for i in items.tolist():
@@ -217,7 +261,10 @@ def mine_occurrence(db: Rows, s: int, opts: Options, room: int, work: Work) -> I
         label[items] = np.arange(len(items))
         db = db.keep(good)
         db = work.timed("merge", merge_equal, Rows(label[db.flat], db.off, db.weight), opts.dedup, opts.block)
-        pairs = work.timed("frequency", _pair_counts, db, len(items), opts.tile_rows) if opts.tile_rows and len(items) <= 2048 else None
+        pairs = None
+        if opts.tile_rows or opts.tile_bytes:
+            pairs = work.timed("frequency", pair_rows, db, len(items), opts)
+            work.add("tiled_rows", len(db))
         # The occurrence array: where each item stands, item by item.
         at = np.argsort(db.flat, kind="stable")
         starts = np.searchsorted(db.flat[at], np.arange(len(items) + 1))
@@ -229,19 +276,58 @@ def mine_occurrence(db: Rows, s: int, opts: Options, room: int, work: Work) -> I
             where = at[starts[block] : starts[many[-1] + 1]]
             rows = row[where]
             before = where - db.off[rows]
+            if opts.lookahead:
+                work.add("fetched_together", len(where))
             for i in many:
-                if pairs is not None and not (pairs[i, :i] >= s).any():
-                    work.add("projections_avoided", 1)
-                    continue
+                counted = None
+                if pairs is not None:
+                    others, sums = pairs(i)
+                    if not (sums >= s).any():
+                        work.add("projections_avoided", 1)
+                        continue
+                    counted = np.zeros(int(items[i]) + 1, np.int64)
+                    counted[items[others]] = sums
+                    work.add("counts_handed_down", 1)
                 part = slice(starts[i] - starts[block], starts[i + 1] - starts[block])
                 below = work.timed("project", db.gather, db.off[rows[part]], before[part], db.weight[rows[part]])
                 if len(below):
                     back = Rows(items[below.flat], below.off, below.weight)
-                    yield from visit(back, (*suffix, int(items[i])), room - 1)
+                    yield from visit(back, (*suffix, int(items[i])), room - 1, counted)
 
     yield from visit(db.take(db.order()) if opts.lex else db, (), room)
 
 
+def mine_closed(db: Rows, suffix: int, s: int, room: int, work: Work) -> Iterator[Found]:
+    """Closed itemsets whose greatest rank is ``suffix``, from whole rows that hold it, each met once and nothing else stored.
+
+    A closed set is extended by a smaller item j and closed again; the result counts only if the closure
+    adds nothing beyond j, for else it is reached from there.
+    """
+
+    def closure(db: Rows, total: int) -> tuple[np.ndarray, np.ndarray]:
+        counts = db.counts(int(db.flat.max()) + 1)
+        work.add("closures", 1)
+        return counts, np.flatnonzero(counts == total)
+
+    def visit(db: Rows, counts: np.ndarray, closed: np.ndarray, core: int, total: int) -> Iterator[Found]:
+        yield tuple(closed.tolist()), total
+        inside = set(closed.tolist())
+        row = db.row_of()
+        for j in np.flatnonzero(counts[:core] >= s).tolist():
+            if j in inside:
+                continue
+            below = db.take(row[db.flat == j])
+            own, more = closure(below, int(counts[j]))
+            if len(more) <= room and all(x in inside for x in more[more > j].tolist()):
+                yield from visit(below, own, more, j, int(counts[j]))
+
+    total = int(db.weight.sum())
+    if len(db.flat) and total >= s:
+        counts, closed = closure(db, total)
+        if closed[-1] == suffix and len(closed) <= room:
+            yield from visit(db, counts, closed, suffix, total)
+
+
 def _planes(weight: np.ndarray) -> list[tuple[int, np.ndarray]]:
     """Weights as bit planes: (value of the bit, packed rows that have it)."""
     out, k = [], 0
@@ -295,37 +381,67 @@ def mine_bitmap(db: Rows, s: int, opts: Options, room: int, work: Work) -> Itera
         for k in range(1, len(members)):
             item, vec, (lo, hi) = members[k]
             name, below = (*suffix, item), []
-            if opts.wide and not opts.zero_escape and unit:
-                both = work.timed("and_count", np.bitwise_and, np.stack([m[1] for m in members[:k]]), vec)
-                work.add("words", both.size)
-                sums = work.timed("and_count", lambda: wordops.popcount_np(both, opts.popcount).sum(1))
-                for (other, _, r), v, c in zip(members[:k], both, sums.tolist()):
-                    if c >= s:
-                        yield (*name, other), int(c)
-                        below.append((other, v, r))
-            else:
-                for other, v2, (lo2, hi2) in members[:k]:
-                    a, b = max(lo, lo2), min(hi, hi2)
-                    if a >= b:
-                        work.add("pairs_skipped", 1)
-                        continue
-                    work.add("words", b - a)
-                    work.add("words_avoided", words.shape[1] - (b - a))
-                    if opts.early_stop and unit and 64 * (b - a) < s:
-                        continue
-                    v = work.timed("and_count", np.bitwise_and, v2[a - lo2 : b - lo2], vec[a - lo : b - lo])
-                    c = work.timed("and_count", support, v, a)
-                    if c >= s:
-                        r = (a, b)
-                        if opts.tight_ranges:
-                            x, y = span(v)
-                            v, r = v[x:y], (a + x, a + y)
-                        yield (*name, other), c
-                        below.append((other, v, r))
+            for other, v2, (lo2, hi2) in members[:k]:
+                a, b = max(lo, lo2), min(hi, hi2)
+                if a >= b:
+                    work.add("pairs_skipped", 1)
+                    continue
+                work.add("words", b - a)
+                work.add("words_avoided", words.shape[1] - (b - a))
+                if opts.early_stop and unit and 64 * (b - a) < s:
+                    continue
+                v = work.timed("and_count", np.bitwise_and, v2[a - lo2 : b - lo2], vec[a - lo : b - lo])
+                c = work.timed("and_count", support, v, a)
+                if c >= s:
+                    r = (a, b)
+                    if opts.tight_ranges:
+                        x, y = span(v)
+                        v, r = v[x:y], (a + x, a + y)
+                    yield (*name, other), c
+                    below.append((other, v, r))
             if room > 2 and len(below) > 1:
                 yield from visit(below, name, room - 1)
 
-    yield from visit([(int(i), words[k][ranges[k][0] : ranges[k][1]], ranges[k]) for k, i in enumerate(items)], (), room)
+    def supports(both: np.ndarray, lo: int) -> np.ndarray:
+        if unit:
+            return wordops.popcount_np(both, opts.popcount).sum(1)
+        hi = lo + both.shape[1]
+        return sum(value * wordops.popcount_np(both & plane[lo:hi], opts.popcount).sum(1).astype(np.int64) for value, plane in planes)
+
+    def visit_wide(names: np.ndarray, table: np.ndarray, at: int, lows: np.ndarray, highs: np.ndarray, suffix: tuple[int, ...], room: int) -> Iterator[Found]:
+        """The same for a whole class: its vectors are rows of one table from word ``at`` on, and a member meets all before it at once."""
+        for k in range(1, len(names)):
+            lo, hi = int(lows[k]), int(highs[k])
+            a, b = np.maximum(lows[:k], lo), np.minimum(highs[:k], hi)
+            meet = np.flatnonzero(b > a)
+            work.add("pairs_skipped", k - len(meet))
+            if opts.early_stop and unit:
+                meet = meet[64 * (b[meet] - a[meet]) >= s]
+            if not len(meet):
+                continue
+            lo, hi = int(a[meet].min()), int(b[meet].max())
+            part = slice(lo - at, hi - at)
+            both = work.timed("and_count", np.bitwise_and, table[:, part] if len(meet) == len(table) else table[meet, part], table[k, part])
+            work.add("words", both.size)
+            work.add("words_avoided", len(meet) * words.shape[1] - both.size)
+            work.add("batches", 1)
+            counts = work.timed("and_count", supports, both, lo)
+            good = np.flatnonzero(counts >= s)
+            name = (*suffix, int(names[k]))
+            for i in good.tolist():
+                yield (*name, int(names[meet[i]])), int(counts[i])
+            if room > 2 and len(good) > 1:
+                chosen, a, b = both[good], a[meet[good]], b[meet[good]]
+                if opts.tight_ranges:
+                    some = chosen != 0
+                    a, b = lo + some.argmax(1), hi - some[:, ::-1].argmax(1)
+                yield from visit_wide(names[meet[good]], chosen, lo, a, b, name, room - 1)
+
+    if opts.wide:
+        lows, highs = (np.array([r[j] for r in ranges], np.int64) for j in (0, 1))
+        yield from visit_wide(items, words, 0, lows, highs, (), room)
+    else:
+        yield from visit([(int(i), words[k][ranges[k][0] : ranges[k][1]], ranges[k]) for k, i in enumerate(items)], (), room)
 
 
 def _mine_tidlists(db: Rows, s: int, items: np.ndarray, row: np.ndarray, room: int, work: Work) -> Iterator[Found]:
@@ -408,55 +524,39 @@ class Tree:
             self.delta = np.where(distance < codec.ESCAPE, distance, codec.ESCAPE).astype(np.uint8)
             self.escaped = {int(i): int(distance[i]) for i in np.flatnonzero(distance >= codec.ESCAPE)}
 
-    def up(self, nodes: np.ndarray, ranks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Parents and their ranks; with deltas a parent's rank is the node's less its distance."""
-        parents = self.parents[nodes]
-        if self.delta is None:
-            return parents, self.ranks[parents]
-        d = self.delta[nodes].astype(np.int64)
-        for k in np.flatnonzero(d == codec.ESCAPE):
-            d[k] = self.escaped[int(nodes[k])]
-        return parents, ranks - d
-
     def bases(self, rank: int, nodes: np.ndarray, opts: Options, work: Work) -> Rows:
         """Conditional pattern base of an item: the path above each of its nodes, with the node's count."""
         deep = self.depths[nodes] - 1
         most = int(deep.max()) if len(deep) else 0
         out = np.full((len(nodes), most), -1, np.int64)
-        if opts.superlevel > 1:
-            # Each node's block of nearest ancestors: one lookup serves several levels.
-            at, filled = nodes.copy(), np.zeros(len(nodes), np.int64)
-            while len(live := np.flatnonzero(at > 0)):
-                work.add("block_lookups", len(live))
-                ancestors = self.blocks[at[live]]
-                for k in range(ancestors.shape[1]):
-                    ok = ancestors[:, k] > 0
-                    rows = live[ok]
-                    out[rows, deep[rows] - 1 - filled[rows]] = self.ranks[ancestors[ok, k]]
-                    filled[rows] += 1
-                at[live] = np.maximum(self.block_up[at[live]], 0)
-        elif opts.hops:
-            # Every ancestor is a few jumps away, whatever the others are: no fetch waits for a level below.
-            for k in range(1, most + 1):
-                live = np.flatnonzero(deep >= k)
-                at, togo = nodes[live], k
-                for hop in sorted(opts.hops, reverse=True):
-                    for _ in range(togo // hop):
-                        at = self.jumps[hop][at]
-                        work.add("gathers", 1)
-                    togo %= hop
-                out[live, deep[live] - k] = self.ranks[at]
-        elif opts.lookahead:
-            # All nodes climb together, a level at a time.
-            live, at, ranks = np.arange(len(nodes)), nodes, np.full(len(nodes), rank, np.int64)
-            step = 0
-            while len(live):
-                at, ranks = self.up(at, ranks)
-                on = at > 0
-                live, at, ranks = live[on], at[on], ranks[on]
-                work.add("gathers", 1)
-                out[live, deep[live] - 1 - step] = ranks
-                step += 1
+        if opts.superlevel > 1 or opts.hops or opts.lookahead:
+            # All nodes climb together, a block of ``levels`` ancestors at a time: in wave k each fetches its k-th block.
+            levels = max(1, opts.superlevel)
+            live, at = np.arange(len(nodes)), nodes
+            wave = 0
+            while True:
+                stay = deep[live] > wave * levels
+                live, at = live[stay], at[stay]
+                if not len(live):
+                    break
+                if opts.hops and wave:  # where a block starts is some jumps from the node itself: no fetch waits for the block below
+                    at = self.jumped(nodes[live], wave * levels, work)
+                if self.delta is None:
+                    above = self.blocks[at]
+                else:  # a block holds distances; its ranks follow from that of the node it starts from
+                    above = self.ranks[at][:, None] - np.cumsum(self.blocks[at], axis=1)
+                    for i in np.flatnonzero(self.wide_blocks[at]):
+                        above[i] = self.ranks[at[i]] - np.cumsum(self.escaped_blocks[int(at[i])])
+                    work.add("deltas_read", above.size)
+                work.add("block_lookups" if levels > 1 else "gathers", len(live) if levels > 1 else 1)
+                work.add("waves", int(opts.lookahead > 0))
+                for k in range(levels):
+                    place = deep[live] - 1 - wave * levels - k
+                    ok = place >= 0
+                    out[live[ok], place[ok]] = above[ok, k]
+                if not opts.hops:
+                    at = self.block_up[at]
+                wave += 1
         else:
             parent, count = self.parents, 0
             for k, node in enumerate(nodes.tolist()):
@@ -484,15 +584,33 @@ class Tree:
             half = self.jumps[hop // 2]
             self.jumps[hop] = half[half]
 
+    def jumped(self, nodes: np.ndarray, distance: int, work: Work) -> np.ndarray:
+        """The ancestors of ``nodes`` at ``distance``, by the longest jumps that fit."""
+        for hop in sorted(self.jumps, reverse=True):
+            for _ in range(distance // hop):
+                nodes = self.jumps[hop][nodes]
+                work.add("jumps", 1)
+            distance %= hop
+        return nodes
+
     def pack_levels(self, levels: int) -> None:
-        """Blocks of up to ``levels`` nearest ancestors per node, and the node where the next block starts."""
+        """Blocks of the ranks of up to ``levels`` nearest ancestors per node, and the node where the next block starts.
+
+        With differences a block holds each level's distance to the next in a byte; blocks with a longer distance stand apart.
+        """
         n = len(self.ranks)
-        self.blocks = np.full((n, levels), -1, np.int64)
+        ranks = np.full((n, levels), -1, np.int64)
         at = np.arange(n)
         for k in range(levels):
             at = np.where(at > 0, self.parents[at], 0)
-            self.blocks[:, k] = np.where(at > 0, at, -1)
-        self.block_up = np.where(at > 0, at, -1)
+            ranks[:, k] = np.where(at > 0, self.ranks[at], -1)
+        self.block_up = at
+        self.blocks = ranks
+        if self.delta is not None:
+            steps = np.concatenate((self.ranks[:, None], ranks[:, :-1]), axis=1) - ranks
+            self.wide_blocks = (steps >= codec.ESCAPE).any(1)
+            self.escaped_blocks = {int(i): steps[i] for i in np.flatnonzero(self.wide_blocks)}
+            self.blocks = np.where(steps < codec.ESCAPE, steps, codec.ESCAPE).astype(np.uint8)
 
 
 def mine_tree(db: Rows, s: int, opts: Options, room: int, work: Work) -> Iterator[Found]:
@@ -513,9 +631,9 @@ def mine_tree(db: Rows, s: int, opts: Options, room: int, work: Work) -> Iterato
         tree = work.timed("build", lambda: Tree.sorted(db.take(db.order())) if opts.lex else Tree.inserted(db, work))
         tree.freeze(opts.adapt)
         work.add("tree_nodes", len(tree.rank) - 1)
-        if opts.superlevel > 1:
-            tree.pack_levels(opts.superlevel)
-        elif opts.hops:
+        if opts.superlevel > 1 or opts.hops or opts.lookahead:
+            tree.pack_levels(max(1, opts.superlevel))
+        if opts.hops:
             tree.point_ahead(opts.hops)
         order = np.argsort(tree.ranks, kind="stable")
         starts = np.searchsorted(tree.ranks[order], np.append(items, items[-1] + 1))
@@ -545,12 +663,16 @@ def _choices(path: tuple[int, ...], weight: int, suffix: tuple[int, ...], room:
 KERNELS: dict[str, Callable[..., Iterator[Found]]] = {"occurrence": mine_occurrence, "bitmap": mine_bitmap, "prefix_tree": mine_tree}
 
 
+#: What a tile of dense rows may take: a second-level cache.
+TILE_BYTES = 1 << 20
+
+
 def options_for(algo: str, patterns: frozenset[str], **more) -> Options:
     """What a set of patterns means inside a miner's kernel; the empty set is the untuned miner."""
     on = patterns.__contains__
     base: dict = {"lex": on("lex"), "dedup": "bucket_aggregated" if on("aggregate") else "bucket"}
     if algo == "occurrence":
-        base |= {"counters": "compact" if on("compact") else "interleaved", "tile_rows": 4096 if on("tile") else 0, "lookahead": 2 if on("prefetch") else 0}
+        base |= {"counters": "compact" if on("compact") else "interleaved", "tile_bytes": TILE_BYTES if on("tile") else 0, "lookahead": 2 if on("prefetch") else 0}
     elif algo == "bitmap":
         base |= {"wide": on("wide"), "popcount": "native" if on("wide") else "table", "zero_escape": on("lex")}
     else:

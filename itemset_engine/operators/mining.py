@@ -42,6 +42,8 @@ def resolve(db: DataFrame, support: float, algo: str = "auto", patterns: str | I
     if mode not in MODES:
         raise ValueError(f"mode is one of {MODES}")
     s = model.resolve_support(db, support, relative)
+    if algo == "auto" and mode == "closed":
+        algo = "occurrence"  # the miner that meets closed itemsets alone
     if algo == "auto" or patterns == "auto":
         from itemset_engine.plans import tuner
 
@@ -61,8 +63,14 @@ def run(db: DataFrame, spec: MiningSpec, groups: int | None = None, budget: int
     cap = spec.max_len + 1 if spec.max_len is not None and spec.mode != "all" else spec.max_len
     dictionary = model.build_dictionary(db, spec.support)
     encoded = model.encode(db, dictionary)
-    work = None
-    if spec.algo in kernels.KERNELS:
+    work = closed = None
+    if spec.algo == "occurrence" and spec.mode == "closed":
+        closed = sharded.mine_closed_groups(storage.stage(model.merged(encoded), "rows"), spec.support, spec.max_len, groups, budget)
+    if closed is not None:
+        mined = storage.stage(closed, "mined")
+        found = mined.where("metric is null").select("ranks", "support")
+        work = mined.where("metric is not null").groupBy("metric").agg(F.sum("value").alias("value"))
+    elif spec.algo in kernels.KERNELS:
         rows = storage.stage(model.merged(encoded), "rows")
         if "lex" in spec.patterns:  # the initial order, which projections inherit
             n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
@@ -88,7 +96,7 @@ def run(db: DataFrame, spec: MiningSpec, groups: int | None = None, budget: int
     out = model.decode(found, dictionary)
     if cap is not None:
         out = out.where(F.col("len") <= cap)
-    if spec.mode != "all":
+    if spec.mode != "all" and closed is None:
         out = filters.closed(out) if spec.mode == "closed" else filters.maximal(out)
     if spec.max_len is not None:
         out = out.where(F.col("len") <= spec.max_len)
@@ -105,6 +113,7 @@ def mine(db: DataFrame, support: float, algo: str = "auto", patterns: str | Iter
     the whole lattice, cut afterwards: mining goes one item further to tell.
     """
     groups, budget = options.pop("groups", None), options.pop("group_budget", sharded.GROUP_CELLS)
+    db = storage.stage(db, "database")  # profile, alphabet and encoding each read it
     return run(db, resolve(db, support, algo, patterns, **options), groups, budget)[0]
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 import math
 from collections.abc import Iterator
 
@@ -31,25 +32,25 @@ def candidates(frequent: DataFrame) -> DataFrame:
 def levelwise(rows: DataFrame, s: int, max_len: int | None = None) -> DataFrame:
     """Breadth first: candidates by join and pruning, counts by extending each transaction's covers item by item.
 
-    ``rows`` is (ranks, weight).  Covers (itemset, transaction) of frequent itemsets are staged per level.
+    ``rows`` is (ranks, weight).  Covers are staged per level; each carries its transaction's weight and of its items only
+    those that can still be added.
     """
-    base = storage.stage(rows.withColumn("t", F.monotonically_increasing_id()), "levelwise-rows")
+    base = rows.select("ranks", "weight")
     singles = base.select("weight", F.explode("ranks").alias("r")).groupBy("r").agg(F.sum("weight").alias("support")).where(F.col("support") >= s)
     level = storage.stage(singles.select(F.array("r").alias("ranks"), "support"), "level")
     found, length = level, 1
-    covers = base.select("t", "weight", F.col("ranks").alias("row"), F.explode("ranks").alias("r")).select("t", "weight", "row", F.array("r").alias("ranks"))
+    rest = lambda of, at: F.slice(of, F.col(at) + 2, F.size(of))
+    covers = base.select("weight", "ranks", F.posexplode("ranks").alias("at", "r")).select("weight", F.array("r").alias("ranks"), rest("ranks", "at").alias("tail"))
     while max_len is None or length < max_len:
         wanted = storage.stage(candidates(level), "candidates")
         if wanted.isEmpty():
             break
-        last = F.element_at("ranks", -1)
-        longer = covers.select("t", "weight", "row", F.explode(F.transform(F.filter("row", lambda v: v > last), lambda v: F.concat("ranks", F.array(v)))).alias("ranks"))
-        longer = longer.join(wanted, "ranks", "left_semi")
-        covers = storage.stage(longer, "covers")
+        longer = covers.select("weight", "ranks", "tail", F.posexplode("tail").alias("at", "r")).select("weight", F.concat("ranks", F.array("r")).alias("ranks"), rest("tail", "at").alias("tail"))
+        covers = storage.stage(longer.join(wanted, "ranks", "left_semi"), "covers")
         level = storage.stage(covers.groupBy("ranks").agg(F.sum("weight").alias("support")).where(F.col("support") >= s), "level")
         if level.isEmpty():
             break
-        covers = covers.join(level.select("ranks"), "ranks", "left_semi")
+        covers = covers.join(level.select("ranks"), "ranks", "left_semi").where(F.size("tail") > 0)
         found = found.unionByName(level)
         length += 1
     return found
@@ -103,43 +104,57 @@ def builtin(rows: DataFrame, s: int, n: int) -> DataFrame:
 
 
 def support_batch(rows: DataFrame, wanted: DataFrame) -> DataFrame:
-    """(ranks, support) of each of ``wanted`` (ranks): items meet by equi-join, a candidate is held where all its items meet.
+    """(ranks, support) of each of ``wanted`` (ranks): a candidate meets the transactions that hold its rarest item, and is held where the rest stands before it.
 
-    Candidates without support have 0.
+    Ranks follow frequency, so the rarest item is the last.  Candidates without support have 0.
     """
-    tagged = rows.withColumn("t", F.monotonically_increasing_id())
-    tagged = storage.stage(tagged, "support-rows")
     keyed = wanted.select(F.array_sort(F.array_distinct("ranks")).alias("ranks")).distinct()
-    cells = keyed.select("ranks", F.explode("ranks").alias("r"))
-    held = tagged.select("t", "weight", F.explode("ranks").alias("r")).join(cells, "r")
-    full = held.groupBy("ranks", "t").agg(F.count("*").alias("k"), F.first("weight").alias("weight")).where(F.col("k") == F.size("ranks"))
-    counted = full.groupBy("ranks").agg(F.sum("weight").alias("support"))
-    return keyed.join(counted, "ranks", "left").select("ranks", F.coalesce("support", F.lit(0).cast("long")).alias("support"))
+    asked = keyed.where(F.size("ranks") > 0).select("ranks", F.element_at("ranks", -1).alias("r"), F.slice("ranks", F.lit(1), F.size("ranks") - 1).alias("others"))
+    met = rows.select("weight", "ranks", F.posexplode("ranks").alias("at", "item")).select("weight", "item", F.slice("ranks", F.lit(1), F.col("at")).alias("before"))
+    held = met.join(asked, F.col("item") == F.col("r")).where(F.size(F.array_intersect("others", "before")) == F.size("others"))
+    counted = held.groupBy("ranks").agg(F.sum("weight").alias("support"))
+    whole = rows.agg(F.coalesce(F.sum("weight"), F.lit(0)).alias("n")).first()["n"]  # the empty itemset is in every transaction
+    found = F.when(F.size("ranks") == 0, F.lit(whole)).otherwise(F.coalesce("support", F.lit(0).cast("long")))
+    return keyed.join(counted, "ranks", "left").select("ranks", found.cast("long").alias("support"))
 
 
-def partitioned(rows: DataFrame, s: int, max_len: int | None = None, parts: int | None = None) -> DataFrame:
-    """Two phases: mine each part at its share of the threshold, then count the union of what is locally frequent."""
+#: Cells (items of transactions) of a part that is mined at once: 64 MB as 64-bit numbers.
+PART_CELLS = 8_000_000
+
+
+def partitioned(rows: DataFrame, s: int, max_len: int | None = None, parts: int | None = None, cells: int = PART_CELLS) -> DataFrame:
+    """Two phases: mine each part at its share of the threshold, then count the union of what is locally frequent.
+
+    A task cuts what it reads into parts of ``cells`` cells, so its memory doesn't grow with the data; any cut is right.
+    """
     spark = rows.sparkSession
     storage.ship_package(spark)
     n = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
     total = rows.agg(F.sum("weight").alias("w")).first()["w"] or 0
     opts, room = kernels.Options(dedup="hash", counters="compact"), 10**9 if max_len is None else max_len
 
+    def mined(flat: list, size: list, weight: list) -> Iterator[pa.RecordBatch]:
+        w = np.concatenate(weight)
+        local = max(1, math.ceil(s * int(w.sum()) / total))
+        db = kernels.Rows(np.concatenate(flat), np.concatenate(([0], np.cumsum(np.concatenate(size)))).astype(np.int64), w)
+        found = (sorted(items) for items, _ in kernels.mine_occurrence(kernels.merge_equal(db), local, opts, room, kernels.Work()))
+        while some := list(itertools.islice(found, 20_000)):
+            yield pa.RecordBatch.from_arrays([pa.array(some, pa.list_(pa.int32()))], names=["ranks"])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        flat, size, weight = [], [], []
+        flat, size, weight, held = [], [], [], 0
         for batch in batches:
             lists = batch.column(0)
             off = lists.offsets.to_numpy()
             flat.append(lists.values.to_numpy(zero_copy_only=False)[off[0] : off[-1]].astype(np.int64))
             size.append(np.diff(off).astype(np.int64))
             weight.append(batch.column(1).to_numpy(zero_copy_only=False).astype(np.int64))
-        if not flat:
-            return
-        w = np.concatenate(weight)
-        local = max(1, math.ceil(s * int(w.sum()) / total))
-        db = kernels.Rows(np.concatenate(flat), np.concatenate(([0], np.cumsum(np.concatenate(size)))).astype(np.int64), w)
-        found = [sorted(items) for items, _ in kernels.mine_occurrence(kernels.merge_equal(db), local, opts, room, kernels.Work())]
-        yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.int32()))], names=["ranks"])
+            held += len(flat[-1])
+            if held >= cells:
+                yield from mined(flat, size, weight)
+                flat, size, weight, held = [], [], [], 0
+        if flat:
+            yield from mined(flat, size, weight)
 
     local = rows.select("ranks", "weight").repartition(n, F.xxhash64("ranks")).mapInArrow(run, "ranks array<int>").distinct()
     return support_batch(rows, local).where(F.col("support") >= s)

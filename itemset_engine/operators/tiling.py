@@ -24,8 +24,8 @@ def pair_counts(rows: DataFrame) -> DataFrame:
 def tiled_counts(rows: DataFrame, width: int, tile_rows: int = 4096) -> DataFrame:
     """The same with the loop order of tiling: a tile of rows is counted for all items before the next is read.
 
-    The counter is width x width for the whole task and leaves it once; width is bounded by
-    ``MAX_WIDTH``.
+    The counter is width x width for the whole task and leaves it once; beyond
+    ``MAX_WIDTH`` items, pairs are made transaction by transaction instead.
     """
     if width > MAX_WIDTH:
         return pair_counts(rows)
@@ -46,13 +46,7 @@ def tiled_counts(rows: DataFrame, width: int, tile_rows: int = 4096) -> DataFram
     return partial.groupBy("rank_a", "rank_b").agg(F.sum("support").alias("support"))
 
 
-#: 2048 x 2048 counters are 32 MB.
-MAX_WIDTH = 2048
-
-
-def tile_rows_for(bytes_budget: int, avg_len: float) -> int:
-    """Rows of a tile that fits a memory of ``bytes_budget`` bytes at eight bytes an item."""
-    return max(1, int(bytes_budget / (8 * max(1.0, avg_len) + 8)))
+MAX_WIDTH, tile_rows_for = kernels.MAX_WIDTH, kernels.tile_rows_for
 
 
 def per_item_counts(rows: DataFrame, items: list[int]) -> DataFrame:

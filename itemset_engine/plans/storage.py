@@ -8,11 +8,13 @@ lost.  Only where that setting is absent (local tests) does a temporary folder s
 from __future__ import annotations
 
 import atexit
+import contextlib
 import os
 import shutil
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -36,20 +38,41 @@ def new_path(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark)}/staged-{label}-{uuid.uuid4().hex}"
 
 
-def stage(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` once as Parquet in the shared folder and return the table read back."""
+#: Paths of the tables staged inside each open ``owner``, the innermost last.
+_OWNED: list[list[str]] = []
+
+
+@contextlib.contextmanager
+def owner(spark: SparkSession) -> Iterator[None]:
+    """Tables staged inside are deleted at the end, so what is read from them has to be written or counted before."""
+    paths: list[str] = []
+    _OWNED.append(paths)
+    try:
+        yield
+    finally:
+        _OWNED.remove(paths)
+        for path in paths:
+            _delete(spark, path)
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def stage(df: DataFrame, label: str, owned: bool = True) -> DataFrame:
+    """Write ``df`` once as Parquet in the shared folder and return the table read back; an open ``owner`` deletes it unless ``owned`` is False."""
     path = new_path(df.sparkSession, label)
+    if owned and _OWNED:
+        _OWNED[-1].append(path)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def unstage(staged: DataFrame) -> None:
     """Delete a staged table that nothing will read again."""
-    spark = staged.sparkSession
-    jvm = spark.sparkContext._jvm
     for path in {f.rsplit("/", 1)[0] for f in staged.inputFiles()}:
-        where = jvm.org.apache.hadoop.fs.Path(path)
-        where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+        _delete(staged.sparkSession, path)
 
 
 def ship_package(spark: SparkSession) -> None:

@@ -5,6 +5,7 @@ Results hold scalars only: itemsets as text, counts as BIGINT, ratios rounded to
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -13,8 +14,8 @@ from pyspark.sql import functions as F
 from itemset_engine import sql_oracles as q
 from itemset_engine.functions import codec
 from itemset_engine.operators import filters, layout, lists, mining, model, project, relational, tiling, tree, vertical
-from itemset_engine.plans import measures, patterns, storage, tuner
-from itemset_engine.sources import synthetic, workloads
+from itemset_engine.plans import ablation, measures, patterns, storage, tuner
+from itemset_engine.sources import readers, synthetic, workloads
 from itemset_engine.streaming import windows
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -51,6 +52,12 @@ def encoded(w: str, spark: SparkSession, d: str, support: float) -> tuple[DataFr
     return model.encode(db, dictionary), dictionary
 
 
+def with_width(w: str, spark: SparkSession, d: str, support: float, run: Callable[[DataFrame, int], DataFrame]) -> DataFrame:
+    """``run`` on the encoded database and the size of its alphabet."""
+    rows, dictionary = encoded(w, spark, d, support)
+    return run(rows, dictionary.size)
+
+
 def rows_of(w: str, spark: SparkSession, d: str, support: float) -> DataFrame:
     return encoded(w, spark, d, support)[0]
 
@@ -122,6 +129,15 @@ for _w in ("order_part", "line_attr", "embed_bits", "session_event", "doc_labels
     add(f"itemsets_{_w}", mined(_w), sql_of(_w))
 for _w in ("customer_brand", "doc_words", "page_words", "user_event", "conv_words"):
     add(f"itemsets_{_w}_len{BOUND[_w]}", mined(_w), sql_of(_w))
+# Turns of one conversation share its id, and the alphabet is beyond 256 items: each row is a transaction still.
+
+
+def _turns(spark: SparkSession, d: str) -> DataFrame:
+    turns = spark.read.parquet(f"{d}/conversations.parquet")
+    return model.from_arrays(turns.select(F.col("conv_id").alias("tid"), readers.token_items(F.col("text")).alias("items")))
+
+
+add("itemsets_turn_words_len2", lambda s, d: model.as_text(mining.mine(_turns(s, d), 8, "occurrence", "all", max_len=2)), q.itemsets("turn_words", 8, 2))
 # Without a bound on the length; self-joins are too slow for these, so there is no SQL.
 for _w in ("customer_brand", "doc_words", "conv_words"):
     add(f"itemsets_{_w}", mined(_w, max_len=None))
@@ -180,7 +196,10 @@ add("support_of_order_brand", lambda s, d: mining.support_of(db_of("order_brand"
 
 def _batch(s, d):
     rows, dictionary = encoded("order_brand", s, d, 0.005)
-    wanted = dictionary.table.select(F.col("rank").alias("a")).crossJoin(dictionary.table.select(F.col("rank").alias("b"))).where("a < b").select(F.array("a", "b").alias("ranks"))
+    # All pairs of the alphabet, made inside one row: at most 256 ranks, which is what literal alphabets are bounded by.
+    every = dictionary.table.where("rank < 256").agg(F.array_sort(F.collect_list("rank")).alias("r"))
+    pairs = F.flatten(F.transform("r", lambda x: F.transform(F.filter("r", lambda y: y > x), lambda y: F.array(x, y))))
+    wanted = every.select(F.explode(pairs).alias("ranks"))
     return model.as_text(model.decode(relational.support_batch(rows.select("ranks", "weight"), wanted), dictionary))
 
 
@@ -192,13 +211,13 @@ for _w in ("order_brand", "customer_brand"):
     _sql = q.base(_w, 0.005) + _PAIRS
     add(f"cofreq_{_w}", lambda s, d, w=_w: tiling.pair_counts(rows_of(w, s, d, 0.005)), _sql)
     for _t in (64, 4096):
-        add(f"cofreq_tiled_{_t}_{_w}", lambda s, d, w=_w, t=_t: tiling.tiled_counts(rows_of(w, s, d, 0.005), 25, t), _sql)
-    add(f"per_item_counts_{_w}", lambda s, d, w=_w: tiling.per_item_counts(storage.stage(rows_of(w, s, d, 0.005), "rows"), list(range(25))), _sql)
+        add(f"cofreq_tiled_{_t}_{_w}", lambda s, d, w=_w, t=_t: with_width(w, s, d, 0.005, lambda rows, n: tiling.tiled_counts(rows, n, t)), _sql)
+    add(f"per_item_counts_{_w}", lambda s, d, w=_w: with_width(w, s, d, 0.005, lambda rows, n: tiling.per_item_counts(storage.stage(rows, "rows"), list(range(n)))), _sql)
     for _m in ("table", "arith", "native"):
         add(f"bitmap_and_pairs_{_m}_{_w}", lambda s, d, w=_w, m=_m: vertical.pair_supports(storage.stage(vertical.bitmaps(lex_of(w, s, d, 0.005), 4096), "vectors"), m), _sql)
     add(f"cooccurrence_dense_{_w}", lambda s, d, w=_w: tiling.cooccurrence_dense(storage.stage(vertical.bitmaps(natural_of(w, s, d, 0.005), 4096), "vectors")), _sql)
 add("calc_freq_order_brand", lambda s, d: tiling.calc_freq(rows_of("order_brand", s, d, 0.005), 3), q.base("order_brand", 0.005) + " select cast(b.rank as int) as rank, count(*) as support from x a join x b on a.tid = b.tid and b.rank <> 3 where a.rank = 3 group by 1")
-add("counter_vector_order_brand", lambda s, d: lists.counter_vector(rows_of("order_brand", s, d, 0.005), 25).select(F.posexplode("counters").alias("rank", "freq")), q.base("order_brand", 0.005) + " select cast(rank as int) as rank, freq from d")
+add("counter_vector_order_brand", lambda s, d: with_width("order_brand", s, d, 0.005, lists.counter_vector).select(F.posexplode("counters").alias("rank", "freq")), q.base("order_brand", 0.005) + " select cast(rank as int) as rank, freq from d")
 for _m in ("hash", "sort", "bucket", "bucket_aggregated"):
     for _w, _f in (("line_attr", 0.005), ("order_brand", 0.005)):
         add(
@@ -224,13 +243,14 @@ add("occurrence_array_order_brand", lambda s, d: tiling.occurrence_array(natural
 
 
 def _diffsets(s, d):
-    tids = storage.stage(vertical.tidlists(natural_of("customer_brand", s, d, 0.005)), "tids")
-    pairs = s.createDataFrame([(0, b) for b in range(1, 10)], "rank_a int, rank_b int")
+    rows, dictionary = encoded("customer_brand", s, d, 0.005)
+    tids = storage.stage(vertical.tidlists(layout.natural(rows)), "tids")
+    pairs = dictionary.table.where("rank > 0").select(F.lit(0).alias("rank_a"), F.col("rank").alias("rank_b"))
     return vertical.diffsets(tids, pairs).groupBy("rank_a", "rank_b").agg(F.sum(F.size("diff")).cast("long").alias("n"))
 
 
-add("diffsets_customer_brand", _diffsets, q.base("customer_brand", 0.005) + ", p as (select unnest(range(1, 10)) as b) select 0 as rank_a, cast(b as int) as rank_b, count(*) as n from x cross join p where rank = 0 and not exists (select 1 from x y where y.tid = x.tid and y.rank = p.b) group by b")
-add("dense_rows_order_brand", lambda s, d: vertical.dense_rows(rows_of("order_brand", s, d, 0.005), 25).select("tid", F.get("bits", F.lit(0)).alias("bits")), q.base("order_brand", 0.005) + " select tid, cast(sum(cast(1 as bigint) << cast(rank as int)) as bigint) as bits from x group by tid")
+add("diffsets_customer_brand", _diffsets, q.base("customer_brand", 0.005) + ", p as (select rank as b from d where rank > 0) select 0 as rank_a, cast(b as int) as rank_b, count(*) as n from x cross join p where rank = 0 and not exists (select 1 from x y where y.tid = x.tid and y.rank = p.b) group by b")
+add("dense_rows_order_brand", lambda s, d: with_width("order_brand", s, d, 0.005, vertical.dense_rows).select("tid", F.get("bits", F.lit(0)).alias("bits")), q.base("order_brand", 0.005) + " select tid, cast(sum(cast(1 as bigint) << cast(rank as int)) as bigint) as bits from x group by tid")
 add("horizontal_again_order_brand", lambda s, d: vertical.to_horizontal(vertical.tidlists(natural_of("order_brand", s, d, 0.005))).select("pos", text("ranks").alias("ranks")), q.ordered("order_brand", 0.005, False) + " select pos, array_to_string(ranks, ',') as ranks from o")
 
 # --- trees ---------------------------------------------------------------------------------------
@@ -316,6 +336,20 @@ def _work(algo: str, on: str) -> Query:
     return run
 
 
+# The bars of the ablation, each mined and counted; that all give the same itemsets is the point.
+def _bars(w: str, algo: str) -> Query:
+    def run(s, d):
+        db = storage.stage(db_of(w, s, d), "ablation")
+        found = [mining.mine(db, SUPPORT[w], algo, on, relative=True, max_len=BOUND[w]).agg(F.count("*").alias("n_itemsets")).select(F.lit(bar).alias("bar"), "n_itemsets") for bar, on in ablation.bars(algo).items()]
+        return functools.reduce(DataFrame.unionByName, found)
+
+    return run
+
+
+for _w in ("customer_brand", "user_event", "doc_words", "page_words"):
+    for _algo in patterns.TUNED:
+        _names = ", ".join(f"('{b}')" for b in ablation.bars(_algo))
+        add(f"ablation_{_algo}_{_w}", _bars(_w, _algo), f"select bar, n_itemsets from (values {_names}) as v(bar), (select count(*) as n_itemsets from ({sql_of(_w)}))")
 for _algo in patterns.TUNED:  # deterministic counts of what the kernels did: rows only, they have no SQL
     for _on in ("none", "all"):
         add(f"kernel_work_{_algo}_{_on}", _work(_algo, _on))

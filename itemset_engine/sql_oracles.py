@@ -14,6 +14,7 @@ BASKETS: dict[str, tuple[str, str]] = {
     "doc_words": (f"select distinct doc_id as tid, unnest({_WORDS.format('text')}) as item from documents", "select count(*) from documents"),
     "page_words": ("select distinct page_id as tid, unnest(" + _WORDS.format("regexp_replace(html, '<[^>]*>', ' ', 'g')") + ") as item from pages", "select count(*) from pages"),
     "conv_words": (f"select distinct conv_id as tid, unnest({_WORDS.format('text')}) as item from conversations", "select count(distinct tid) from b"),
+    "turn_words": ("select tid, item from (select tid, unnest(list_distinct(ws)) as item from (select row_number() over () as tid, " + _WORDS.format("text") + " as ws from conversations))", "select count(*) from conversations"),
     "benchmark_words": (f"select distinct item_id as tid, unnest({_WORDS.format('text')}) as item from benchmark", "select count(*) from benchmark"),
     "line_attr": (
         "select tid, unnest(['rf=' || l_returnflag, 'ls=' || l_linestatus, 'q=' || cast(cast(floor(l_quantity / 10) as bigint) as varchar), 'd=' || cast(cast(round(l_discount * 100) as int) as varchar), "
@@ -75,8 +76,30 @@ def levels(longest: int) -> str:
     return "f as (" + " union all ".join(parts) + ")"
 
 
+#: Workloads whose transactions have at most one item of each kind: kinds in text order, by the start of their items.
+KINDS = {
+    "line_attr": ["d=", "ls=", "q=", "rf=", "t=", "y="],
+    "geo_profile": ["balance=", "nation=", *(f"priority={k}" for k in range(1, 6)), "region=", "segment="],
+}
+
+
+def frequent(w: str, longest: int) -> str:
+    """f (itemset, len, support): by grouping sets over the kinds of items where there are kinds, else by self-joins."""
+    if w not in KINDS:
+        return levels(longest)
+    names = [f"k{i}" for i in range(len(KINDS[w]))]
+    cells = ", ".join(f"max(item) filter (starts_with(item, '{k}')) as {n}" for k, n in zip(KINDS[w], names))
+    chosen = " and ".join(f"(grouping({n}) = 1 or {n} is not null)" for n in names)
+    size = " + ".join(f"(1 - grouping({n}))" for n in names)
+    return (
+        f"wide as (select tid, {cells} from x group by tid), "
+        f"f as (select concat_ws('|', {', '.join(names)}) as itemset, cast({size} as int) as len, count(*) as support from wide group by cube({', '.join(names)}) "
+        f"having count(*) >= (select s from s) and {chosen} and {size} > 0)"
+    )
+
+
 def itemsets(w: str, support: float, longest: int) -> str:
-    return f"{base(w, support)}, {levels(longest)} select itemset, len, support from f"
+    return f"{base(w, support)}, {frequent(w, longest)} select itemset, len, support from f"
 
 
 _SPLIT = "g as (select itemset, len, support, string_split(itemset, '|') as items from f), up as (select array_to_string(list_filter(items, lambda y: y <> i), '|') as child, i as dropped, itemset, len, support from (select *, unnest(items) as i from g) where len > 1)"
@@ -84,13 +107,13 @@ _SPLIT = "g as (select itemset, len, support, string_split(itemset, '|') as item
 
 def closed(w: str, support: float, longest: int, maximal: bool = False) -> str:
     same = "" if maximal else " and up.support = f.support"
-    return f"{base(w, support)}, {levels(longest)}, {_SPLIT} select itemset, len, support from f where not exists (select 1 from up where up.child = f.itemset{same})"
+    return f"{base(w, support)}, {frequent(w, longest)}, {_SPLIT} select itemset, len, support from f where not exists (select 1 from up where up.child = f.itemset{same})"
 
 
 def rules(w: str, support: float, longest: int, confidence: float) -> str:
     n = BASKETS[w][1]
     return (
-        f"{base(w, support)}, {levels(longest)}, {_SPLIT}, n as (select cast(({n}) as double) as n), "
+        f"{base(w, support)}, {frequent(w, longest)}, {_SPLIT}, n as (select cast(({n}) as double) as n), "
         "r as (select up.child as antecedent, up.dropped as consequent, up.support as support, up.support / l.support as confidence, l.support as ls, rr.support as rs from up join f l on l.itemset = up.child join f rr on rr.itemset = up.dropped and rr.len = 1) "
         "select antecedent, consequent, support, floor(confidence * 1e6 + 0.5) / 1e6 as confidence, floor(confidence / (rs / n) * 1e6 + 0.5) / 1e6 as lift, floor((support / n - ls / n * (rs / n)) * 1e6 + 0.5) / 1e6 as leverage from r, n "
         f"where confidence >= {confidence}"

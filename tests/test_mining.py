@@ -198,7 +198,7 @@ def test_tuner(spark):
     assert "tile" not in tuner.choose_patterns(profile, "occurrence")[0]
     assert tuner.choose_algo({"density": 0.75, "m": 25, "avg_len": 19}) == "bitmap"
     assert tuner.choose_patterns(profile | {"n": 100}, "occurrence", clustering=0.95)[0].isdisjoint({"lex"})
-    assert tuner.compaction_pays(100, 10) and not tuner.compaction_pays(100, 1)
+    assert tuner.compaction_pays(100, 10) and not tuner.compaction_pays(100, 60)
     assert tuner.Platform.of(spark).shuffle_partitions == 4
 
 
@@ -211,3 +211,51 @@ def test_plans(spark, small):
     mined = sharded.mine_groups(storage.stage(rows_, "r"), 2, "occurrence", sharded.kernels.options_for("occurrence", frozenset()))
     text = mined._jdf.queryExecution().executedPlan().toString()
     assert "Cartesian" not in text and "SinglePartition" not in text and "MapInArrow" in text
+
+
+def test_tuner_on_measured_facts(spark):
+    ordered = spark.createDataFrame([(i, ["a", "b"] if i < 300 else ["c"]) for i in range(600)], "tid long, items array<string>").coalesce(1)
+    mixed = spark.createDataFrame([(i, ["a", "b"] if i % 2 else ["c"]) for i in range(600)], "tid long, items array<string>").coalesce(1)
+    assert tuner.facts(ordered)["clustering"] == 1 and tuner.facts(mixed)["clustering"] == 0
+    assert tuner.facts(mixed, tile_rows=2)["reuse"] == 1 and tuner.facts(mixed, tile_rows=200)["reuse"] == 100
+    assert tuner.facts(mixed.limit(0)) == {"clustering": None, "reuse": None}
+    small, large = tuner.Platform(1, 8, "1g", 10_000, cache_bytes=1 << 30), tuner.Platform(1, 8, "1g", 10_000, cache_bytes=64)
+    assert "lex" in tuner.select(mixed, "occurrence", large).patterns and "lex" not in tuner.select(ordered, "occurrence", large).patterns
+    assert "tile" in tuner.select(mixed, "occurrence", large).patterns and "tile" not in tuner.select(mixed, "occurrence", small).patterns
+
+
+def test_closed_alone_and_from_all(spark):
+    """The closed miner, the filter over all itemsets, and the fallback when a group is over its budget agree, with and without a length bound."""
+    rng = random.Random(12)
+    db = readers.literal(spark, [(i, [f"i{x}" for x in rng.sample(range(9), rng.randint(1, 8))]) for i in range(60)])
+    for bound in (None, 3):
+        expected = rows(mining.mine(db, 6, "prefix_tree", "none", mode="closed", max_len=bound))
+        assert rows(mining.mine(db, 6, "occurrence", "none", mode="closed", max_len=bound)) == expected
+        assert rows(mining.mine(db, 6, "occurrence", "none", mode="closed", max_len=bound, group_budget=50)) == expected
+    wide = readers.literal(spark, [(i, [f"i{x:02d}" for x in range(40)]) for i in range(3)])
+    assert mining.mine(wide, 2, mode="closed").collect()[0]["len"] == 40  # 2**40 itemsets, one of them closed
+
+
+def test_support_batch_and_parts(spark):
+    rng = random.Random(13)
+    db = readers.literal(spark, [(i, [f"i{x}" for x in rng.sample(range(9), rng.randint(1, 8))]) for i in range(80)])
+    dictionary = model.build_dictionary(db, 1)
+    coded = model.merged(model.encode(db, dictionary))
+    wanted = spark.createDataFrame([([],), ([0],), ([8, 0, 3],), ([3, 0],), ([0, 3, 3],), ([1, 2, 4, 5, 6, 7],), ([99],)], "ranks array<int>")
+    held = [(set(r["ranks"]), r["weight"]) for r in coded.collect()]
+    got = {tuple(r["ranks"]): r["support"] for r in relational.support_batch(coded, wanted).collect()}
+    assert got == {c: sum(w for t, w in held if set(c) <= t) for c in [(), (0,), (0, 3, 8), (0, 3), (1, 2, 4, 5, 6, 7), (99,)]}
+    expected = rows(mining.mine(db, 8, "prefix_tree", "none"))
+    coded = storage.stage(coded, "t")
+    assert rows(model.decode(relational.partitioned(coded, 8, cells=40), dictionary)) == expected
+
+
+def test_owner_deletes_what_was_staged(spark):
+    import os
+
+    with storage.owner(spark):
+        inner = storage.stage(spark.range(3), "inner")
+        kept = storage.stage(inner, "kept", owned=False)
+        path = inner.inputFiles()[0].removeprefix("file://")
+        assert os.path.exists(path)
+    assert not os.path.exists(path) and kept.count() == 3
