@@ -146,17 +146,20 @@ def labelled_features(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE)
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, texts in common.slices(batches, "text"):
             found = [sorted(features(t or "")) for t in texts]
-            least = pa.array([sorted(zlib.crc32(w.encode("utf-8", "replace")) for w in f)[:3] for f in found], pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(3)), pa.array(found, pa.list_(pa.string())), least], names=["i", "quality", "toxic", "words", "least"])
+            checks = pa.array([sorted({zlib.crc32(w.encode("utf-8", "replace")) for w in f}) for f in found], pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(3)), pa.array(found, pa.list_(pa.string())), checks], names=["i", "quality", "toxic", "words", "checks"])
 
     both = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("i")).select("i", "quality", "toxic", "text")
-    rows = storage.stage(both.mapInArrow(run, "i long, quality int, toxic int, words array<string>, least array<long>"), "labelled")
-    # Rows whose three smallest checksums agree may be copies of the first of them; whether they are, their features say.
-    head = rows.groupBy("least").agg(F.min(F.struct("i", "words")).alias("first")).withColumnRenamed("least", "l")
-    same = F.size(F.array_intersect("words", "first.words")) >= ALIKE * F.size(F.array_union("words", "first.words"))
-    marked = storage.stage(rows.join(head, F.col("least") == F.col("l")).select("i", "quality", "toxic", "words", "least", same.alias("alike")), "labelled-marked")
+    rows = both.mapInArrow(run, "i long, quality int, toxic int, words array<string>, checks array<long>")
+    rows = storage.stage(rows.withColumn("least", F.slice("checks", 1, 3)), "labelled")
+    # Rows whose three smallest checksums agree may be copies of the first of them; whether they are, all their features say.
+    # One head or less for each row of the sample.
+    head = rows.groupBy("least").agg(F.min(F.struct("i", "checks")).alias("first")).select(F.col("least").alias("l"), F.col("first.checks").alias("other"))
+    same = F.size(F.array_intersect("checks", "other")) >= ALIKE * F.size(F.array_union("checks", "other"))
+    marked = rows.join(common.side(head, "labelled-heads"), F.col("least") == F.col("l")).select("i", "quality", "toxic", "words", "least", same.alias("alike"))
+    marked = storage.stage(marked, "labelled-marked")
     sizes = marked.where("alike").groupBy("least").agg(F.count("*").alias("n")).withColumnRenamed("least", "l")
-    joined = marked.join(sizes, (F.col("least") == F.col("l")) & F.col("alike"), "left")
+    joined = marked.join(common.side(sizes, "labelled-sizes"), (F.col("least") == F.col("l")) & F.col("alike"), "left")
     return joined.select("i", "quality", "toxic", "words", (1 / F.coalesce("n", F.lit(1))).alias("weight"))
 
 
