@@ -22,6 +22,7 @@ import functools
 import hashlib
 import heapq
 import json
+import os
 import re
 from array import array
 from collections.abc import Iterator
@@ -120,6 +121,7 @@ class BpeCodec:
 
     @functools.cached_property
     def library(self):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # Spark has a task for every core
         from tokenizers import Tokenizer
 
         return Tokenizer.from_file(self.path)
@@ -185,7 +187,7 @@ class LibraryCodec(BpeCodec):
     """The same with the ``tokenizers`` library as the encoder of words that the cache lacks."""
 
     def merged(self, words: list[str]) -> list[bytes]:
-        return [array("I", x.ids).tobytes() for x in self.library.encode_batch(words, add_special_tokens=False)]
+        return [array("I", x.ids).tobytes() for x in self.library.encode_batch_fast(words, add_special_tokens=False)]
 
 
 _CODECS: dict[tuple, BpeCodec] = {}
