@@ -66,8 +66,8 @@ def repeat_words(words: Column, head_bits: int = 64) -> tuple[Column, Column]:
     n = F.size(words)
     bits = F.length(F.bin(n))
     at = lambda i: F.get(words, i)
-    less = F.lit(max(0, 64 - head_bits))
-    shift = lambda x: F.call_function("shiftleft", F.call_function("shiftrightunsigned", x, less), bits)
+    fewer = lambda x: x if head_bits >= 64 else F.shiftrightunsigned(x, 64 - head_bits)
+    shift = lambda x: F.call_function("shiftleft", fewer(x), bits)
     keys = F.sort_array(F.transform(F.sequence(F.lit(0), n - 3), lambda i: shift(F.xxhash64(at(i), at(i + 1), at(i + 2))).bitwiseOR(i.cast("long"))))
     return keys, bits
 
@@ -108,13 +108,13 @@ def base_features(docs: DataFrame, lists: DataFrame, head_bits: int = 64) -> Dat
     clash = lambda x, y: F.coalesce(head(x) == head(y), F.lit(False))
     # Each neighbouring pair of equal windows marks both of its starts.  Where equal hashes hold different words,
     # which is rare, a window is compared with all of its hash.
-    neighbours = F.sequence(F.lit(0), F.size("keys") - 2)
-    found = F.filter(neighbours, lambda j: clash(get(j), get(j + 1)) & same_words(get(j), get(j + 1)))
-    mixed = F.filter(neighbours, lambda j: clash(get(j), get(j + 1)) & ~same_words(get(j), get(j + 1)))
+    near = F.filter(F.sequence(F.lit(0), F.size("keys") - 2), lambda j: clash(get(j), get(j + 1)))
+    step = step.withColumn("near", F.when(F.size("keys") >= 2, near).otherwise(F.array().cast("array<int>")))
+    found = F.filter("near", lambda j: same_words(get(j), get(j + 1)))
+    mixed = F.filter("near", lambda j: ~same_words(get(j), get(j + 1)))
     both = lambda js: F.flatten(F.transform(js, lambda j: F.array(get(j), get(j + 1))))
     again = F.filter(both(mixed), lambda x: F.exists(F.filter("keys", lambda y: clash(x, y) & (x != y)), lambda y: same_words(x, y)))
-    starts = F.when(F.size("keys") >= 2, F.transform(F.concat(both(found), again), place_of)).otherwise(F.array().cast("array<int>"))
-    step = step.withColumn("starts", F.sort_array(F.array_distinct(starts)))
+    step = step.withColumn("starts", F.sort_array(F.array_distinct(F.transform(F.concat(both(found), again), place_of))))
     s = lambda j: F.get("starts", j)
     gaps = F.transform(F.sequence(F.lit(0), F.size("starts") - 2), lambda j: F.least(F.lit(3), s(j + 1) - s(j)))
     covered = F.when(F.size("starts") == 0, 0).when(F.size("starts") == 1, 3).otherwise(F.aggregate(gaps, F.lit(3), lambda a, x: a + x))
