@@ -50,7 +50,8 @@ def _with_words(docs: DataFrame) -> DataFrame:
 def common_words(docs: DataFrame) -> DataFrame:
     """(grp, common): per language its most frequent words, the most frequent first, ties by code point."""
     each = _with_words(docs).where(F.size("words") >= LEAST_WORDS).select("grp", F.explode("words").alias("word"))
-    counts = storage.stage(each.select("grp", bare(F.col("word")).alias("word")).groupBy("grp", "word").agg(F.count("*").alias("c")), "quality-words")
+    raw = each.groupBy("grp", "word").agg(F.count("*").alias("c"))  # words as they stand first: far fewer are left to be bared
+    counts = storage.stage(raw.groupBy("grp", bare(F.col("word")).alias("word")).agg(F.sum("c").alias("c")), "quality-words")
     totals = counts.groupBy(F.col("grp").alias("g")).agg(F.sum("c").alias("total"))
     often = counts.join(common.side(totals, "quality-totals"), F.col("grp").eqNullSafe(F.col("g"))).where((F.col("c") >= LEAST_SHARE * F.col("total")) & (F.col("word") != ""))
     ranked = F.array_sort(F.collect_list(F.struct((-F.col("c")).alias("c"), "word")))  # at most 1 / LEAST_SHARE of a language
