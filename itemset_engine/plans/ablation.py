@@ -4,12 +4,13 @@ from __future__ import annotations
 
 import itertools
 import statistics
+import time
 from collections.abc import Callable, Iterable
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from itemset_engine.operators import mining, model
+from itemset_engine.operators import kernels, mining, model
 from itemset_engine.plans import measures, patterns, storage
 
 RUNS = "workload string, sf string, algo string, bar string, patterns string, platform string, seconds double, n_itemsets long"
@@ -59,6 +60,23 @@ def grid(spark: SparkSession, workloads: dict[str, tuple[Callable[[], DataFrame]
     return spark.createDataFrame(rows, RUNS)
 
 
+def kernel_runs(rows: kernels.Rows, s: int, algo: str, repeats: int = 3, **more) -> list[tuple[str, float, int]]:
+    """(bar, median seconds, itemsets) of a miner's kernel alone in this process: what a pattern does without Spark's start-up around it.
+
+    Ordering belongs to the run; ``more`` are kernel options such as tile_bytes, which stand for a platform.
+    """
+    out = []
+    for bar, on in bars(algo).items():
+        chosen = {k: v for k, v in more.items() if k != "tile_bytes" or "tile" in on}
+        opts, seconds, n = kernels.options_for(algo, on, **chosen), [], 0
+        for _ in range(repeats):
+            start = time.perf_counter()
+            n = sum(1 for _ in kernels.KERNELS[algo](rows, s, opts, 10**9, kernels.Work()))
+            seconds.append(time.perf_counter() - start)
+        out.append((bar, statistics.median(seconds), n))
+    return out
+
+
 def best(db: Callable[[], DataFrame], support: int, algo: str, repeats: int = 1, **options) -> tuple[frozenset[str], float]:
     """The fastest subset of patterns: all subsets of those that alone are not slower than the untuned miner."""
     base, _ = one(db, support, algo, frozenset(), repeats, **options)

@@ -22,3 +22,20 @@ def synthetic(spark: SparkSession, transactions: int, mean_length: int = 10, mea
         return F.transform(keep, lambda j: F.floor(F.pow(unit(p, j), F.lit(1.5)) * items).cast("int").cast("string"))
 
     return rows.select(F.col("id").alias("tid"), F.array_sort(F.array_distinct(F.flatten(F.transform(chosen, members)))).alias("items"))
+
+
+#: Shapes after the published data sets: transactions, mean length, mean pattern, items, patterns and relative support.  The last two
+#: stand in for web documents (long, dense, high support) and news text (many, short, sparse, low support), whose texts aren't given.
+SHAPES = {
+    "long_60": (300_000, 60, 10, 1000, 2000, 0.01),
+    "long_70": (300_000, 70, 10, 1000, 2000, 0.01),
+    "web": (500_000, 120, 20, 2000, 60, 0.1),
+    "news": (1_800_000, 20, 3, 20_000, 8000, 0.0011),
+}
+
+
+def shape(spark: SparkSession, name: str, scale: float = 1.0) -> tuple[DataFrame, int]:
+    """A database in one of ``SHAPES`` with ``scale`` of its transactions, and its absolute support."""
+    n, length, pattern, items, patterns, support = SHAPES[name]
+    n = max(1, round(n * scale))
+    return synthetic(spark, n, length, pattern, items, patterns), max(1, round(support * n))
