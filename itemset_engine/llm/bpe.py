@@ -27,6 +27,7 @@ import re
 from array import array
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
@@ -37,6 +38,8 @@ from itemset_engine.plans import storage
 CACHE_WORDS = 300_000
 #: Characters whose words are looked up together.
 SLICE_CHARS = 2_000_000
+#: Words given to the library as one text.
+WORDS_AT_ONCE = 4096
 #: Longer words are not kept.
 CACHE_WORD_CHARS = 64
 
@@ -60,18 +63,6 @@ _PLAIN_FIND = re.compile(rf"[{_LATIN}]+|[0-9²³¹¼½¾]|'(?:s|t|re|ve|m|ll|d)|
 _NOT_PLAIN = re.compile("[^\x00-\u017f\u2010-\u2027\u2030-\u205e]|\u0130").search
 
 
-class _Cache(dict):
-    """Words to ids; a word it lacks is noted and comes back itself."""
-
-    def __init__(self):
-        super().__init__()
-        self.missing: set[str] = set()
-
-    def __missing__(self, word: str) -> str:
-        self.missing.add(word)
-        return word
-
-
 class BpeCodec:
     def __init__(self, path: str):
         spec = json.load(open(path, encoding="utf-8"))
@@ -92,7 +83,7 @@ class BpeCodec:
         self.find_added = re.compile("(" + "|".join(map(re.escape, sorted(self.added, key=len, reverse=True))) + ")")
         self.bytes = byte_symbols()
         self.byte_of = {c: b for b, c in self.bytes.items()}
-        self.young = _Cache()
+        self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
 
     def merge(self, word: str) -> list[int]:
@@ -142,7 +133,7 @@ class BpeCodec:
         old, young = self.old, self.young
         new = []
         for w in words:
-            if (found := old.get(w)) is None:  # get() notes nothing
+            if (found := old.get(w)) is None:
                 new.append(w)
             else:
                 young[w] = found
@@ -150,30 +141,28 @@ class BpeCodec:
 
     def encode_many(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of whole texts."""
-        plans: list[list] = []
-        cache = self.young
+        plans: list[list] = []  # of a text: lists of words, and added tokens as they stand
+        words: set[str] = set()
         for text in texts:
             plan: list = []
             for piece in self.find_added.split(text) if any(a in text for a in self.added) else (text,):
                 if piece in self.added:
-                    plan.append([array("I", [self.added[piece]]).tobytes()])
+                    plan.append(piece)
                 elif piece:
-                    plan.append(list(map(cache.__getitem__, self.find(piece))))
+                    plan.append(self.find(piece))
+                    words.update(plan[-1])
             plans.append(plan)
-        missing, cache.missing = cache.missing, set()  # words that the cache lacks stand for themselves until now
+        cache = self.young
+        missing = words.difference(cache)
         self.learn(missing)
-        filled = lambda x: b"".join([y if y.__class__ is bytes else cache[y] for y in x])
-        out = []
-        for plan in plans:
-            try:
-                out.append(b"".join(map(b"".join, plan)))
-            except TypeError:
-                out.append(b"".join(map(filled, plan)))
+        find = cache.__getitem__
+        part = lambda x: array("I", [self.added[x]]).tobytes() if x.__class__ is str else b"".join(map(find, x))
+        out = [b"".join(map(part, plan)) for plan in plans]
         for w in missing:
             if len(w) > CACHE_WORD_CHARS:
                 del cache[w]
         if len(cache) > CACHE_WORDS:
-            self.old, self.young = cache, _Cache()
+            self.old, self.young = cache, {}
         return out
 
     def encode(self, text: str) -> bytes:
@@ -184,10 +173,31 @@ class BpeCodec:
 
 
 class LibraryCodec(BpeCodec):
-    """The same with the ``tokenizers`` library as the encoder of words that the cache lacks."""
+    """The same with the ``tokenizers`` library as the encoder of words that the cache lacks.
+
+    Words go to it many at a time, with blanks between; where every word ends in a symbol of its own kind, the ids tell them apart.
+    """
+
+    @functools.cached_property
+    def closing(self) -> np.ndarray | None:
+        """Which ids end a word; None if a word can end otherwise."""
+        if not self.suffix or any(c + self.suffix not in self.vocab for c in self.bytes.values()):
+            return None
+        return np.array([s.endswith(self.suffix) for s in self.strings])
 
     def merged(self, words: list[str]) -> list[bytes]:
-        return [array("I", x.ids).tobytes() for x in self.library.encode_batch_fast(words, add_special_tokens=False)]
+        out: list[bytes] = []
+        for k in range(0, len(words), WORDS_AT_ONCE):
+            some = words[k : k + WORDS_AT_ONCE]
+            if self.closing is not None:
+                ids = np.array(self.library.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, np.uint32)
+                ends = (4 * np.flatnonzero(self.closing[ids]) + 4).tolist()
+                if len(ends) == len(some):
+                    data = ids.tobytes()
+                    out += [data[a:b] for a, b in zip([0, *ends], ends)]
+                    continue
+            out += [array("I", x.ids).tobytes() for x in self.library.encode_batch_fast(some, add_special_tokens=False)]
+        return out
 
 
 _CODECS: dict[tuple, BpeCodec] = {}
