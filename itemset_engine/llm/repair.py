@@ -53,7 +53,7 @@ def _run_places(at: np.ndarray) -> np.ndarray:
 
 
 def _grouped(one: np.ndarray, two: np.ndarray, at: np.ndarray, bits: int, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(pair's first symbol, second, occurrences) of every pair, and all places pair by pair."""
+    """(pair's first symbol, second, occurrences) of every pair, and all of ``at`` pair by pair; ``at`` has numbers up to n."""
     room = int(n).bit_length()
     if 2 * bits + room <= 64:  # pair and place in one number, so that a single sort groups the places
         packed = one.astype(np.uint64) << np.uint64(bits)
@@ -83,13 +83,14 @@ def compress(ids: np.ndarray, first: int) -> tuple[np.ndarray, np.ndarray]:
     live = None  # places whose pair may occur twice; none is ruled out before all pairs that do are replaced
     while len(seq) > 1:
         n, final = len(seq), len(least) == 1
-        at = np.arange(n - 1) if live is None else np.flatnonzero(live)
+        at = np.arange(n - 1) if live is None else live
         # In a run of one symbol every second pair counts.
         same = np.flatnonzero(seq[1:] == seq[:-1])
         odd = np.zeros(n - 1, bool)
         odd[same[_run_places(same) % 2 == 1]] = True
-        skipped, at = at[odd[at]], at[~odd[at]]
-        one, two, counts, places = _grouped(seq[at], seq[at + 1], at, int(made - 1).bit_length(), n)
+        out = odd[at] if live is not None else odd
+        skipped, at = at[np.flatnonzero(out)], at[np.flatnonzero(~out)]
+        one, two, counts, each = _grouped(seq[at], seq[at + 1], np.arange(len(at)), int(made - 1).bit_length(), n)
         often = np.flatnonzero(counts >= least[0])
         if not len(often):
             if final:
@@ -99,31 +100,37 @@ def compress(ids: np.ndarray, first: int) -> tuple[np.ndarray, np.ndarray]:
         by_count = often[np.argsort(-counts[often], kind="stable")]
         rank = np.full(len(counts), len(often), np.int32)
         rank[by_count] = np.arange(len(often), dtype=np.int32)
-        ranks = np.full(n + 1, len(often), np.int32)  # of the pair at place k at k + 1; none at both ends
-        ranks[places + 1] = np.repeat(rank, counts)
-        here = ranks[1:n]
-        go = (here < ranks[: n - 1]) & (here < ranks[2:])
+        here = np.empty(len(at), np.int32)  # ranks of the pairs at the places ``at``
+        here[each] = np.repeat(rank, counts)
+        touch = at[1:] == at[:-1] + 1  # only such neighbours contend for a symbol
+        go = here < len(often)
+        want = go.copy()
+        better, apart = here[1:] < here[:-1], ~touch
+        go[1:] &= better | apart
+        go[:-1] &= (here[:-1] < here[1:]) | apart
         covered = go.copy()
-        covered[1:] |= go[:-1]
-        covered[:-1] |= go[1:]
-        rest = np.flatnonzero((here < len(often)) & ~covered)  # no neighbour was taken: every second one goes, too
-        go[rest[_run_places(rest) % 2 == 0]] = True
-        taken = np.flatnonzero(go)
-        uses = np.bincount(here[taken], minlength=len(often))
-        taken = taken[uses[here[taken]] >= 2]
+        covered[1:] |= touch & go[:-1]
+        covered[:-1] |= touch & go[1:]
+        rest = np.flatnonzero(want & ~covered)  # no neighbour was taken: every second one goes, too
+        go[rest[_run_places(at[rest]) % 2 == 0]] = True
+        k = np.flatnonzero(go)
+        ranks = here[k]
+        uses = np.bincount(ranks, minlength=len(often))
         used = uses >= 2
+        keep = np.flatnonzero(used[ranks])
+        taken, ranks = at[k[keep]], ranks[keep]
         number = (np.cumsum(used) - 1 + made).astype(np.uint32)
         rules.append(np.stack([one[by_count[used]], two[by_count[used]]], 1))
-        stay = np.ones(n, bool)
-        stay[taken + 1] = False
+        gone = taken + 1
         if final:
-            again = np.zeros(n, bool)
-            again[np.flatnonzero(here < len(often))] = True
-            again[skipped] = True
-            again[taken] = True
-            again[np.maximum(taken - 1, 0)] = True
-            live = again[stay][:-1]
-        seq[taken] = number[here[taken]]
+            again = np.concatenate([at[np.flatnonzero(want)], skipped, np.maximum(taken - 1, 0)])
+            again.sort()
+            before = np.searchsorted(gone, again)  # symbols that go before each place
+            live = (again - before)[np.append(gone, n)[before] != again]
+            live = live[np.flatnonzero((np.diff(live, prepend=-1) > 0) & (live < n - len(gone) - 1))]
+        seq[taken] = number[ranks]
+        stay = np.ones(n, bool)
+        stay[gone] = False
         seq = seq[stay]
         made += int(used.sum())
         if not final and len(taken) < LEAST_SHARE * n:
@@ -202,25 +209,41 @@ class Shard:
         self.starts = take("<u8", n_docs).astype(np.int64)
         ids, none = take("<i8", n_docs), take("u1", n_docs)
         self.doc_ids = [None if x else int(d) for d, x in zip(ids, none)]
+        self.size_of = np.concatenate((np.ones(self.first, np.int64), self.lengths))
         self.ends = np.cumsum(self.sizes(self.seq))
 
     def sizes(self, symbols: np.ndarray) -> np.ndarray:
         """How many ids each symbol stands for."""
-        out = np.ones(len(symbols), np.int64)
-        big = symbols >= self.first
-        out[big] = self.lengths[symbols[big] - self.first]
-        return out
+        return self.size_of[symbols]
 
     def expand(self, seq: np.ndarray) -> np.ndarray:
-        """All ids of a sequence of symbols: each nonterminal knows where its two halves begin, so a level touches only what is still open."""
-        ends = np.cumsum(self.sizes(seq))
-        out = np.empty(int(ends[-1]) if len(ends) else 0, np.uint32)
-        at = np.concatenate(([0], ends[:-1])) if len(ends) else ends
+        """All ids of a sequence of symbols.
+
+        Each nonterminal is expanded once and copied to its other places.  In an expansion a nonterminal knows where
+        its two halves begin, so a level touches only what is still open.
+        """
+        sizes = self.sizes(seq)
+        total = int(sizes.sum())
+        if total <= 2 * len(self.rules):  # a short range: nothing is worth sharing
+            return self._unfolded(seq, np.cumsum(sizes) - sizes, total)
+        used = np.zeros(len(self.size_of), bool)
+        used[seq] = True
+        kinds = np.flatnonzero(used)
+        kind_sizes = self.size_of[kinds]
+        starts = np.cumsum(kind_sizes) - kind_sizes
+        once = self._unfolded(kinds, starts, int(kind_sizes.sum()))
+        start_of = np.zeros(len(self.size_of), np.int64)
+        start_of[kinds] = starts
+        return once[np.repeat(start_of[seq] - (np.cumsum(sizes) - sizes), sizes) + np.arange(total)]
+
+    def _unfolded(self, seq: np.ndarray, at: np.ndarray, total: int) -> np.ndarray:
+        """The ids of symbols whose expansions begin at places ``at``."""
+        out = np.empty(total, np.uint32)
         while len(seq):
             closed = seq < self.first
             out[at[closed]] = seq[closed]
             at, pair = at[~closed], self.rules[seq[~closed] - self.first]
-            at = np.concatenate((at, at + self.sizes(pair[:, 0])))
+            at = np.concatenate((at, at + self.size_of[pair[:, 0]]))
             seq = np.concatenate((pair[:, 0], pair[:, 1]))
         return out
 
