@@ -24,6 +24,8 @@ from itemset_engine.plans import storage
 COMMON = 30
 #: A common word makes up this share of a language's words or more: so no language has more than 1 / LEAST_SHARE candidates.
 LEAST_SHARE = 0.002
+#: Lengths in bytes that are told apart before a word is looked up.
+MARKS = 15
 #: Words of a document that the base rules ask for.
 LEAST_WORDS = 50
 # Character classes that are counted; all other characters are one more class.
@@ -41,6 +43,29 @@ def bare(word: Column) -> Column:
     return F.lower(F.trim(word, F.lit(",.;:")))
 
 
+def bare_words(text: Column) -> Column:
+    """``bare`` of each word of a non-null text, all in one split.
+
+    A run of punctuation is looked at from its start only, so that a long one takes no time of its square.
+    """
+    whole = F.trim(F.lower(F.trim(text, F.lit(common.BLANK_CHARS))), F.lit(",.;:"))
+    return F.split(whole, rf"(?:(?<![,.;:])[,.;:]++)?{common.BLANKS}[,.;:]*")
+
+
+def marks_of(words: Column) -> Column:
+    """By length (that of MARKS or more in one), 64 bits of which each word of that length sets one by its hash."""
+    slot = lambda j: F.aggregate(words, F.lit(0).cast("long"), lambda a, w: F.when(_length(w) == j, a.bitwiseOR(_mark(w))).otherwise(a))
+    return F.transform(F.sequence(F.lit(0), F.lit(MARKS)), slot)
+
+
+def _length(word: Column) -> Column:
+    return F.least(F.octet_length(word), F.lit(MARKS))
+
+
+def _mark(word: Column) -> Column:
+    return F.call_function("shiftleft", F.lit(1).cast("long"), F.hash(word).bitwiseAND(63))
+
+
 def _with_words(docs: DataFrame) -> DataFrame:
     """doc_id, grp (the language), text and words."""
     text = common.text_of()
@@ -75,8 +100,11 @@ def repeat_words(words: Column, head_bits: int = 64) -> tuple[Column, Column]:
 
 def base_features(docs: DataFrame, lists: DataFrame, head_bits: int = 64) -> DataFrame:
     """doc_id, grp, the base counts and the two histograms; ``lists`` has each language's common words."""
-    lists = lists.select(F.col("grp").alias("g"), "common")
+    lists = lists.select(F.col("grp").alias("g"), "common", marks_of(F.col("common")).alias("marks"))
     step = _with_words(docs).join(common.side(lists, "quality-lists", 10_000), F.col("grp").eqNullSafe(F.col("g")), "left").drop("g")
+    # Most words that aren't common fail on their mark; the others are looked up.
+    marked = lambda w: F.get("marks", _length(w)).bitwiseAND(_mark(w)) != 0
+    asked = F.when(F.size("words") > 0, F.filter(bare_words(F.col("text")), marked)).otherwise(F.array().cast("array<string>"))
     step = step.withColumn("n", F.size("words")).withColumn("common", F.coalesce("common", F.array().cast("array<string>")))
     some = F.col("n") >= 3
     keys, bits = repeat_words(F.col("words"), head_bits)
@@ -91,7 +119,7 @@ def base_features(docs: DataFrame, lists: DataFrame, head_bits: int = 64) -> Dat
         F.when(some, bits).otherwise(1).alias("bits"),
         F.when(some, keys).otherwise(F.array().cast("array<long>")).alias("keys"),
         lines.alias("lines"),
-        F.array_remove(F.transform("words", lambda w: F.array_position("common", bare(w))), 0).alias("hits"),
+        F.array_remove(F.transform(asked, lambda w: F.array_position("common", w)), 0).alias("hits"),
         *(x.alias(c) for c, x in counts.items()),
     )
     get, words = (lambda j: F.get("keys", j)), F.col("words")

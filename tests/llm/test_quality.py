@@ -5,7 +5,7 @@ from collections import Counter
 
 from pyspark.sql import functions as F
 
-from itemset_engine.llm import quality, queries
+from itemset_engine.llm import common, quality, queries
 
 
 def counts(text):
@@ -114,3 +114,13 @@ def test_odd_tables(odd, empty):
     long = next(r for r in got if r["doc_id"] == 7)
     assert (long["n_words"], long["n_repeat_words"]) == (30_001, 30_000)
     assert quality.judge(empty).count() == 0
+
+
+def test_words_bared_in_one_split(spark):
+    rng = random.Random(5)
+    texts = ["".join(rng.choices("aÀΣ.,;:! \t\n\x0b-", k=rng.randrange(1, 40))) for _ in range(400)]
+    texts += [" ", ", hello", ",", ". , ;", "a .. b", "a. .b", "x" + "." * 300_000 + "y . z"]
+    df = spark.createDataFrame([(t,) for t in texts], "text string")
+    each = F.transform(common.words_of(F.col("text")), quality.bare)
+    for text, one, all_ in df.select("text", each, quality.bare_words(F.col("text"))).collect():
+        assert one == all_ or not text.strip(common.BLANK_CHARS)
