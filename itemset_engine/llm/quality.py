@@ -109,7 +109,8 @@ def base_features(docs: DataFrame, lists: DataFrame, head_bits: int = 64) -> Dat
     some = F.col("n") >= 3
     keys, bits = repeat_words(F.col("words"), head_bits)
     lines = F.filter(F.split("text", "\n"), lambda x: F.trim(x, F.lit(common.BLANK_CHARS)) != "")
-    counts = {c: F.regexp_count("text", F.lit(p)).cast("long") for c, p in CLASSES.items()}
+    counts = {c: F.regexp_count("text", F.lit(p)).cast("long") for c, p in CLASSES.items() if c != "blank"}
+    counts["blank"] = (F.length("text") - F.length(F.array_join("words", ""))).cast("long")  # the words are there already
     step = step.select(
         "doc_id",
         "grp",
