@@ -47,52 +47,56 @@ def add_signature(df: DataFrame, text: Column, name: str) -> DataFrame:
     that the optimizer doesn't inline them into the loops.
     """
     kept = df.columns
-    w, n, hs, bits, keys, one, many, nth, items, chosen, bins, mask_of = (f"__omh_{x}" for x in ("w", "n", "hs", "bits", "keys", "one", "many", "nth", "items", "chosen", "bins", "mask"))
+    w, n, hs, bits, low, keys, near, one, many, nth, items, chosen, bins, mask_of, at = (f"__omh_{x}" for x in ("w", "n", "hs", "bits", "low", "keys", "near", "one", "many", "nth", "items", "chosen", "bins", "mask", "at"))
     c, longs = F.col, F.array().cast("array<long>")
     df = df.withColumn(w, common.words_of(text)).withColumn(n, F.size(w))
     pairs = F.transform(F.sequence(F.lit(0), c(n) - 2), lambda i: F.xxhash64(F.get(w, i), F.get(w, i + 1)))
     df = df.select(*kept, F.when(c(n) == 0, longs).when(c(n) == 1, F.array(F.xxhash64(F.get(w, F.lit(0))))).otherwise(pairs).alias(hs), F.length(F.bin(c(n))).alias(bits))
-    # Sorted words of a hash's upper bits and a position: equal pairs stand side by side in text order.
-    df = df.select(*kept, hs, bits, F.sort_array(F.transform(hs, lambda h, i: _left(h, c(bits)).bitwiseOR(i.cast("long")))).alias(keys))
-    alike = lambda x, j: F.coalesce(_right(x, c(bits)) == _right(F.get(keys, j), c(bits)), F.lit(False))
-    df = df.select(
-        *kept, hs, bits,
-        F.filter(keys, lambda x, j: ~alike(x, j - 1) & ~alike(x, j + 1)).alias(one),
-        F.filter(keys, lambda x, j: alike(x, j - 1) | alike(x, j + 1)).alias(many),
-    )
-    # Where each run of equal pairs starts: a running maximum by doubling steps.
+    # Sorted words of a hash's upper bits and a position: equal pairs stand side by side in text order.  ``low`` masks the position.
+    ordered = F.sort_array(F.transform(hs, lambda h, i: _left(h, c(bits)).bitwiseOR(i.cast("long"))))
+    df = df.select(*kept, hs, bits, ordered.alias(keys), (_left(F.lit(1).cast("long"), c(bits)) - 1).alias(low))
     head = lambda x: _right(x, c(bits))
+    same = lambda j: F.call_function("shiftrightunsigned", F.get(keys, j).bitwiseXOR(F.get(keys, j + 1)), c(bits)) == 0  # noqa: E731  null after the last
+    df = df.select(*kept, hs, bits, low, keys, F.filter(F.sequence(F.lit(0), F.size(keys)), same).alias(near))
+    both = F.array_distinct(F.flatten(F.transform(near, lambda j: F.array(F.get(keys, j), F.get(keys, j + 1)))))
+    df = df.select(*kept, hs, bits, low, keys, both.alias(many))
+    df = df.select(*kept, hs, bits, low, many, F.when(F.size(many) == 0, c(keys)).otherwise(F.array_except(keys, many)).alias(one))
+    # Where each run of equal pairs starts: a running maximum by doubling steps.
     first = F.transform(many, lambda x, j: F.when(F.coalesce(head(x) == head(F.get(many, j - 1)), F.lit(False)), 0).otherwise(j))
     steps = F.transform(F.sequence(F.lit(0), F.length(F.bin(F.size(many)))), lambda p: F.call_function("shiftleft", F.lit(1), p))
     running = F.aggregate(steps, first, lambda acc, s: F.transform(acc, lambda x, j: F.greatest(x, F.coalesce(F.get(acc, j - s), F.lit(0)))))
-    df = df.select(*kept, hs, bits, one, many, F.when(F.size(many) == 0, F.array().cast("array<int>")).otherwise(F.transform(running, lambda x, j: j - x)).alias(nth))
-    mask = _left(F.lit(1).cast("long"), c(bits)) - 1
-    place = lambda x: x.bitwiseAND(mask)
-    item = lambda x, k: _left(_right(F.xxhash64(F.get(hs, place(x).cast("int")), k), c(bits)), c(bits)).bitwiseOR(place(x))
+    df = df.select(*kept, hs, low, one, many, F.when(F.size(many) == 0, F.array().cast("array<int>")).otherwise(F.transform(running, lambda x, j: j - x)).alias(nth))
+    place = lambda x: x.bitwiseAND(c(low))
+    item = lambda x, k: F.xxhash64(F.get(hs, place(x).cast("int")), k).bitwiseAND(F.bitwise_not(c(low))).bitwiseOR(place(x))
     singles = F.transform(one, lambda x: item(x, F.lit(0)))
     repeats = F.zip_with(many, nth, item)
-    df = df.select(*kept, hs, bits, F.sort_array(F.concat(singles, repeats)).alias(items))
-    df = df.select(*kept, hs, bits, F.filter(items, lambda x, j: F.coalesce(_bin(x) != _bin(F.get(items, j - 2)), F.lit(True))).alias(chosen))
+    df = df.select(*kept, hs, low, F.sort_array(F.concat(singles, repeats)).alias(items))
+    first_two = lambda x, j: F.coalesce(F.shiftrightunsigned(x.bitwiseXOR(F.get(items, j - 2)), 64 - BIN_BITS) != 0, F.lit(True))  # noqa: E731  between two marks
+    df = df.select(*kept, hs, low, F.filter(items, first_two).alias(chosen))
     # Of the marks: bit b is 1 if an item of ``chosen`` stands between mark b and the next.
-    df = df.select(*kept, hs, bits, chosen, F.transform(chosen, _bin).alias(bins))
+    df = df.select(*kept, hs, low, chosen, F.transform(chosen, _bin).alias(bins))
     df = df.withColumn(mask_of, F.aggregate(bins, F.lit(0).cast("long"), lambda acc, x: acc.bitwiseOR(_left(F.lit(1).cast("long"), x))))
     m = F.size(chosen)
     pair_hash = lambda x: F.get(hs, place(x).cast("int"))
 
-    def entry(b: Column) -> Column:
-        """The tuple from mark ``b`` on; arrays are sorted, so the item after the last is the first."""
+    def start(b: Column) -> Column:
+        """Where in ``chosen`` the first item from mark ``b`` on stands."""
         turned = F.call_function("shiftrightunsigned", F.col(mask_of), b).bitwiseOR(_left(F.col(mask_of), MARKS - b))
         lowest = turned.bitwiseAND(F.try_subtract(F.lit(0).cast("long"), turned))  # null if only the topmost bit is 1
         ahead = F.coalesce(F.bit_count(lowest - 1), F.lit(MARKS - 1))  # marks until one with an item
-        at = F.array_position(bins, (b + ahead) % MARKS).cast("int") - 1
-        one, two = F.get(chosen, at), F.get(chosen, (at + 1) % m)
+        return F.array_position(bins, (b + ahead) % MARKS).cast("int") - 1
+
+    def entry(a: Column, b: Column) -> Column:
+        """The tuple from mark ``b`` on, whose first item is at ``a``; arrays are sorted, so the item after the last is the first."""
+        one, two = F.get(chosen, a), F.get(chosen, (a + 1) % m)
         swap = place(one) > place(two)
         first, second = F.when(swap, pair_hash(two)).otherwise(pair_hash(one)), F.when(swap, pair_hash(one)).otherwise(pair_hash(two))
         tuple_hash = F.when(m == 1, F.xxhash64(pair_hash(one))).otherwise(F.xxhash64(first, second))
         return _left(b, F.lit(KEPT_BITS)).bitwiseOR(tuple_hash.bitwiseAND(F.lit((1 << KEPT_BITS) - 1)).cast("int"))
 
     all_marks = F.sequence(F.lit(0), F.lit(MARKS - 1))
-    return df.select(*kept, F.when(m == 0, F.array().cast("array<int>")).otherwise(F.transform(all_marks, entry)).alias(name))
+    df = df.select(*kept, hs, low, chosen, F.transform(all_marks, start).alias(at))
+    return df.select(*kept, F.when(m == 0, F.array().cast("array<int>")).otherwise(F.transform(at, entry)).alias(name))
 
 
 def likeness(a: Column, b: Column) -> Column:

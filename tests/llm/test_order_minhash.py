@@ -110,3 +110,9 @@ def test_odd_tables(odd, empty, spark):
     assert omh.edited_fingerprints(empty).count() == 0
     one = spark.createDataFrame([(5, "a b c d")], "doc_id long, text string")
     assert omh.edited_fingerprints(one).first()["near_next"] == 1
+
+
+def test_marks_are_looked_up_once(spark, small):
+    """Loops over arrays are interpreted and nothing in them is shared, so a mark's first item is found once, not at each use."""
+    plan = queries.op6_order_minhash(spark, small)._jdf.queryExecution().optimizedPlan().toString()
+    assert 1 <= plan.count("array_position") <= 2  # one for each of the two fingerprints
