@@ -138,7 +138,8 @@ def base_features(docs: DataFrame, lists: DataFrame, head_bits: int = 64) -> Dat
     clash = lambda x, y: F.coalesce(head(x) == head(y), F.lit(False))
     # Each neighbouring pair of equal windows marks both of its starts.  Where equal hashes hold different words,
     # which is rare, a window is compared with all of its hash.
-    near = F.filter(F.sequence(F.lit(0), F.size("keys") - 2), lambda j: clash(get(j), get(j + 1)))
+    alike = lambda j: F.call_function("shiftrightunsigned", get(j).bitwiseXOR(get(j + 1)), F.col("bits")) == 0  # noqa: E731  equal heads, in fewer steps than two shifts
+    near = F.filter(F.sequence(F.lit(0), F.size("keys") - 2), alike)
     step = step.withColumn("near", F.when(F.size("keys") >= 2, near).otherwise(F.array().cast("array<int>")))
     found = F.filter("near", lambda j: same_words(get(j), get(j + 1)))
     mixed = F.filter("near", lambda j: ~same_words(get(j), get(j + 1)))
@@ -168,7 +169,8 @@ def base_features(docs: DataFrame, lists: DataFrame, head_bits: int = 64) -> Dat
 def js_distance(p: Column, q: Column) -> Column:
     """Jensen-Shannon distance of two histograms of counts, null if either is empty."""
     total = lambda h: F.aggregate(h, F.lit(0.0), lambda a, x: a + x)
-    norm = lambda h: F.transform(h, lambda x: F.try_divide(x.cast("double"), total(h)))
+    # An array of one binds the total, which is otherwise summed again for each bin.
+    norm = lambda h: F.get(F.transform(F.array(total(h)), lambda t: F.transform(h, lambda x: F.try_divide(x.cast("double"), t))), F.lit(0))
 
     def part(a: Column, b: Column) -> Column:
         mean = (a + b) / 2

@@ -124,3 +124,11 @@ def test_words_bared_in_one_split(spark):
     each = F.transform(common.words_of(F.col("text")), quality.bare)
     for text, one, all_ in df.select("text", each, quality.bare_words(F.col("text"))).collect():
         assert one == all_ or not text.strip(common.BLANK_CHARS)
+
+
+def test_distance_sums_each_histogram_once(spark):
+    """Loops over arrays are interpreted: a total inside one is summed again for each bin."""
+    rows = spark.createDataFrame([([1, 2, 0], [3, 0, 1])], "p array<long>, q array<long>")
+    plan = rows.select(quality.js_distance(F.col("p"), F.col("q")).alias("d"))._jdf.queryExecution().analyzed().toString()
+    divisors = re.findall(r"try_divide\(cast\([^,]*, (\w+)", plan)
+    assert divisors and "aggregate" not in divisors
