@@ -4,7 +4,8 @@
 added tokens, normalizers NFC / Replace / Lowercase, a Split pre-tokenizer with removed gaps and
 ByteLevel, a BPE model with an end-of-word suffix.  A word's symbols form a doubly linked list; a
 priority queue holds (merge rank, position) of neighbouring pairs, and an entry is skipped when
-the pair it was made for is gone.  Words already encoded are kept in a cache of bounded size.
+the pair it was made for is gone.  Words already encoded are kept in a cache of bounded size; ``encode_documents``
+empties it when a task ends, since idle Python workers would keep theirs.
 Decoding joins the vocabulary's strings with blanks, as the library does without a decoder.
 
 What a letter, a number or white space is, and how it is normalized, differs between versions of
@@ -165,6 +166,10 @@ class BpeCodec:
             self.old, self.young = cache, {}
         return out
 
+    def forget(self) -> None:
+        """Empty the cache."""
+        self.young, self.old = {}, {}
+
     def encode(self, text: str) -> bytes:
         return self.encode_many([text])[0]
 
@@ -247,7 +252,7 @@ def encode_documents(docs: DataFrame, path: str, outputs: tuple[str, ...] = ("n_
     chosen = docs.select(*dict.fromkeys([*names, text_col]))
     kinds = {"n_tokens": "long", "ids": "binary", "decoded": "string", "ids_sha256": "string", "decoded_sha256": "string"}
     fields = [f"`{c}` {chosen.schema[c].dataType.simpleString()}" for c in names] + [f"{o} {kinds[o]}" for o in want]
-    return chosen.mapInArrow(run, ", ".join(fields))
+    return chosen.mapInArrow(common.freeing(run, lambda: codec(path).forget()), ", ".join(fields))
 
 
 def decode_documents(encoded: DataFrame, path: str, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -263,4 +268,4 @@ def decode_documents(encoded: DataFrame, path: str, keep: tuple[str, ...] = ("do
 
     chosen = encoded.select(*dict.fromkeys([*names, "ids"]))
     fields = [f"`{c}` {chosen.schema[c].dataType.simpleString()}" for c in names] + ["decoded string"]
-    return chosen.mapInArrow(run, ", ".join(fields))
+    return chosen.mapInArrow(common.freeing(run), ", ".join(fields))

@@ -150,7 +150,7 @@ def labelled_features(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE)
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(3)), pa.array(found, pa.list_(pa.string())), checks], names=["i", "quality", "toxic", "words", "checks"])
 
     both = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("i")).select("i", "quality", "toxic", "text")
-    rows = both.mapInArrow(run, "i long, quality int, toxic int, words array<string>, checks array<long>")
+    rows = both.mapInArrow(common.freeing(run), "i long, quality int, toxic int, words array<string>, checks array<long>")
     rows = storage.stage(rows.withColumn("least", F.slice("checks", 1, 3)), "labelled")
     # Rows whose three smallest checksums agree may be copies of the first of them; whether they are, all their features say.
     # One head or less for each row of the sample.
@@ -193,7 +193,7 @@ def score(docs: DataFrame, model: Model, keep: list[Column]) -> DataFrame:
             values = pa.array([m.evidence(t) for t in texts], pa.float64())
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(len(names))), values], names=[*names, "evidence"])
 
-    return chosen.mapInArrow(run, ", ".join([*(f"`{c}` {chosen.schema[c].dataType.simpleString()}" for c in names), "evidence double"]))
+    return chosen.mapInArrow(common.freeing(run), ", ".join([*(f"`{c}` {chosen.schema[c].dataType.simpleString()}" for c in names), "evidence double"]))
 
 
 def shrinkage(groups: DataFrame, parent_mean: Column, within: float) -> float:

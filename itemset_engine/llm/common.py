@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable
+import contextlib
+import ctypes
+import functools
+import gc
+from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute
@@ -104,3 +108,26 @@ def slices(batches: Iterable[pa.RecordBatch], column: str, most_chars: int = 8_0
             ends.append((start, batch.num_rows))
         for a, b in ends:
             yield batch.slice(a, b - a), col.slice(a, b - a).to_pylist()
+
+
+def free_memory() -> None:
+    """Give what is no longer used back to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # a C library without it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def freeing(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], last: Callable[[], None] | None = None):
+    """The Arrow kernel ``run``, with ``last`` called and memory freed when a task ends: Python workers outlive tasks, and idle ones add up."""
+
+    @functools.wraps(run)
+    def freed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            if last:
+                last()
+            free_memory()
+
+    return freed

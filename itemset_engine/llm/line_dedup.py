@@ -77,7 +77,7 @@ def selected_lines(docs: DataFrame, window: int, alone: int | None = None) -> Da
             each = pa.StructArray.from_arrays([*parts, signed([r[2] for r in flat])], names=["start", "size", "content"])
             yield pa.RecordBatch.from_arrays([*base, signed([p for f in found for _, p, _ in f]), pa.ListArray.from_arrays(pa.array(ends), each)], names=["doc_id", "k1", "k2", "print", "runs"])
 
-    return chosen.mapInArrow(run, "doc_id long, k1 long, k2 long, print long, runs array<struct<start: int, size: int, content: long>>")
+    return chosen.mapInArrow(common.freeing(run), "doc_id long, k1 long, k2 long, print long, runs array<struct<start: int, size: int, content: long>>")
 
 
 def later_lines(docs: DataFrame, window: int, alone: int | None = None) -> DataFrame:

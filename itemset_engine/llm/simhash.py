@@ -91,7 +91,7 @@ def fingerprints(docs: DataFrame, size: int = 4, keep: tuple[str, ...] = ("doc_i
 
     chosen = docs.select(*dict.fromkeys([*names, "text"]))
     fields = [f"`{c}` {chosen.schema[c].dataType.simpleString()}" for c in names]
-    return chosen.mapInArrow(run, ", ".join([*fields, "fp long"]))
+    return chosen.mapInArrow(common.freeing(run), ", ".join([*fields, "fp long"]))
 
 
 def grid_masks(most: int) -> list[int]:
@@ -230,7 +230,7 @@ def links(points: DataFrame, most: int = 4, block: int = 8192) -> DataFrame:
     )
     n = int(points.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = cells.repartition(n, "cell").sortWithinPartitions("cell", "part")
-    first = storage.stage(dealt.mapInArrow(_cells(most, block, True), _CELL_FIELDS), "simhash-cells")
+    first = storage.stage(dealt.mapInArrow(common.freeing(_cells(most, block, True)), _CELL_FIELDS), "simhash-cells")
     edges = first.where(F.col("a").isNotNull()).select("a", "b")
     hot = first.where(F.col("cell").isNotNull()).select("cell", "part", "fp")
     parts = hot.groupBy("cell").agg((F.max("part") + 1).alias("parts"))
@@ -244,7 +244,7 @@ def links(points: DataFrame, most: int = 4, block: int = 8192) -> DataFrame:
         .where((F.col("o") != F.col("part")) | (F.col("parts") == 1))
         .select("cell", (F.least("part", "o") * F.col("parts") + F.greatest("part", "o")).alias("part"), "fp")
     )
-    more = paired.repartition(n, "cell", "part").sortWithinPartitions("cell", "part").mapInArrow(_cells(most, block, False), _CELL_FIELDS)
+    more = paired.repartition(n, "cell", "part").sortWithinPartitions("cell", "part").mapInArrow(common.freeing(_cells(most, block, False)), _CELL_FIELDS)
     return edges.unionByName(more.select("a", "b"))
 
 
@@ -287,7 +287,7 @@ def components(edges: DataFrame) -> DataFrame:
     (smaller) than it are connected to the smallest of them.  Each step's edges are a staged table.
     """
     storage.ship_package(edges.sparkSession)
-    stars = lambda e: e.mapInArrow(_contract, "a long, b long")  # noqa: E731  within each partition, without a shuffle
+    stars = lambda e: e.mapInArrow(common.freeing(_contract), "a long, b long")  # noqa: E731  within each partition, without a shuffle
     now = storage.stage(stars(edges.where("a != b")).distinct(), "cc-edges")
     while not _are_stars(now):
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))

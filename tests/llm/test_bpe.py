@@ -4,6 +4,7 @@ import hashlib
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from tokenizers import Tokenizer
 
@@ -98,3 +99,13 @@ def test_odd_tables(odd, empty):
     back = bpe.decode_documents(bpe.encode_documents(odd, bpe.word_bpe_path(), keep=("at",)), bpe.word_bpe_path(), keep=("at",))
     assert {r["at"]: r["decoded"] for r in back.collect()} == {r["at"]: r["decoded"] for r in out}
     assert bpe.encode_documents(empty, bpe.word_bpe_path()).count() == 0
+
+
+def test_a_task_leaves_no_cache(docs, monkeypatch):
+    kernels = []
+    monkeypatch.setattr(type(docs), "mapInArrow", lambda self, run, schema: kernels.append(run))
+    bpe.encode_documents(docs, bpe.word_bpe_path())
+    batch = pa.RecordBatch.from_pydict({"doc_id": [1], "text": ["some words of a text"]})
+    assert [b.column(1).to_pylist() for b in kernels[0](iter([batch]))] == [[5]]
+    codec = bpe.codec(bpe.word_bpe_path())
+    assert not codec.young and not codec.old
