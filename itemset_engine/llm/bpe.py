@@ -22,6 +22,7 @@ from __future__ import annotations
 import functools
 import hashlib
 import heapq
+import itertools
 import json
 import os
 import re
@@ -30,6 +31,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import DataFrame
 
 from itemset_engine.llm import common
@@ -59,7 +61,11 @@ def byte_symbols() -> dict[int, str]:
 _LATIN = "a-zªµºß-öø-ſ"
 #: The one split pattern that has a faster form for such text, and that form.
 KNOWN_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
-_PLAIN_FIND = re.compile(rf"[{_LATIN}]+|[0-9²³¹¼½¾]|'(?:s|t|re|ve|m|ll|d)|[^\x09-\x0D\x20\x85\xA0{_LATIN}0-9²³¹¼½¾]+").findall
+_PLAIN_WORD = rf"[{_LATIN}]+|[0-9²³¹¼½¾]|'(?:s|t|re|ve|m|ll|d)|[^\x09-\x0D\x20\x85\xA0{_LATIN}0-9²³¹¼½¾]+"
+_PLAIN_FIND = re.compile(_PLAIN_WORD).findall
+#: The same with ends of lines, which stand as this id.
+_PLAIN_FIND_LINES = re.compile(_PLAIN_WORD + "|\n").findall
+_BREAK = np.array(0xFFFFFFFF, np.uint32)
 #: Code points that are not plain; one of them lies among Latin letters, but its lower case is two code points.
 _NOT_PLAIN = re.compile("[^\x00-\u017f\u2010-\u2027\u2030-\u205e]|\u0130").search
 
@@ -142,23 +148,49 @@ class BpeCodec:
 
     def encode_many(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of whole texts."""
-        plans: list[list] = []  # of a text: lists of words, and added tokens as they stand
-        words: set[str] = set()
-        for text in texts:
-            plan: list = []
-            for piece in self.find_added.split(text) if any(a in text for a in self.added) else (text,):
-                if piece in self.added:
-                    plan.append(piece)
-                elif piece:
-                    plan.append(self.find(piece))
-                    words.update(plan[-1])
-            plans.append(plan)
+        added = [any(a in text for a in self.added) for text in texts]
+        plain = [self.known and not a and (text.isascii() or not _NOT_PLAIN(text)) for text, a in zip(texts, added)]
+        plans: list[list] = []  # of a text that isn't plain: lists of words, and added tokens as they stand
+        for text, a, p in zip(texts, added, plain):
+            if not p:
+                pieces = self.find_added.split(text) if a else (text,)
+                plans.append([x if x in self.added else self.find(x) for x in pieces if x])
+        others = iter(self._looked_up(plans))
+        whole = iter(self._encode_plain([text for text, p in zip(texts, plain) if p]))
+        return [next(whole if p else others) for p in plain]
+
+    def _encode_plain(self, texts: list[str]) -> list[bytes]:
+        """Ids of plain texts without added tokens.
+
+        No word goes across ASCII white space, so each distinct piece between such is looked up once.
+        """
+        if not texts:
+            return []
+        lists = pa.compute.ascii_split_whitespace(pa.array([t.lower() for t in texts], pa.large_string()))
+        pieces = lists.flatten().dictionary_encode()
+        self.young["\n"] = _BREAK.tobytes()
+        (found,) = self._looked_up([[_PLAIN_FIND_LINES("\n".join(pieces.dictionary.to_numpy(zero_copy_only=False)))]])
+        ids = np.frombuffer(found, np.uint32)
+        breaks = np.flatnonzero(ids == _BREAK)
+        starts = np.append(0, breaks + 1)
+        sizes = np.append(breaks, len(ids)) - starts
+        code = pieces.indices.to_numpy()
+        each = sizes[code]
+        ends = np.cumsum(each)
+        ids = ids[np.repeat(starts[code] - (ends - each), each) + np.arange(ends[-1] if len(ends) else 0)]
+        cuts = 4 * np.append(0, ends)[lists.offsets.to_numpy() - lists.offsets[0].as_py()]
+        data = ids.tobytes()
+        return [data[a:b] for a, b in itertools.pairwise(cuts.tolist())]
+
+    def _looked_up(self, plans: list[list]) -> list[bytes]:
+        """Ids of lists of words and added tokens, by the cache."""
+        words = set().union(*(x for plan in plans for x in plan if x.__class__ is list))
         cache = self.young
         missing = words.difference(cache)
         self.learn(missing)
         find = cache.__getitem__
         part = lambda x: array("I", [self.added[x]]).tobytes() if x.__class__ is str else b"".join(map(find, x))
-        out = [b"".join(map(part, plan)) for plan in plans]
+        out = [part(plan[0]) if len(plan) == 1 else b"".join(map(part, plan)) for plan in plans]
         for w in missing:
             if len(w) > CACHE_WORD_CHARS:
                 del cache[w]

@@ -101,6 +101,17 @@ def test_odd_tables(odd, empty):
     assert bpe.encode_documents(empty, bpe.word_bpe_path()).count() == 0
 
 
+@pytest.mark.parametrize("kind", [bpe.BpeCodec, bpe.LibraryCodec])
+def test_each_distinct_piece_is_looked_up_once(library, kind):
+    codec, asked = kind(bpe.word_bpe_path()), []
+    looked_up = codec._looked_up
+    codec._looked_up = lambda plans: asked.extend(w for plan in plans for x in plan for w in x) or looked_up(plans)
+    texts = ["One, two\tTHREE.\r\n" * 500, "one,\x85two\xa0three. don't\x1fstop", "", " \n\x0b", "İ one", "<|ENDOFTEXT|> \n<|endoftext|>x"]
+    for text, ids in zip(texts, codec.encode_many(texts)):
+        assert np.frombuffer(ids, "<u4").tolist() == library.encode(text, add_special_tokens=False).ids, ascii(text)
+    assert len(asked) < 50
+
+
 def test_a_task_leaves_no_cache(docs, monkeypatch):
     kernels = []
     monkeypatch.setattr(type(docs), "mapInArrow", lambda self, run, schema: kernels.append(run))
