@@ -215,6 +215,15 @@ class LibraryCodec(BpeCodec):
     Words go to it many at a time, with blanks between; where every word ends in a symbol of its own kind, the ids tell them apart.
     """
 
+    @functools.cached_property
+    def merger(self):
+        """The library's model alone, for words that are normalized and split already."""
+        from tokenizers import Tokenizer, pre_tokenizers
+
+        out = Tokenizer(self.library.model)
+        out.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+        return out
+
     @functools.cached_property
     def closing(self) -> np.ndarray | None:
         """Which ids end a word; None if a word can end otherwise."""
@@ -227,7 +236,7 @@ class LibraryCodec(BpeCodec):
         for k in range(0, len(words), WORDS_AT_ONCE):
             some = words[k : k + WORDS_AT_ONCE]
             if self.closing is not None:
-                ids = np.array(self.library.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, np.uint32)
+                ids = np.array(self.merger.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, np.uint32)
                 ends = (4 * np.flatnonzero(self.closing[ids]) + 4).tolist()
                 if len(ends) == len(some):
                     data = ids.tobytes()

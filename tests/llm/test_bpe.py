@@ -120,3 +120,11 @@ def test_a_task_leaves_no_cache(docs, monkeypatch):
     assert [b.column(1).to_pylist() for b in kernels[0](iter([batch]))] == [[5]]
     codec = bpe.codec(bpe.word_bpe_path())
     assert not codec.young and not codec.old
+
+
+def test_words_go_to_the_model_alone(library):
+    codec = bpe.LibraryCodec(bpe.word_bpe_path())
+    words = [w for text in ODD for w in codec.find(text)]
+    assert codec.merger.normalizer is None
+    assert codec.merger.encode(" ".join(words)).ids == [i for w in words for i in library.encode(w, add_special_tokens=False).ids]
+    assert [np.frombuffer(x, np.uint32).tolist() for x in codec.merged(words)] == [codec.merge(w) for w in words]
