@@ -132,3 +132,34 @@ def test_distance_sums_each_histogram_once(spark):
     plan = rows.select(quality.js_distance(F.col("p"), F.col("q")).alias("d"))._jdf.queryExecution().analyzed().toString()
     divisors = re.findall(r"try_divide\(cast\([^,]*, (\w+)", plan)
     assert divisors and "aggregate" not in divisors
+
+
+def test_texts_are_split_once_to_count_words(spark, docs):
+    """A filter by the number of words would be moved below the split and hold it again."""
+    counted = quality.word_counts(docs)
+    assert counted._jdf.queryExecution().optimizedPlan().toString().count("split(") == 1
+    expected = Counter()
+    for r in docs.collect():
+        words = re.findall(r"[^\x20\x09-\x0D]+", r["text"] or "")
+        expected.update((r["lang"], w) for w in words if len(words) >= 50)
+    assert {(r["grp"], r["word"]): r["c"] for r in counted.collect()} == expected
+
+
+def test_windows_are_sorted_only_where_one_repeats(spark):
+    plain = [f"w{i}" for i in range(60)]
+    texts = [plain, [*plain, *plain[:3]], [*plain[:3], *plain[:3], *plain[3:]], [*plain, *plain[:2]], ["a"] * 60, ["a"] * 3, ["a", "b"], []]
+    df = spark.createDataFrame([(i, " ".join(x), "x") for i, x in enumerate(texts)], "doc_id long, text string, lang string")
+    found = quality.base_features(df, quality.common_words(df))
+    assert re.search(r"CASE WHEN \(size\(array_distinct\(hashes[^)]*\)[^<]*< size\(hashes", found._jdf.queryExecution().optimizedPlan().toString())
+    assert {r["doc_id"]: r["n_repeat_words"] for r in found.collect()} == {i: counts(" ".join(x))[4] for i, x in enumerate(texts)}
+
+
+def test_classes_of_all_plain_code_points(spark):
+    """The commonest characters are left out before classes are counted; no counted class may lose one."""
+    texts = [chr(c) for c in range(1, 0x250)] + ["".join(map(chr, range(1, 0x250))), "zß\u00d7÷ÿŸ \U0001d400a\U0001f600é#É9"]
+    df = spark.createDataFrame([(i, t, "x") for i, t in enumerate(texts)], "doc_id long, text string, lang string")
+    names = list(quality.CLASSES)
+    whole = df.select("doc_id", *(F.regexp_count("text", F.lit(p)).alias(c) for c, p in quality.CLASSES.items()))
+    expected = {r["doc_id"]: [r[c] for c in names] for r in whole.collect()}
+    got = quality.base_features(df, quality.common_words(df)).select("doc_id", "class_hist").collect()
+    assert {r["doc_id"]: r["class_hist"][:-1] for r in got} == expected
